@@ -1,10 +1,15 @@
 """Queries of this subpackage and their SQL, by the name they are registered under."""
 
-from rulestep.llm import decontaminate, secret_scan, url_filter
+from rulestep.llm import bpe, decontaminate, language_id, line_dedup, media, secret_scan, unit_dedup, url_filter
 
 _MODULES = {
+    "op1_language_id": language_id,
     "op2_decontaminate": decontaminate,
     "op3_url_filter": url_filter,
+    "op4_line_dedup": line_dedup,
+    "op5_bpe": bpe,
+    "op6_media": media,
+    "op7_substring_dedup": unit_dedup,
     "op9_secret_scan": secret_scan,
 }
 
