@@ -15,12 +15,15 @@ class pairs it belongs to, one signature per part.  No frequent token or
 passage makes a long list by itself: a list holds sets that agree on a whole
 part.  Equal sets are one member from the start (each task emits a set once).
 
-Connectivity instead of all pairs: (1) each set goes to its longest list and is
-joined there, lists over ``GROUP`` members being dealt to several tries; (2)
-lists that still hold several components send one member of each; (3) lists
-that still do send all members, in pairs of blocks, so that no link is lost.
-Pairs inside one component are not looked at again.  Components are found by
-alternating star contractions, never on the driver.
+Connectivity instead of all pairs: lists that share a member are united to
+blocks; a block of at most ``GROUP`` members is one trie, and each of its sets
+travels once.  A block of at most ``WIDE`` members is dealt to parts; every two
+parts meet, one as a trie that the other searches.  Larger blocks are narrowed
+down: (1) each set goes to its longest list and is joined there, lists over ``GROUP`` members being dealt to
+several tries; (2) lists that still hold several components send one member of
+each; (3) lists that still do send all members, in pairs of parts, so that no
+link is lost.  Pairs inside one component are not looked at again.  Components
+are found by alternating star contractions, never on the driver.
 
 Defined results: texts without words (null, empty, blank) have size 0, are
 linked with nothing and are their own component; texts of fewer words than a
@@ -39,11 +42,13 @@ from pyspark.sql import functions as F
 from rulestep.llm.common import blocks, column_bytes, cut_lineage, ids_of, table
 from rulestep.llm.hashing import Powers, mix, shingle_sets
 
-#: Members of one trie; longer lists are dealt to several.
+#: Members of one trie; longer lists and blocks are dealt to several.
 GROUP = 1000
+#: Members of a block whose parts all meet; larger ones are narrowed down by lists first.
+WIDE = 20_000
 #: Sets whose signatures a task remembers to have emitted.
 SEEN = 1 << 20
-_LEAF = 64  # tokens held by one node of a trie
+_LEAF = 24  # tokens held by one node of a trie
 
 
 def set_id(u: np.ndarray) -> int:
@@ -197,14 +202,15 @@ class Trie:
         """Least overlap of similar sets of sizes n and m."""
         return -(-self.percent * (n + m) // (100 + self.percent))
 
-    def add(self, tokens: list[int], same_as: int | None = None) -> list[int]:
-        """Inserts a list; returns earlier members it is similar to, at most one for each component it joins."""
+    def add(self, tokens: list[int], same_as: int | None = None, *, search: bool = True, insert: bool = True) -> list[int]:
+        """Searches and inserts a list; returns earlier members it is similar to, at most one for each component it joins."""
         me = len(self.parent)
         self.parent.append(me)
         if same_as is not None:
             self.union(me, same_as)
-        links = self._search(tokens, me)
-        self._insert(tokens, me)
+        links = self._search(tokens, me) if search else []
+        if insert:
+            self._insert(tokens, me)
         return links
 
     def _search(self, x: list[int], me: int) -> list[int]:
@@ -258,22 +264,35 @@ class Trie:
 
 
 def _join_groups(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """(a, b): links found among the members of each group; ``members`` has g, k, node, comp."""
+    """(a, b): links between components found in each group.
+
+    ``members`` has g and k (the group), node, comp and role: 0 stands in the
+    trie, 1 searches it, 2 does both.
+    """
 
     def run(key, group):
-        trie, node, comp = Trie(percent), group.column("node").to_pylist(), group.column("comp").to_pylist()
-        first: dict = {}
-        a, b = [], []
-        for i, u in enumerate(group.column("u").to_pylist()):
-            same = first.setdefault(comp[i], i)
-            for j in trie.add(np.frombuffer(u, np.uint64).tolist(), same if same != i else None):
-                a.append(comp[i])
-                b.append(comp[j])
+        trie, first, a, b = Trie(percent), {}, [], []
+        rows = sorted(zip(group.column("role").to_pylist(), range(group.num_rows)))
+        comp, sets_ = group.column("comp").to_pylist(), group.column("u")
+        for i, (role, r) in enumerate(rows):
+            same = first.setdefault(comp[r], i)
+            tokens = np.frombuffer(sets_[r].as_py(), np.uint64).tolist()
+            for j in trie.add(tokens, same if same != i else None, search=role > 0, insert=role != 1):
+                a.append(comp[r])
+                b.append(comp[rows[j][1]])
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
     return members.join(sets, "node").groupBy("g", "k").applyInArrow(run, "a bigint, b bigint")
 
 
+def _paired(members: DataFrame, size: str) -> DataFrame:
+    """Members (g, node, comp and the group's size) dealt to parts, and to every pair of parts with their roles."""
+    parted = members.withColumn("nb", F.ceil(F.col(size) * 2 / GROUP)).withColumn("bi", F.pmod(F.xxhash64("node", F.lit(9)), F.col("nb")))
+    met = parted.withColumn("bj", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("nb") - 1)))
+    role = F.when(F.col("bi") < F.col("bj"), 0).when(F.col("bi") > F.col("bj"), 1).otherwise(2)
+    return met.select("g", (F.least("bi", "bj") * F.col("nb") + F.greatest("bi", "bj")).alias("k"), "node", "comp", role.alias("role"))
+
+
 def star_components(edges: DataFrame) -> DataFrame:
     """(node, comp) for the nodes of ``edges`` (a, b): comp is the smallest node of the component.
 
@@ -309,6 +328,30 @@ def _open(members: DataFrame) -> DataFrame:
     return members.join(one, "sig")
 
 
+def _narrowed(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b): links of the members of large blocks, by lists."""
+    # (1) each set in its longest list
+    sized = members.join(members.groupBy("sig").agg(F.count(F.lit(1)).alias("cnt")), "sig")
+    best = sized.groupBy("node").agg(F.max(F.struct("cnt", "sig")).alias("b")).select("node", F.col("b.sig").alias("sig"), F.col("b.cnt").alias("cnt"))
+    dealt = best.select(F.col("sig").alias("g"), F.pmod(F.xxhash64("node"), F.ceil(F.col("cnt") / GROUP)).alias("k"), "node", F.col("node").alias("comp"), F.lit(2).alias("role"))
+    found = [cut_lineage(_join_groups(dealt, sets, percent))]
+    members = cut_lineage(_relabel(members, found[-1]))
+    # (2) one member of each component of the lists that hold several
+    for _ in range(2):
+        heads = _open(members).groupBy("sig", "comp").agg(F.min("node").alias("node"))
+        heads = heads.join(heads.groupBy("sig").agg(F.count(F.lit(1)).alias("c")), "sig")
+        dealt = heads.select(F.col("sig").alias("g"), F.pmod(F.xxhash64("node"), F.ceil(F.col("c") / GROUP)).alias("k"), "node", "comp", F.lit(2).alias("role"))
+        found.append(cut_lineage(_join_groups(dealt, sets, percent)))
+        members = cut_lineage(_relabel(members, found[-1]))
+    # (3) all members of the lists that still hold several, every part against every part
+    dealt = _paired(_open(members).withColumnRenamed("sig", "g"), "cnt")
+    found.append(_join_groups(dealt, sets, percent))
+    out = found[0]
+    for more in found[1:]:
+        out = out.union(more)
+    return out
+
+
 def components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", width: int = 5, percent: int = 80) -> DataFrame:
     """(doc, n_shingles, sid, component): one row per row of ``docs``; component is the smallest linked id."""
     shapes = cut_lineage(document_sets(docs, id_col, text_col, width))
@@ -329,26 +372,21 @@ def components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
 
     texts = _texts(docs, id_col, text_col).select(F.coalesce("_id", F.lit(-(2**63))).alias("_id"), "_t")
     found = texts.join(wanted, texts["_id"] == wanted["node"]).select("node", "sid", "_t")
-    sets = cut_lineage(found.mapInArrow(cut, "node bigint, u binary").dropDuplicates(["node"]))
-
-    # (1) each set in its longest list
-    sized = members.join(members.groupBy("sig").agg(F.count(F.lit(1)).alias("cnt")), "sig")
-    best = sized.groupBy("node").agg(F.max(F.struct("cnt", "sig")).alias("b")).select("node", F.col("b.sig").alias("sig"), F.col("b.cnt").alias("cnt"))
-    dealt = best.select(F.col("sig").alias("g"), F.pmod(F.xxhash64("node"), F.ceil(F.col("cnt") / GROUP)).alias("k"), "node", F.col("node").alias("comp"))
-    members = cut_lineage(_relabel(members.drop("sid"), _join_groups(dealt, sets, percent)))
-    # (2) one member of each component of the lists that hold several
-    for _ in range(2):
-        heads = _open(members).groupBy("sig", "comp").agg(F.min("node").alias("node"))
-        heads = heads.join(heads.groupBy("sig").agg(F.count(F.lit(1)).alias("c")), "sig")
-        dealt = heads.select(F.col("sig").alias("g"), F.pmod(F.xxhash64("node"), F.ceil(F.col("c") / GROUP)).alias("k"), "node", "comp")
-        members = cut_lineage(_relabel(members, _join_groups(dealt, sets, percent)))
-    # (3) all members of the lists that still hold several, every block against every block
-    blocked = _open(members).withColumn("nb", F.ceil(F.col("cnt") * 2 / GROUP)).withColumn("bi", F.pmod(F.xxhash64("node", F.lit(9)), F.col("nb")))
-    pairs = blocked.withColumn("bj", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("nb") - 1)))
-    dealt = pairs.select(F.col("sig").alias("g"), (F.greatest("bi", "bj") * F.col("nb") + F.least("bi", "bj")).alias("k"), "node", "comp")
-    members = _relabel(members, _join_groups(dealt, sets, percent))
-    # a set is in several lists, and all of them agree on its component now
-    label = members.groupBy("node").agg(F.min("comp").alias("comp"))
+    sets = cut_lineage(found.mapInArrow(cut, "node bigint, u binary"))
+
+    members = members.select("sig", "node", "comp")
+    low = members.groupBy("sig").agg(F.min("node").alias("b"))
+    block = star_components(members.join(low, "sig").select(F.col("node").alias("a"), "b"))
+    block = block.union(block.select(F.col("comp").alias("node"), "comp").distinct()).withColumnRenamed("comp", "g")
+    block = cut_lineage(block.join(block.groupBy("g").agg(F.count(F.lit(1)).alias("size")), "g"))
+    alone = F.col("node").alias("comp")
+    small = block.where(F.col("size") <= GROUP).select("g", F.lit(0).cast("bigint").alias("k"), "node", alone, F.lit(2).alias("role"))
+    middle = block.where((F.col("size") > GROUP) & (F.col("size") <= WIDE)).select("g", "node", alone, "size")
+    links = _join_groups(small.union(_paired(middle, "size")), sets, percent)
+    if block.where(F.col("size") > WIDE).limit(1).count():
+        wide = members.join(block.where(F.col("size") > WIDE).select("node"), "node", "left_semi")
+        links = links.union(_narrowed(cut_lineage(wide), sets, percent))
+    label = star_components(links)
     of_set = nodes.join(label, "node", "left").select(F.col("sid").alias("_sid"), F.coalesce("comp", "node").alias("component"))
     out = shapes.join(of_set, (shapes["sid"] == of_set["_sid"]) & (F.col("n_shingles") > 0), "left")
     return out.select("doc", "n_shingles", "sid", F.coalesce("component", "doc").alias("component"))

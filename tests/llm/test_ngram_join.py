@@ -56,9 +56,10 @@ def corpus(seed, n=90):
     return list(zip(ids, texts))
 
 
-@pytest.mark.parametrize("width, percent, group", [(3, 90, 1000), (5, 80, 3), (3, 60, 2)])
-def test_components(spark, monkeypatch, width, percent, group):
+@pytest.mark.parametrize("width, percent, group, wide", [(3, 90, 1000, 1000), (5, 80, 3, 1000), (3, 60, 2, 4)])
+def test_components(spark, monkeypatch, width, percent, group, wide):
     monkeypatch.setattr(nj, "GROUP", group)
+    monkeypatch.setattr(nj, "WIDE", wide)
     rows = corpus(width * percent)
     df = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, sid string").repartition(5)
     got = nj.components(df, width=width, percent=percent).collect()
