@@ -72,10 +72,11 @@ def asof(left: DataFrame, right: DataFrame, by: str, ts: str, value: str) -> Dat
 
 def interval_join(left: DataFrame, right: DataFrame, by: str, ts: str, seconds: int) -> DataFrame:
     """Pairs with equal ``by`` and right's time within ``seconds`` after left's; both sides alias l and r."""
-    step = lambda c: F.floor(F.unix_micros(c) / (seconds * 1_000_000))
-    l = left.withColumn("_b", step(F.col(ts))).alias("l")  # noqa: E741
-    r = right.withColumn("_b", F.explode(F.array(step(F.col(ts)), step(F.col(ts)) - 1))).alias("r")
-    d = F.unix_micros(F.col(f"r.{ts}")) - F.unix_micros(F.col(f"l.{ts}"))
+    at = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
+    step = lambda c: F.floor(at(c) / (seconds * 1_000_000))
+    l = left.withColumn("_b", step(ts)).alias("l")  # noqa: E741
+    r = right.withColumn("_b", F.explode(F.array(step(ts), step(ts) - 1))).alias("r")
+    d = at(f"r.{ts}") - at(f"l.{ts}")
     return l.join(r, (F.col(f"l.{by}") == F.col(f"r.{by}")) & (F.col("l._b") == F.col("r._b"))).where((d >= 0) & (d <= seconds * 1_000_000))
 
 

@@ -67,16 +67,27 @@ def cover(rules: DataFrame, space: PredicateSpace, *, level: str = "subset") ->
 
 def closure(space: PredicateSpace, rules: list[tuple[int, int]], x: int) -> int:
     """All predicates that follow from ``x`` by the rules and by the meaning of constants on both sides."""
+    told = [*rules, *_mirrored(space, rules), *_axioms(space)]
     grown = True
     while grown:
         grown = False
-        for rhs, y in [*rules, *_axioms(space)]:
+        for rhs, y in told:
             if y & x == y and not x >> rhs & 1:
                 x |= 1 << rhs
                 grown = True
     return x
 
 
+def _mirrored(space: PredicateSpace, rules: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The same rules with the two tuple variables exchanged, where the space can say them."""
+    out = []
+    for rhs, y in rules:
+        m, target = mirror_mask(space, y), mirror_mask(space, 1 << rhs)
+        if m is not None and target is not None:
+            out.append((target.bit_length() - 1, m))
+    return out
+
+
 def _axioms(space: PredicateSpace) -> list[tuple[int, int]]:
     out = []
     by = {p: i for i, p in enumerate(space.predicates)}

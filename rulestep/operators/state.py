@@ -23,5 +23,5 @@ def load(spark: SparkSession, path: str, space: PredicateSpace, counter, version
     done = spark.read.schema("version int, sigma bigint, delta_ppm int").json(f"{path}/manifest/*")
     row = (done.where(F.col("version") == version) if version is not None else done.orderBy(F.desc("version"))).first()
     base, order = f"{path}/v={row['version']}", ["rhs", "x", "level", "supp", "xsupp"]
-    read = lambda n: spark.read.parquet(f"{base}/{n}").select(*order)
+    read = lambda n: spark.read.schema("x bigint, level int, supp bigint, xsupp bigint, rhs int").parquet(f"{base}/{n}").select(*order)
     return MinerState(space, Thresholds(row["sigma"], row["delta_ppm"]), read("nodes"), read("rules"), counter)

@@ -31,7 +31,7 @@ def apply_delta(rules: DataFrame, delta: DataFrame) -> DataFrame:
     """Rules after a change set."""
     key = ["rhs", "x"]
     kept = rules.join(delta.where("op = '-'").select(*key), key, "left_anti")
-    return kept.unionByName(delta.where("op = '+'").drop("op"))
+    return kept.unionByName(delta.where("op = '+'").drop("op").withColumn("level", F.bit_count("x")))
 
 
 class _Step:

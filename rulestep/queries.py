@@ -368,9 +368,9 @@ def dc_coverage(spark, sf_dir):
     return bad.agg((F.count(F.lit(1)) == 0).alias("all_covered"))
 
 
-@register("q50_sigma_max", _sql_nodes(cat.GEO_SQL, GEO) + " SELECT max(n)::BIGINT AS sigma_max FROM (SELECT p, sum(pairs) AS n FROM ev, (SELECT unnest(range(0, 12)) AS p) WHERE (mask >> p) & 1 = 1 AND p <= 10 GROUP BY p)")
+@register("q50_sigma_max", _sql_nodes(cat.GEO_SQL, GEO) + " SELECT max(n)::BIGINT AS sigma_max FROM (SELECT p, sum(pairs) AS n FROM ev, (SELECT unnest(range(0, 12)) AS p) WHERE (mask >> p) & 1 = 1 GROUP BY p)")
 def sigma_max(spark, sf_dir):
-    return spark.createDataFrame([(guide.sigma_max(_counter(spark, sf_dir, "geo", GEO), GEO.only(1, 2)),)], "sigma_max bigint")
+    return spark.createDataFrame([(guide.sigma_max(_counter(spark, sf_dir, "geo", GEO), GEO),)], "sigma_max bigint")
 
 
 def _golden(spark, sf_dir):
@@ -406,7 +406,7 @@ def _simple(name, sql, f):
     register(name, sql)(f)
 
 
-_simple("q60_scan", "SELECT l_orderkey, l_linenumber, CAST(l_quantity AS BIGINT) AS qty FROM lineitem WHERE l_quantity >= 30", lambda s, d: ops.read(s, f"{d}/lineitem.parquet", columns=["l_orderkey", "l_linenumber", "CAST(l_quantity AS BIGINT) AS qty"], where="l_quantity >= 30") if False else ops.read(s, f"{d}/lineitem.parquet", where="l_quantity >= 30").select("l_orderkey", "l_linenumber", F.col("l_quantity").cast("bigint").alias("qty")))
+_simple("q60_scan", "SELECT l_orderkey, l_linenumber, CAST(l_quantity AS BIGINT) AS qty FROM lineitem WHERE l_quantity >= 30", lambda s, d: ops.read(s, f"{d}/lineitem.parquet", where="l_quantity >= 30").select("l_orderkey", "l_linenumber", F.col("l_quantity").cast("bigint").alias("qty")))
 
 
 @register("q61_roundtrip", "SELECT n_nationkey, n_name, n_regionkey, fmt FROM nation, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) f(fmt)")
@@ -495,13 +495,13 @@ _simple("q88_maps", "WITH g AS (SELECT o_orderpriority AS p, o_orderstatus AS k,
 _simple("q89_json", "SELECT event_id, CAST(json_extract_string(props, '$.k') AS INT) AS k FROM events", lambda s, d: table(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k")))
 _simple("q90_tumbling", "SELECT strftime(time_bucket(INTERVAL 1 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*)::BIGINT AS n FROM events GROUP BY 1, 2", lambda s, d: streams.tumbling(table(s, d, "events"), "ts", "1 hour", ["event_type"]))
 _simple("q91_sliding", "SELECT strftime(time_bucket(INTERVAL 1 HOUR, ts) - INTERVAL 1 HOUR * k, '%Y-%m-%d %H:%M:%S') AS start, count(*)::BIGINT AS n FROM events, (VALUES (0), (1)) v(k) GROUP BY 1", lambda s, d: streams.sliding(table(s, d, "events"), "ts", "2 hours", "1 hour"))
-_simple("q92_sessions", "WITH o AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events), g AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM o) SELECT user_id, epoch_us(min(ts))::BIGINT AS start, count(*)::BIGINT AS n FROM g GROUP BY user_id, g", lambda s, d: table(s, d, "events").groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count(F.lit(1)).alias("n")).select("user_id", F.unix_micros(F.to_timestamp("w.start")).alias("start"), "n"))
+_simple("q92_sessions", "WITH o AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events), g AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS g FROM o) SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S.%f') AS start, count(*)::BIGINT AS n FROM g GROUP BY user_id, g", lambda s, d: table(s, d, "events").groupBy("user_id", F.session_window("ts", "30 minutes").alias("w")).agg(F.count(F.lit(1)).alias("n")).select("user_id", F.date_format("w.start", "yyyy-MM-dd HH:mm:ss.SSSSSS").alias("start"), "n"))
 
 
-@register("q93_violation_windows", "SELECT epoch_us(time_bucket(INTERVAL 1 HOUR, ts))::BIGINT AS start, count(*)::BIGINT AS n FROM events WHERE event_type = 'purchase' AND NOT (value >= 50) GROUP BY 1")
+@register("q93_violation_windows", "SELECT strftime(time_bucket(INTERVAL 1 HOUR, ts), '%Y-%m-%d %H:%M:%S') AS start, count(*)::BIGINT AS n FROM events WHERE event_type = 'purchase' AND NOT (value >= 50) GROUP BY 1")
 def violation_windows(spark, sf_dir):
     bad = streams.violations(table(spark, sf_dir, "events"), "event_type = 'purchase'", "value >= 50", "ts")
-    return bad.select(F.unix_micros(F.to_timestamp("start")).alias("start"), "n")
+    return bad.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n")
 
 
 @register("q94_user_predicate", "SELECT d.doc_id, b.item_id FROM documents d JOIN benchmark b ON contains(d.text, b.text)")

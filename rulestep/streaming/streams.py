@@ -44,7 +44,8 @@ def threshold_changes(changes: DataFrame, state: MinerState, sink: Callable[[int
 def violations(stream: DataFrame, condition: str, target: str, ts: str, watermark: str = "10 minutes", width: str = "1 hour") -> DataFrame:
     """Per window, rows that satisfy ``condition`` and fail ``target``; rows later than the watermark are dropped."""
     bad = F.expr(condition) & ~F.coalesce(F.expr(target), F.lit(False))
-    return stream.withWatermark(ts, watermark).where(bad).groupBy(F.window(ts, width).alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "n")
+    timed = stream.withColumn(ts, F.col(ts).cast("timestamp"))  # event time needs a zone
+    return timed.withWatermark(ts, watermark).where(bad).groupBy(F.window(ts, width).alias("w")).agg(F.count(F.lit(1)).alias("n")).select(F.col("w.start").alias("start"), "n")
 
 
 def enriched_violations(stream: DataFrame, static: DataFrame, on: str, condition: str, target: str) -> DataFrame:
