@@ -13,7 +13,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 #: Bytes of text that one numpy step works on; bounds the memory of a task.
-BLOCK_BYTES = 2 << 20
+BLOCK_BYTES = 1 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -72,6 +72,40 @@ def column_bytes(batch: pa.RecordBatch, name: str) -> tuple[np.ndarray, np.ndarr
     return d, o
 
 
+def packed_text(df: DataFrame, text_col: str, out: str = "_z") -> DataFrame:
+    """``df`` with ``out``, the compressed text, instead of ``text_col``: what a join of whole texts moves.
+
+    Texts are long and shuffles compress lightly; compressing them first
+    halves what is written.  Null stays null.
+    """
+    schema = T.StructType([f for f in df.schema.fields if f.name != text_col] + [T.StructField(out, T.BinaryType())])
+    target = arrow_schema(schema)
+
+    def run(batches):
+        import zstandard
+
+        pack = zstandard.ZstdCompressor(level=3).compress
+        for batch in batches:
+            for i in range(0, batch.num_rows, 256):
+                part = batch.slice(i, 256)
+                texts = part.column(part.schema.get_field_index(text_col)).cast(pa.binary()).to_pylist()
+                yield pass_through(part, target, {out: pa.array([None if t is None else pack(t) for t in texts], pa.binary())})
+            pa.default_memory_pool().release_unused()
+
+    return df.mapInArrow(run, schema)
+
+
+def unpacked(batch: pa.RecordBatch, col: str = "_z", rows: int = 256):
+    """Slices of ``batch`` with the texts of a packed column (None for null), a bounded number of rows at a time."""
+    import zstandard
+
+    unpack = zstandard.ZstdDecompressor().decompress
+    for i in range(0, batch.num_rows, rows):
+        part = batch.slice(i, rows)
+        yield part, [None if z is None else unpack(z) for z in part.column(part.schema.get_field_index(col)).to_pylist()]
+    pa.default_memory_pool().release_unused()  # workers stay alive between tasks
+
+
 def blocks(offsets: np.ndarray, limit: int = BLOCK_BYTES):
     """Row ranges whose texts hold about ``limit`` bytes; a longer text stands alone."""
     n, i = len(offsets) - 1, 0

@@ -34,7 +34,7 @@ class Powers:
 
     def upto(self, n: int) -> tuple[np.ndarray, np.ndarray]:
         if len(self.up) < n:
-            size = max(n, 2 * len(self.up))
+            size = -(-n // 65536) * 65536
             for name, base in (("up", _R), ("down", _R_INV)):
                 p = np.full(size, base, np.uint64)
                 p[0] = 1

@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, ids_of, pass_through, table, with_schema
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, ids_of, packed_text, pass_through, table, unpacked, with_schema
 from rulestep.llm.hashing import Powers, mix, prefix_sums, span_hashes
 
 WINDOW, CORE = 100, 40
@@ -118,6 +118,7 @@ def context_rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
                 if len(core):
                     v = _pack(h16[i + text], core - (o - o[0])[text], core - start, stop - core)
                     yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c.view(np.int64)), pa.array(ids[i + text]), pa.array(v)], ["a", "c", "doc", "v"])
+            pa.default_memory_pool().release_unused()
 
     return _keyed(docs, id_col, text_col).mapInArrow(run, "a bigint, c bigint, doc bigint, v bigint")
 
@@ -317,26 +318,23 @@ def marks(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", ho
     found = cut_lineage(repeats(context_rows(docs, id_col, text_col)))
     need = found.where("kind = 1").select("a", "doc", "v")
     asked = need.withColumn("_h16", F.shiftright("v", 48)).groupBy("doc", "_h16").agg(F.collect_list(F.struct("a", "v")).alias("asked"))
-    texts = _keyed(docs, id_col, text_col).withColumnRenamed("_h16", "_th")
+    texts = packed_text(_keyed(docs, id_col, text_col).withColumnRenamed("_h16", "_th"), "_t")
 
     def cut(batches):
         for batch in batches:
-            data, offs = column_bytes(batch, "_t")
-            ids = ids_of(batch, "doc")
-            lists = batch.column(batch.schema.get_field_index("asked"))
-            n = np.diff(lists.offsets.to_numpy())
-            flat = lists.flatten()
-            a, v = flat.field("a").to_numpy(), flat.field("v").to_numpy()
-            start, stop = _span(v)
-            row = np.repeat(np.arange(len(n)), n)
-            from_, to = (offs[row] + start).tolist(), (offs[row] + stop).tolist()
-            whole = data.tobytes() if len(row) > 4 * len(n) else None
-            get = (lambda i, j: whole[i:j]) if whole is not None else (lambda i, j: data[i:j].tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(ids[row]), pa.array(v), pa.array([get(i, j) for i, j in zip(from_, to)], pa.binary())], ["a", "doc", "v", "piece"])
+            for part, texts in unpacked(batch):
+                lists = part.column(part.schema.get_field_index("asked"))
+                n = np.diff(lists.offsets.to_numpy())
+                flat = lists.flatten()
+                a, v = flat.field("a").to_numpy(), flat.field("v").to_numpy()
+                start, stop = _span(v)
+                row = np.repeat(np.arange(len(n)), n)
+                pieces = [texts[r][i:j] for r, i, j in zip(row.tolist(), start.tolist(), stop.tolist())]
+                yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(ids_of(part, "doc")[row]), pa.array(v), pa.array(pieces, pa.binary())], ["a", "doc", "v", "piece"])
 
     # equal rows give their pieces twice; a window then finds itself, which the ranking leaves unmarked
     joined = asked.join(texts, (F.col("doc") == F.col("_id")) & (F.col("_h16") == F.col("_th")))
-    pieces = joined.select("doc", "asked", "_t").mapInArrow(cut, "a bigint, doc bigint, v bigint, piece binary")
+    pieces = joined.select("doc", "asked", "_z").mapInArrow(cut, "a bigint, doc bigint, v bigint, piece binary")
     heavy = need.groupBy("a").count().where(F.col("count") > hot).select("a")
     is_hot = heavy.count() > 0
     plain = pieces.join(heavy, "a", "left_anti") if is_hot else pieces
@@ -399,32 +397,31 @@ def dedup_substrings(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     schema = with_schema(docs, _NEW)
     target = arrow_schema(schema)
     t = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.withColumns({"_kid": F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))), "_kh": F.shiftright(F.xxhash64(t), 48)})
-    joined = keyed.join(per_doc, (F.col("_kid") == F.col("doc")) & (F.col("_kh") == F.col("_gh")), "left").select(*[keyed[c] for c in docs.columns], "_marks")
+    keyed = packed_text(docs.withColumns({"_kid": F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))), "_kh": F.shiftright(F.xxhash64(t), 48)}), text_col)
+    names = [c if c != text_col else "_z" for c in docs.columns]
+    joined = keyed.join(per_doc, (F.col("_kid") == F.col("doc")) & (F.col("_kh") == F.col("_gh")), "left").select(*[keyed[c] for c in names], "_marks")
 
     def run(batches):
         for batch in batches:
-            data, offs = column_bytes(batch, text_col)
-            removed, spans, kept, listed = [], [], [], []
-            for i, m in enumerate(batch.column(batch.schema.get_field_index("_marks"))):
-                raw = data[offs[i] : offs[i + 1]].tobytes()
-                if not m.is_valid:
-                    removed.append(0)
-                    spans.append(0)
-                    kept.append(raw)
-                    listed.append([])
-                    continue
-                s, e = _span(m.values.to_numpy())
-                o = np.argsort(s, kind="stable")
-                s, e = s[o], np.maximum.accumulate(e[o])
-                head = np.flatnonzero(np.concatenate(([True], s[1:] > e[:-1])))
-                s, e = s[head], e[np.append(head[1:], len(e)) - 1]
-                removed.append(int((e - s).sum()))
-                spans.append(len(s))
-                cuts = [0, *np.stack((s, e), 1).reshape(-1).tolist(), len(raw)]
-                kept.append(b"".join(raw[x:y] for x, y in zip(cuts[::2], cuts[1::2])))
-                listed.append(cuts[1:-1])
-            yield pass_through(batch, target, {"n_bytes": pa.array(np.diff(offs)), "n_removed": pa.array(removed, pa.int64()), "n_spans": pa.array(spans, pa.int64()), "kept": pa.array(kept, pa.binary()), "removed_spans": pa.array(listed, pa.list_(pa.int64()))})
+            for part, texts in unpacked(batch):
+                new: dict[str, list] = {n: [] for n in ("n_bytes", "n_removed", "n_spans", "kept", "removed_spans")}
+                for raw, m in zip(texts, part.column(part.schema.get_field_index("_marks"))):
+                    raw, spans = raw or b"", []
+                    if m.is_valid:
+                        s, e = _span(m.values.to_numpy())
+                        o = np.argsort(s, kind="stable")
+                        s, e = s[o], np.maximum.accumulate(e[o])
+                        head = np.flatnonzero(np.concatenate(([True], s[1:] > e[:-1])))
+                        s, e = s[head], e[np.append(head[1:], len(e)) - 1]
+                        spans = np.stack((s, e), 1).reshape(-1).tolist()
+                    cuts = [0, *spans, len(raw)]
+                    kept = b"".join(raw[x:y] for x, y in zip(cuts[::2], cuts[1::2])) if spans else raw
+                    for n, value in (("n_bytes", len(raw)), ("n_removed", len(raw) - len(kept)), ("n_spans", len(spans) // 2), ("kept", kept), ("removed_spans", spans)):
+                        new[n].append(value)
+                arrays = {n: pa.array(v, target.field(n).type) for n, v in new.items()}
+                if text_col in target.names:
+                    arrays[text_col] = pa.array(texts, pa.binary()).cast(pa.string())
+                yield pass_through(part, target, arrays)
 
     return joined.mapInArrow(run, schema)
 
