@@ -8,22 +8,30 @@ shares it between all sets below a node, and prunes a subtree when the tokens
 that remain cannot reach the overlap that the sizes below it require.
 
 Meeting: two sets with Jaccard similarity of at least p per cent differ in at
-most d = (|x| + |y|)(100 - p) / (100 + p) tokens, so of d + 1 parts of the
-token space one is equal in both.  Sizes are put in classes such that similar
-sets are in the same or in neighbouring classes; each set emits, for both
-class pairs it belongs to, one signature per part.  No frequent token or
+most d = (|x| + |y|)(100 - p) / (100 + p) tokens, so of m = d + 1 + e parts of
+the token space at least e + 1 are equal in both.  Sizes are put in classes
+such that similar sets are in the same or in neighbouring classes; each set
+emits, for both class pairs it belongs to, one signature per part that holds
+a token.  Empty parts are signed only by sets with more than e of them: if all
+equal parts of a pair are empty, both sets have more than e.  No frequent token or
 passage makes a long list by itself: a list holds sets that agree on a whole
 part.  Equal sets are one member from the start (each task emits a set once).
 
-Connectivity instead of all pairs: lists that share a member are united to
-blocks; a block of at most ``GROUP`` members is one trie, and each of its sets
-travels once.  A block of at most ``WIDE`` members is dealt to parts; every two
-parts meet, one as a trie that the other searches.  Larger blocks are narrowed
-down: (1) each set goes to its longest list and is joined there, lists over ``GROUP`` members being dealt to
-several tries; (2) lists that still hold several components send one member of
-each; (3) lists that still do send all members, in pairs of parts, so that no
-link is lost.  Pairs inside one component are not looked at again.  Components
-are found by alternating star contractions, never on the driver.
+Sketches before sets: lists that share a member are united to blocks.  Inside
+a block sets are first compared by parity sketches, where each token flips one
+bit: two sketches differ in at most as many bits as the sets differ in tokens,
+so a pair that differs in more than d bits is not similar, and only chains of
+pairs that pass stay in one block.  Sets travel afterwards, once each.
+
+Connectivity instead of all pairs: a block of at most ``GROUP`` members is one
+trie.  A block of at most ``WIDE`` members is dealt to parts; every two parts
+meet, one as a trie that the other searches.  Larger blocks are narrowed down:
+(1) each set goes to its longest list and is joined there, lists over
+``GROUP`` members being dealt to several tries; (2) lists that still hold
+several components send one member of each; (3) lists that still do send all
+members, in pairs of parts, so that no link is lost.  Pairs inside one
+component are not looked at again.  Components are found by alternating star
+contractions, never on the driver.
 
 Defined results: texts without words (null, empty, blank) have size 0, are
 linked with nothing and are their own component; texts of fewer words than a
@@ -38,14 +46,17 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from rulestep.llm.common import blocks, column_bytes, cut_lineage, ids_of, table
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, ids_of, packed_text, pass_through, table, unpacked
 from rulestep.llm.hashing import Powers, mix, shingle_sets
 
 #: Members of one trie; longer lists and blocks are dealt to several.
 GROUP = 1000
 #: Members of a block whose parts all meet; larger ones are narrowed down by lists first.
 WIDE = 20_000
+#: Bits of a parity sketch, members of a part that is compared by sketches, members of a block whose parts all meet then.
+SKETCH_BITS, SKETCH_PART, SKETCH_WIDE = 2048, 2000, 100_000
 #: Sets whose signatures a task remembers to have emitted.
 SEEN = 1 << 20
 _LEAF = 24  # tokens held by one node of a trie
@@ -59,11 +70,16 @@ def set_id(u: np.ndarray) -> int:
     return int(mix(v[:1] + mix(v[1:2] + mix(v[2:])))[0])
 
 
+def parity_sketch(u: np.ndarray) -> bytes:
+    """Bit i tells whether an odd number of tokens falls on i."""
+    return np.packbits(np.bincount((u & np.uint64(SKETCH_BITS - 1)).astype(np.int64), minlength=SKETCH_BITS) & 1).tobytes()
+
+
 class SizeClasses:
     """Starts of the size classes: sets two or more classes apart are never similar."""
 
     def __init__(self, percent: int):
-        self.percent, self.starts = percent, [1, 2]
+        self.percent, self.starts, self.known = percent, [1, 2], {}
 
     def of(self, n: int) -> int:
         s = self.starts
@@ -71,25 +87,30 @@ class SizeClasses:
             s.append(max(s[-1] + 1, 100 * (s[-1] - 1) // self.percent + 1))
         return int(np.searchsorted(s, n, side="right")) - 1
 
-    def parts(self, k: int) -> int:
-        """Parts that pairs from classes k and k + 1 need."""
-        while len(self.starts) < k + 3:
-            self.of(self.starts[-1])
-        most = self.starts[k + 1] - 1 + self.starts[k + 2] - 1
-        return most * (100 - self.percent) // (100 + self.percent) + 1
+    def parts(self, k: int) -> tuple[int, int]:
+        """Parts that pairs from classes k and k + 1 use, and how many of them may be empty unsigned."""
+        if k not in self.known:
+            while len(self.starts) < k + 3:
+                self.of(self.starts[-1])
+            most = self.starts[k + 1] - 1 + self.starts[k + 2] - 1
+            m = most * (100 - self.percent) // (100 + self.percent) + 1
+            spare = int(2 * m * np.exp(-self.starts[k] / m)) + 1
+            self.known[k] = (m + spare, spare)
+        return self.known[k]
 
 
 def signatures(u: np.ndarray, classes: SizeClasses) -> np.ndarray:
-    """One 64-bit signature per class pair and part of the sorted set ``u``."""
+    """64-bit signatures of the parts of the sorted set ``u``, for both class pairs."""
     c = classes.of(len(u))
     sums = np.concatenate((np.zeros(1, np.uint64), np.cumsum(mix(u), dtype=np.uint64)))
     out = []
     for k in (c, c - 1) if c else (c,):
-        m = classes.parts(k)
+        m, spare = classes.parts(k)
         bounds = np.array([(p << 64) // m for p in range(1, m)], np.uint64)
         at = np.concatenate(([0], np.searchsorted(u, bounds), [len(u)]))
-        part = sums[at[1:]] - sums[at[:-1]]
-        out.append(mix(part + np.diff(at).astype(np.uint64) * np.uint64(0x632BE59BD9B4E019) + mix(np.arange(m, dtype=np.uint64) + np.uint64((k + 1) << 32))))
+        size = np.diff(at)
+        s = mix(sums[at[1:]] - sums[at[:-1]] + size.astype(np.uint64) * np.uint64(0x632BE59BD9B4E019) + mix(np.arange(m, dtype=np.uint64) + np.uint64((k + 1) << 32)))
+        out.append(s if np.count_nonzero(size == 0) > spare else s[size > 0])
     return np.concatenate(out)
 
 
@@ -102,20 +123,21 @@ def _signed(x) -> np.ndarray:
 
 
 def document_sets(docs: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
-    """(doc, n_shingles, sid) of each row."""
+    """(doc, n_shingles, sid, sketch) of each row."""
 
     def run(batches):
         powers = Powers()
         for batch in batches:
             data, offs = column_bytes(batch, "_t")
-            n, sid = [], []
+            n, sid, sketch = [], [], []
             for i, j in blocks(offs):
                 for u in shingle_sets(data, offs[i : j + 1], width, powers):
                     n.append(len(u))
                     sid.append(set_id(u))
-            yield pa.RecordBatch.from_arrays([pa.array(ids_of(batch, "_id")), pa.array(n, pa.int64()), pa.array(_signed(sid))], ["doc", "n_shingles", "sid"])
+                    sketch.append(parity_sketch(u))
+            yield pa.RecordBatch.from_arrays([pa.array(ids_of(batch, "_id")), pa.array(n, pa.int64()), pa.array(_signed(sid)), pa.array(sketch, pa.binary())], ["doc", "n_shingles", "sid", "sketch"])
 
-    return _texts(docs, id_col, text_col).mapInArrow(run, "doc bigint, n_shingles bigint, sid bigint")
+    return _texts(docs, id_col, text_col).mapInArrow(run, "doc bigint, n_shingles bigint, sid bigint, sketch binary")
 
 
 def set_signatures(docs: DataFrame, id_col: str, text_col: str, width: int, percent: int) -> DataFrame:
@@ -263,11 +285,11 @@ class Trie:
             node = child
 
 
-def _join_groups(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+def _join_groups(members: DataFrame, percent: int) -> DataFrame:
     """(a, b): links between components found in each group.
 
-    ``members`` has g and k (the group), node, comp and role: 0 stands in the
-    trie, 1 searches it, 2 does both.
+    ``members`` has g and k (the group), comp, the set u, and role: 0 stands
+    in the trie, 1 searches it, 2 does both.
     """
 
     def run(key, group):
@@ -282,15 +304,72 @@ def _join_groups(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame
                 b.append(comp[rows[j][1]])
         return pa.table({"a": pa.array(a, pa.int64()), "b": pa.array(b, pa.int64())})
 
-    return members.join(sets, "node").groupBy("g", "k").applyInArrow(run, "a bigint, b bigint")
+    return members.groupBy("g", "k").applyInArrow(run, "a bigint, b bigint")
+
 
+def _sketch_links(members: DataFrame, percent: int) -> DataFrame:
+    """(a, b): stars over the members of each group that sketches do not keep apart.
 
-def _paired(members: DataFrame, size: str) -> DataFrame:
-    """Members (g, node, comp and the group's size) dealt to parts, and to every pair of parts with their roles."""
-    parted = members.withColumn("nb", F.ceil(F.col(size) * 2 / GROUP)).withColumn("bi", F.pmod(F.xxhash64("node", F.lit(9)), F.col("nb")))
+    ``members`` has g, k, node, n, sketch and role (0 stands, 1 searches, 2 both).
+    """
+
+    def run(key, group):
+        role = group.column("role").to_numpy()
+        n, node = group.column("n").to_numpy(), group.column("node").to_numpy()
+        words = np.frombuffer(b"".join(group.column("sketch").to_pylist()), np.uint64).reshape(len(n), -1)
+        label = np.arange(len(n))
+        stand = np.flatnonzero(role != 1)
+        stand = stand[np.argsort(n[stand], kind="stable")]
+        find = np.flatnonzero(role > 0)
+        find = find[np.argsort(n[find], kind="stable")]
+        size = n[stand]
+        for i in range(0, len(find), 64):
+            rows = find[i : i + 64]
+            lo = np.searchsorted(size, n[rows[0]] * percent // 100)
+            hi = np.searchsorted(size, n[rows[-1]] * 100 // percent + 1, side="right")
+            near = stand[lo:hi]
+            if not len(near):
+                continue
+            apart = np.bitwise_count(words[rows, None, :] ^ words[None, near, :]).sum(axis=2, dtype=np.int64)
+            apart = np.maximum(apart, np.abs(n[rows, None] - n[None, near]))
+            ok = apart * (100 + percent) <= (n[rows, None] + n[None, near]) * (100 - percent)
+            for r, hit in zip(rows.tolist(), ok):
+                roots = np.unique(np.append(label[near[hit]], label[r]))
+                if len(roots) > 1:
+                    label[np.isin(label, roots)] = roots[0]
+        star = np.flatnonzero(label != np.arange(len(n)))
+        return pa.table({"a": pa.array(node[star]), "b": pa.array(node[label[star]])})
+
+    return members.groupBy("g", "k").applyInArrow(run, "a bigint, b bigint")
+
+
+def _paired(members: DataFrame, size: str, part: int | None = None) -> DataFrame:
+    """Members (g and the group's size) dealt to parts, and to every pair of parts with their roles."""
+    parted = members.withColumn("nb", F.ceil(F.col(size) / (part or max(1, GROUP // 2)))).withColumn("bi", F.pmod(F.xxhash64("node", F.lit(9)), F.col("nb")))
     met = parted.withColumn("bj", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("nb") - 1)))
     role = F.when(F.col("bi") < F.col("bj"), 0).when(F.col("bi") > F.col("bj"), 1).otherwise(2)
-    return met.select("g", (F.least("bi", "bj") * F.col("nb") + F.greatest("bi", "bj")).alias("k"), "node", "comp", role.alias("role"))
+    rest = [c for c in ("node", "comp", "u", "n", "sketch") if c in members.columns]
+    return met.select("g", (F.least("bi", "bj") * F.col("nb") + F.greatest("bi", "bj")).alias("k"), *rest, role.alias("role"))
+
+
+def _with_sets(docs: DataFrame, members: DataFrame, id_col: str, text_col: str, width: int) -> DataFrame:
+    """``members`` (node, sid and more) with the set of each node, from one join of the texts."""
+    schema = T.StructType([f for f in members.schema.fields if f.name != "sid"] + [T.StructField("u", T.BinaryType())])
+    target = arrow_schema(schema)
+
+    def cut(batches):
+        powers = Powers()
+        for batch in batches:
+            for part, texts in unpacked(batch):
+                offs = np.concatenate(([0], np.cumsum([len(t or b"") for t in texts])))
+                us = list(shingle_sets(np.frombuffer(b"".join(t or b"" for t in texts), np.uint8), offs, width, powers))
+                want = part.column(part.schema.get_field_index("sid")).to_pylist()
+                # rows of equal id may hold other texts than the one that stands for the set
+                keep = pa.array([int(_signed([set_id(u)])[0]) == w for u, w in zip(us, want)], pa.bool_())
+                yield pass_through(part, target, {"u": pa.array([u.tobytes() for u in us], pa.binary())}).filter(keep)
+
+    texts = packed_text(_texts(docs, id_col, text_col).select(F.coalesce("_id", F.lit(-(2**63))).alias("_id"), "_t"), "_t")
+    return members.join(texts, F.col("node") == F.col("_id")).drop("_id").mapInArrow(cut, schema)
 
 
 def star_components(edges: DataFrame) -> DataFrame:
@@ -321,6 +400,13 @@ def _relabel(members: DataFrame, links: DataFrame) -> DataFrame:
     return members.join(moved, members["comp"] == moved["_from"], "left").withColumn("comp", F.coalesce("_to", "comp")).drop("_from", "_to")
 
 
+def _blocks(edges: DataFrame) -> DataFrame:
+    """(g, node, size): the components of ``edges`` with all their nodes."""
+    comp = star_components(edges)
+    comp = comp.union(comp.select(F.col("comp").alias("node"), "comp").distinct()).withColumnRenamed("comp", "g")
+    return comp.join(comp.groupBy("g").agg(F.count(F.lit(1)).alias("size")), "g").select("g", "node", "size")
+
+
 def _open(members: DataFrame) -> DataFrame:
     """Members of the lists that hold several components; of lists with the same members one."""
     stat = members.groupBy("sig").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi"), F.count(F.lit(1)).alias("cnt"), F.sum(F.xxhash64("node").cast("decimal(38,0)")).alias("s"), F.bit_xor(F.xxhash64("node", F.lit(3))).alias("x")).where("lo <> hi")
@@ -334,18 +420,18 @@ def _narrowed(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     sized = members.join(members.groupBy("sig").agg(F.count(F.lit(1)).alias("cnt")), "sig")
     best = sized.groupBy("node").agg(F.max(F.struct("cnt", "sig")).alias("b")).select("node", F.col("b.sig").alias("sig"), F.col("b.cnt").alias("cnt"))
     dealt = best.select(F.col("sig").alias("g"), F.pmod(F.xxhash64("node"), F.ceil(F.col("cnt") / GROUP)).alias("k"), "node", F.col("node").alias("comp"), F.lit(2).alias("role"))
-    found = [cut_lineage(_join_groups(dealt, sets, percent))]
+    found = [cut_lineage(_join_groups(dealt.join(sets, "node"), percent))]
     members = cut_lineage(_relabel(members, found[-1]))
     # (2) one member of each component of the lists that hold several
     for _ in range(2):
         heads = _open(members).groupBy("sig", "comp").agg(F.min("node").alias("node"))
         heads = heads.join(heads.groupBy("sig").agg(F.count(F.lit(1)).alias("c")), "sig")
         dealt = heads.select(F.col("sig").alias("g"), F.pmod(F.xxhash64("node"), F.ceil(F.col("c") / GROUP)).alias("k"), "node", "comp", F.lit(2).alias("role"))
-        found.append(cut_lineage(_join_groups(dealt, sets, percent)))
+        found.append(cut_lineage(_join_groups(dealt.join(sets, "node"), percent)))
         members = cut_lineage(_relabel(members, found[-1]))
     # (3) all members of the lists that still hold several, every part against every part
     dealt = _paired(_open(members).withColumnRenamed("sig", "g"), "cnt")
-    found.append(_join_groups(dealt, sets, percent))
+    found.append(_join_groups(dealt.join(sets, "node"), percent))
     out = found[0]
     for more in found[1:]:
         out = out.union(more)
@@ -358,36 +444,31 @@ def components(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text
     nodes = shapes.where("n_shingles > 0").groupBy("sid").agg(F.min("doc").alias("node"))
     lists = shared_lists(set_signatures(docs, id_col, text_col, width, percent))
     members = cut_lineage(lists.join(nodes, "sid").select("sig", "sid", "node", F.col("node").alias("comp")))
-    wanted = members.select("node", "sid").distinct()
-
-    def cut(batches):
-        powers = Powers()
-        for batch in batches:
-            data, offs = column_bytes(batch, "_t")
-            want = batch.column(batch.schema.get_field_index("sid")).to_pylist()
-            us = [u for i, j in blocks(offs) for u in shingle_sets(data, offs[i : j + 1], width, powers)]
-            ok = [int(_signed([set_id(u)])[0]) == w for u, w in zip(us, want)]
-            keep = pa.array(ok)
-            yield pa.RecordBatch.from_arrays([batch.column(batch.schema.get_field_index("node")).filter(keep), pa.array([u.tobytes() for u, k in zip(us, ok) if k], pa.binary())], ["node", "u"])
-
-    texts = _texts(docs, id_col, text_col).select(F.coalesce("_id", F.lit(-(2**63))).alias("_id"), "_t")
-    found = texts.join(wanted, texts["_id"] == wanted["node"]).select("node", "sid", "_t")
-    sets = cut_lineage(found.mapInArrow(cut, "node bigint, u binary"))
-
+    sids = members.select("node", "sid").distinct()
     members = members.select("sig", "node", "comp")
+
+    # blocks of lists, then of what sketches do not keep apart
     low = members.groupBy("sig").agg(F.min("node").alias("b"))
-    block = star_components(members.join(low, "sig").select(F.col("node").alias("a"), "b"))
-    block = block.union(block.select(F.col("comp").alias("node"), "comp").distinct()).withColumnRenamed("comp", "g")
-    block = cut_lineage(block.join(block.groupBy("g").agg(F.count(F.lit(1)).alias("size")), "g"))
-    alone = F.col("node").alias("comp")
-    small = block.where(F.col("size") <= GROUP).select("g", F.lit(0).cast("bigint").alias("k"), "node", alone, F.lit(2).alias("role"))
-    middle = block.where((F.col("size") > GROUP) & (F.col("size") <= WIDE)).select("g", "node", alone, "size")
-    links = _join_groups(small.union(_paired(middle, "size")), sets, percent)
-    if block.where(F.col("size") > WIDE).limit(1).count():
-        wide = members.join(block.where(F.col("size") > WIDE).select("node"), "node", "left_semi")
-        links = links.union(_narrowed(cut_lineage(wide), sets, percent))
+    block = _blocks(members.join(low, "sig").select(F.col("node").alias("a"), "b"))
+    drawn = shapes.select(F.col("doc").alias("node"), F.col("sid").alias("_sid"), F.col("n_shingles").alias("n"), "sketch")
+    sketched = sids.join(drawn, "node").where(F.col("sid") == F.col("_sid")).select("node", "n", "sketch").dropDuplicates(["node"])
+    whole = block.where(F.col("size") <= SKETCH_WIDE).join(sketched, "node")
+    near = _sketch_links(_paired(whole, "size", SKETCH_PART), percent)
+    if block.where(F.col("size") > SKETCH_WIDE).limit(1).count():
+        listed = members.join(block.where(F.col("size") > SKETCH_WIDE).select("node"), "node", "left_semi")
+        listed = listed.join(listed.groupBy("sig").agg(F.count(F.lit(1)).alias("size")), "sig").select(F.col("sig").alias("g"), "size", "node")
+        near = near.union(_sketch_links(_paired(listed.join(sketched, "node"), "size", SKETCH_PART), percent))
+    block = cut_lineage(_blocks(near).join(sids, "node").select("g", "size", "node", "sid", F.col("node").alias("comp")))
+    held = _with_sets(docs, block.where(F.col("size") <= WIDE), id_col, text_col, width)
+    met = _paired(held.withColumn("size", F.when(F.col("size") <= GROUP, 1).otherwise(F.col("size"))), "size")
+    links = _join_groups(met, percent)
+    wide = block.where(F.col("size") > WIDE)
+    if wide.limit(1).count():
+        sets = cut_lineage(_with_sets(docs, wide.select("node", "sid"), id_col, text_col, width))
+        links = links.union(_narrowed(cut_lineage(members.join(wide.select("node"), "node", "left_semi")), sets, percent))
     label = star_components(links)
     of_set = nodes.join(label, "node", "left").select(F.col("sid").alias("_sid"), F.coalesce("comp", "node").alias("component"))
+    shapes = shapes.drop("sketch")
     out = shapes.join(of_set, (shapes["sid"] == of_set["_sid"]) & (F.col("n_shingles") > 0), "left")
     return out.select("doc", "n_shingles", "sid", F.coalesce("component", "doc").alias("component"))
 

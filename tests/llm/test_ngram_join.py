@@ -60,6 +60,9 @@ def corpus(seed, n=90):
 def test_components(spark, monkeypatch, width, percent, group, wide):
     monkeypatch.setattr(nj, "GROUP", group)
     monkeypatch.setattr(nj, "WIDE", wide)
+    if wide < 1000:
+        monkeypatch.setattr(nj, "SKETCH_PART", 3)
+        monkeypatch.setattr(nj, "SKETCH_WIDE", 6)
     rows = corpus(width * percent)
     df = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, sid string").repartition(5)
     got = nj.components(df, width=width, percent=percent).collect()
