@@ -25,7 +25,7 @@ from pyspark.sql import types as T
 
 from rulestep.llm.common import arrow_schema, doc_key, ids_of, pass_through, table, with_schema
 
-MIN_UNIT_WORDS, MIN_RUN_WORDS = 4, 30
+MIN_UNIT_WORDS, MIN_RUN_WORDS = 3, 25
 _CUTS = {"line": rb"\n+", "paragraph": rb"\n[ \t\r]*\n\s*", "sentence": rb"\n+|(?<=[.!?])\s+"}
 
 

@@ -161,7 +161,7 @@ def test_units(spark):
     rows = [(100 + k, t) for k, t in enumerate(ODD + texts)] + [(100, None), (130, texts[30 - len(ODD)])]
     df = spark.createDataFrame([(i, t, "c") for i, t in rows], "doc_id long, text string, kept_text string")
     got = unit_dedup.removals(df).collect()
-    assert sorted(((r.doc, s.start, s.stop, s.words) for r in got for s in r.spans), key=str) == units_by_hand(rows, 4, 30)
+    assert sorted(((r.doc, s.start, s.stop, s.words) for r in got for s in r.spans), key=str) == units_by_hand(rows, 3, 25)
     kept = unit_dedup.dedup_units(df).collect()
     assert len(kept) == len(rows)
     spans = {r.doc: r.spans for r in got}
