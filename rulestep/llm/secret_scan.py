@@ -193,6 +193,28 @@ def query(spark, sf_dir: str) -> DataFrame:
     return found.select("doc_id", count("assign"), count("access"), count("hex"), F.sha2(_listed(base, ["assign", "access", "hex"]), 256).alias("base_sha256"), _listed(F.col("secrets"), [r.kind for r in rules]).alias("spans"))
 
 
+def _oracle() -> str:
+    """The same rows by SQL: each kind's matches are fenced, the text is split at the fences, lengths give positions."""
+    rules = BASE_RULES + ADDED_RULES
+    quote = lambda t: "'" + t.replace("'", "''") + "'"
+    kinds = ", ".join(f"({quote(r.kind)}, {i}, {quote(r.pattern)}, {r.group}, {r.least})" for i, r in enumerate(rules))
+    listed = lambda cond: f"coalesce(string_agg(kind || ':' || start::VARCHAR || ':' || stop::VARCHAR, ',' ORDER BY start, rank) FILTER ({cond}), '')"
+    base = "kind IN ('assign', 'access', 'hex')"
+    return rf"""
+WITH k(kind, rank, pat, grp, least) AS (VALUES {kinds}),
+cut AS (SELECT doc_id, k.*, string_split(regexp_replace(translate(coalesce(text, ''), chr(57344), chr(57345)), pat, chr(57344) || '\0' || chr(57344), 'g'), chr(57344)) AS parts FROM documents, k),
+part AS (SELECT doc_id, kind, rank, pat, grp, least, unnest(parts) AS part, unnest(range(1, len(parts) + 1)) AS i FROM cut WHERE len(parts) > 1),
+placed AS (SELECT *, (sum(length(part)) OVER (PARTITION BY doc_id, kind ORDER BY i))::BIGINT AS stop FROM part),
+s AS (SELECT doc_id, kind, rank, stop - length(part) AS start, stop FROM placed WHERE i % 2 = 0 AND (grp = 0 OR length(regexp_extract(part, pat, 2)) >= least))
+SELECT doc_id, count(*) FILTER (kind = 'assign')::BIGINT AS n_assign, count(*) FILTER (kind = 'access')::BIGINT AS n_access, count(*) FILTER (kind = 'hex')::BIGINT AS n_hex,
+  sha256({listed(base)}) AS base_sha256, {listed("kind IS NOT NULL")} AS spans
+FROM documents LEFT JOIN s USING (doc_id) GROUP BY doc_id
+"""
+
+
+ORACLE = _oracle()
+
+
 def brute_force(text: str | None) -> list[tuple[str, int, int]]:
     """Plain reference for tests."""
     out = []
