@@ -71,18 +71,18 @@ def find_contained(docs: DataFrame, items: DataFrame, *, doc_id: str = "doc_id",
     probes = keyed.select("_id", "_h", F.explode(shingle_hashes(F.col("_t"), width)).alias("_min"))
     cand = probes.join(F.broadcast(sk) if small else sk, "_min").select("_id", "_h", "_item", "_ih").distinct()
     cand = cand.withColumnsRenamed({"_id": "_cid", "_h": "_ch"})
-    dtext = keyed.dropDuplicates(["_id", "_h"])
     same_doc = F.col("_cid").eqNullSafe(F.col("_id")) & (F.col("_ch") == F.col("_h"))
     itext = items.select(*doc_key(item_id, text_col), F.col(text_col).alias("_it")).withColumnsRenamed({"_id": "_iid", "_h": "_iih"}).dropDuplicates(["_iid", "_iih"])
     # one row per document with all its candidate items, so that its text is cut into shingles once
     asked = cand.groupBy("_cid", "_ch").agg(F.collect_list(F.struct("_item", "_ih")).alias("_asked"))
-    held = asked.join(dtext, same_doc).withColumn("_ds", shingle_texts(F.col("_t"), width)).drop("_t")
+    held = asked.join(keyed, same_doc).withColumn("_ds", shingle_texts(F.col("_t"), width)).drop("_t")
     pairs = held.select("_id", "_h", "_ds", F.explode("_asked").alias("_a")).select("_id", "_h", "_ds", "_a.*")
     same_item = F.col("_item").eqNullSafe(F.col("_iid")) & (F.col("_ih") == F.col("_iih"))
     itext = itext.withColumn("_is", shingle_texts(F.col("_it"), width)).drop("_it")
     both = pairs.join(F.broadcast(itext) if small else itext, same_item)
     counted = both.select("_id", "_h", "_item", "_ih", F.size(F.array_intersect("_ds", "_is")).cast("bigint").alias("n_shared"), F.size("_is").cast("bigint").alias("n_item"))
-    return counted.where(F.col("n_shared") * 100 >= F.col("n_item") * contained)
+    # equal documents are verified each and reported once: cheaper than moving all texts to find equal ones
+    return counted.where(F.col("n_shared") * 100 >= F.col("n_item") * contained).distinct()
 
 
 def decontaminate(docs: DataFrame, items: DataFrame, *, doc_id: str = "doc_id", text_col: str = "text", **options) -> DataFrame:
