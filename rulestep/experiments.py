@@ -12,7 +12,6 @@ import sys
 import time
 
 from pyspark.sql import SparkSession
-from pyspark.sql import functions as F
 
 from rulestep.model import PPM, Thresholds
 from rulestep.operators import baselines, guide, metrics, summary

@@ -11,7 +11,7 @@ from rulestep.functions import ops
 from rulestep.model import Predicate, PredicateSpace, Thresholds
 from rulestep.operators import apply, baselines, cover, guide, metrics, summary
 from rulestep.operators.batch import LevelwiseMiner, held, pid_list, rule_table
-from rulestep.operators.steps import ConfidenceStep, JointStep, NoSummaryStep, SupportStep, difference
+from rulestep.operators.steps import ConfidenceStep, JointStep, NoSummaryStep, SupportStep
 from rulestep.plans import grouped
 from rulestep.plans.evidence import EvidenceCounter, evidence
 from rulestep.sources import catalog as cat

@@ -1,5 +1,3 @@
-import time
-
 from pyspark.sql import functions as F
 
 from rulestep.model import Thresholds
