@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, pass_through, table, with_schema
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, give_back, pass_through, table, with_schema
 
 #: Words that a task keeps coded, and text bytes that it codes together.
 KEPT_WORDS, BATCH_BYTES = 200_000, 16 << 20
@@ -201,6 +201,7 @@ def encode(docs: DataFrame, path: str, *, text_col: str = "text", emit: tuple[st
                         if "decoded_sha256" in out:
                             out["decoded_sha256"].append(hashlib.sha256(text.encode()).hexdigest())
             yield pass_through(batch, target, {n: pa.array(v, _FIELDS[n][1]) for n, v in out.items()})
+            give_back()
 
     return docs.mapInArrow(run, schema)
 

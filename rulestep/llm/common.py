@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import os
 import tempfile
 
 import numpy as np
@@ -90,7 +89,7 @@ def packed_text(df: DataFrame, text_col: str, out: str = "_z") -> DataFrame:
                 part = batch.slice(i, 256)
                 texts = part.column(part.schema.get_field_index(text_col)).cast(pa.binary()).to_pylist()
                 yield pass_through(part, target, {out: pa.array([None if t is None else pack(t) for t in texts], pa.binary())})
-            pa.default_memory_pool().release_unused()
+            give_back()
 
     return df.mapInArrow(run, schema)
 
@@ -103,7 +102,7 @@ def unpacked(batch: pa.RecordBatch, col: str = "_z", rows: int = 256):
     for i in range(0, batch.num_rows, rows):
         part = batch.slice(i, rows)
         yield part, [None if z is None else unpack(z) for z in part.column(part.schema.get_field_index(col)).to_pylist()]
-    pa.default_memory_pool().release_unused()  # workers stay alive between tasks
+    give_back()
 
 
 def blocks(offsets: np.ndarray, limit: int = BLOCK_BYTES):
@@ -135,6 +134,12 @@ def arrow_schema(schema: T.StructType) -> pa.Schema:
     return to_arrow_schema(schema)
 
 
-def shared_tmp() -> str:
-    """Scratch folder of this task's own machine; callers delete what they put there."""
-    return os.environ.get("TMPDIR") or tempfile.gettempdir()
+def give_back() -> None:
+    """Returns freed memory to the system: workers stay alive between tasks, and an executor's memory is shared."""
+    import ctypes
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # other C libraries return it by themselves
+        pass

@@ -33,7 +33,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, pass_through, table, with_schema
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, give_back, pass_through, table, with_schema
 
 #: Folded alphabet (with the break sign 0); the gram space has A + A^2 + A^3 cells.
 ALPHABET = 48
@@ -201,6 +201,7 @@ def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "t
                         pred[k:m][text] = np.array(model.languages, object)[best[text]]
                         score[k:m][text] = s[text]
             yield pass_through(batch, target, {"lang_pred": pa.array(pred, pa.string()), "score": pa.array(score, pa.float64())})
+            give_back()
 
     return docs.mapInArrow(run, schema)
 

@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, cut_lineage, ids_of, pass_through, table, with_schema
+from rulestep.llm.common import arrow_schema, cut_lineage, give_back, ids_of, pass_through, table, with_schema
 
 MIN_CHARS, MIN_DOCS = 20, 3
 SHARD_KEYS = 1 << 18
@@ -217,6 +217,7 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
                             k, j, _ = flat[p]
                             drops[k][j] = m != int(ids[k])
                 yield finish(batch, texts, drops)
+                give_back()
 
         return docs.mapInArrow(probe, schema)
 

@@ -3,11 +3,10 @@ import random
 import re
 import unicodedata
 import zlib
-from collections import Counter, defaultdict
+from collections import defaultdict
 
 import numpy as np
 import pytest
-from pyspark.sql import functions as F
 
 from rulestep.llm import bpe, language_id, line_dedup, media, unit_dedup
 
