@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, ids_of, packed_text, pass_through, table, unpacked, with_schema
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, give_back, ids_of, packed_text, pass_through, table, unpacked, with_schema
 from rulestep.llm.hashing import Powers, mix, prefix_sums, span_hashes
 
 WINDOW, CORE = 100, 40
@@ -48,6 +48,7 @@ WINDOW, CORE = 100, 40
 COLLECTION, HOT = 12_000, 60_000
 #: Symbols of a collection from which its arrays live in files instead of memory.
 IN_MEMORY = 8 << 20
+_MARKED = 1 << 15  # of a packed place: known to have an earlier equal
 _AT = np.uint64((1 << 22) - 1)  # low bits that carry a position inside a block
 
 
@@ -104,6 +105,23 @@ def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))).alias("_id"), F.shiftright(F.xxhash64(t), 48).alias("_h16"), F.col(text_col).alias("_t"))
 
 
+def _combined(a: np.ndarray, c: np.ndarray, doc: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Rows of one block with repeats settled: a context that comes later than an equal one of the block is
+    marked at once (``_MARKED``) and filed under its document, so that a context that is everywhere does not
+    fill one group."""
+    o = np.lexsort((v, doc, c, a))
+    x, y, d, w = a[o], c[o], doc[o], v[o]
+    same = (x[1:] == x[:-1]) & (y[1:] == y[:-1])
+    # rows keep their order by document, which compresses well
+    keep, later = np.ones(len(a), np.bool_), np.zeros(len(a), np.bool_)
+    keep[o[1:]] = ~(same & (d[1:] == d[:-1]) & (w[1:] == w[:-1]))
+    later[o[1:]] = same
+    a = np.where(later, mix(doc.view(np.uint64)).view(np.int64), a)
+    c = np.where(later, 0, c)
+    v = np.where(later, v | _MARKED, v)
+    return a[keep], c[keep], doc[keep], v[keep]
+
+
 def context_rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(a, c, doc, v): core hash, context hash, document, packed place."""
 
@@ -117,8 +135,9 @@ def context_rows(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
                 text, core, start, stop, h, c = contexts(data, o, powers)
                 if len(core):
                     v = _pack(h16[i + text], core - (o - o[0])[text], core - start, stop - core)
-                    yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(c.view(np.int64)), pa.array(ids[i + text]), pa.array(v)], ["a", "c", "doc", "v"])
-            pa.default_memory_pool().release_unused()
+                    rows = _combined(h.view(np.int64), c.view(np.int64), ids[i + text], v)
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, rows)], ["a", "c", "doc", "v"])
+            give_back()
 
     return _keyed(docs, id_col, text_col).mapInArrow(run, "a bigint, c bigint, doc bigint, v bigint")
 
@@ -131,6 +150,10 @@ def repeats(rows: DataFrame) -> DataFrame:
         wait = None  # first occurrence that waits for a second context of its core
         for batch in batches:
             a, c, doc, v = (batch.column(k).to_numpy() for k in range(4))
+            known = v & _MARKED != 0
+            if known.any():
+                yield pa.RecordBatch.from_arrays([pa.array(np.zeros(int(known.sum()), np.int32)), pa.array(a[known]), pa.array(doc[known]), pa.array(v[known] & ~_MARKED)], ["kind", "a", "doc", "v"])
+                a, c, doc, v = a[~known], c[~known], doc[~known], v[~known]
             if not len(a):
                 continue
             if last is None:
@@ -345,6 +368,7 @@ def marks(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", ho
         def flush(rows):
             a, doc, v = (np.concatenate([r[k] for r in rows]) for k in range(3))
             d, s = border_marks(a, doc, v, [x for r in rows for x in r[3]])
+            give_back()
             return pa.RecordBatch.from_arrays([pa.array(d), pa.array(s)], ["doc", "v"])
 
         count = 0
