@@ -48,7 +48,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, ids_of, packed_text, pass_through, table, unpacked
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, give_back, ids_of, packed_text, pass_through, table, unpacked
 from rulestep.llm.hashing import Powers, mix, shingle_sets
 
 #: Members of one trie; longer lists and blocks are dealt to several.
@@ -57,6 +57,8 @@ GROUP = 1000
 WIDE = 20_000
 #: Bits of a parity sketch, members of a part that is compared by sketches, members of a block whose parts all meet then.
 SKETCH_BITS, SKETCH_PART, SKETCH_WIDE = 2048, 2000, 100_000
+#: Edges of one partition of a round of star contraction.
+EDGES = 200_000
 #: Sets whose signatures a task remembers to have emitted.
 SEEN = 1 << 20
 _LEAF = 24  # tokens held by one node of a trie
@@ -136,6 +138,7 @@ def document_sets(docs: DataFrame, id_col: str, text_col: str, width: int) -> Da
                     sid.append(set_id(u))
                     sketch.append(parity_sketch(u))
             yield pa.RecordBatch.from_arrays([pa.array(ids_of(batch, "_id")), pa.array(n, pa.int64()), pa.array(_signed(sid)), pa.array(sketch, pa.binary())], ["doc", "n_shingles", "sid", "sketch"])
+            give_back()
 
     return _texts(docs, id_col, text_col).mapInArrow(run, "doc bigint, n_shingles bigint, sid bigint, sketch binary")
 
@@ -161,6 +164,7 @@ def set_signatures(docs: DataFrame, id_col: str, text_col: str, width: int, perc
                         count.append(len(s))
                 if sigs:
                     yield pa.RecordBatch.from_arrays([pa.array(_signed(np.concatenate(sigs))), pa.array(_signed(np.repeat(np.array(owner, np.uint64), count)))], ["sig", "sid"])
+            give_back()
 
     return _texts(docs, id_col, text_col).mapInArrow(run, "sig bigint, sid bigint")
 
@@ -376,18 +380,21 @@ def star_components(edges: DataFrame) -> DataFrame:
     """(node, comp) for the nodes of ``edges`` (a, b): comp is the smallest node of the component.
 
     Alternating large-star and small-star contractions: each round takes the
-    minimum of each neighbourhood by aggregation and joins it back.
+    minimum of each neighbourhood by aggregation and joins it back.  Edges are
+    small rows and rounds are many: each works on as few partitions as the
+    edges fill, so that rounds do not leave thousands of tiny files behind.
     """
     edges = cut_lineage(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    mark = None
+    mark, parts = None, max(1, -(-edges.count() // EDGES))
+    edges = edges.coalesce(parts)
     while True:
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
-        large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
+        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")).coalesce(parts)
+        large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct().coalesce(parts)
+        low = large.groupBy("a").agg(F.min("b").alias("m")).coalesce(parts)
         joined = large.join(low, "a")
         small = joined.select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
-        edges = cut_lineage(small)
+        edges = cut_lineage(small.coalesce(parts))
         now = edges.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("s"), F.count_distinct("a").alias("d")).first()
         if (now["n"], now["s"]) == mark and now["d"] == now["n"]:
             return edges.select(F.col("a").alias("node"), F.col("b").alias("comp"))
