@@ -32,7 +32,7 @@ from pyspark.sql import types as T
 from rulestep.llm.common import arrow_schema, blocks, column_bytes, give_back, pass_through, table, with_schema
 
 #: Words that a task keeps coded, and text bytes that it codes together.
-KEPT_WORDS, BATCH_BYTES = 200_000, 16 << 20
+KEPT_WORDS, BATCH_BYTES = 200_000, 8 << 20
 SHIFT = 20  # ids are below 2^20
 
 #: White space as the tokenizer's pattern language has it, the words of that pattern.
@@ -181,8 +181,8 @@ def encode(docs: DataFrame, path: str, *, text_col: str = "text", emit: tuple[st
         coder = Coder(path)
         for batch in batches:
             data, offs = column_bytes(batch, text_col)
-            out: dict[str, list] = {n: [] for n in emit}
             for i, j in blocks(offs, BATCH_BYTES):
+                out: dict[str, list] = {n: [] for n in emit}
                 docs_words = [coder.words(data[offs[k] : offs[k + 1]].tobytes().decode("utf-8", "replace")) for k in range(i, j)]
                 coder.learn(set().union(*docs_words))
                 kept = coder.kept
@@ -200,7 +200,7 @@ def encode(docs: DataFrame, path: str, *, text_col: str = "text", emit: tuple[st
                             out["decoded"].append(text)
                         if "decoded_sha256" in out:
                             out["decoded_sha256"].append(hashlib.sha256(text.encode()).hexdigest())
-            yield pass_through(batch, target, {n: pa.array(v, _FIELDS[n][1]) for n, v in out.items()})
+                yield pass_through(batch.slice(i, j - i), target, {n: pa.array(v, _FIELDS[n][1]) for n, v in out.items()})
             give_back()
 
     return docs.mapInArrow(run, schema)
