@@ -1,14 +1,24 @@
-"""Substring deduplication by hashing lines, paragraphs or sentences.
+"""Substring deduplication by hashing lines, paragraphs or sentences, and anchored word runs.
 
 Each text is cut into units; a unit is normalised (A-Z in lower case, runs of
-white space become one blank) and hashed to 128 bits.  Digests are grouped
+white space become one blank) and hashed to 127 bits.  Digests are grouped
 globally with one aggregation that combines before the shuffle and keeps only
 the earliest occurrence by (document id, position); every later occurrence is
-marked.  Marks count only in runs: neighbouring marked units of one document
-that together hold at least ``min_run_words`` words are removed, so that short
+marked.  Marks count only in runs: marks of one document that touch or overlap
+and together hold at least ``min_run_words`` words are removed, so that short
 lines which many documents share by custom (licence lines, greetings) stay.
 Removed spans are kept as byte offsets into the original text.
 
+Passages need not begin or end at a unit border, and may hold units that are
+too short to count.  Therefore runs of ``ANCHOR_WORDS`` words are digested
+beside the units, wherever they lie: of all such runs in each stretch of
+``PASSAGE_WORDS`` words the one with the least hash (the anchor).  Which run
+that is depends on the words of the stretch only, so a repeated passage of
+``PASSAGE_WORDS`` words has an anchor that repeats with it and is marked where
+an earlier document holds it.  What may stay of the passage are words before
+its first and after its last mark, at most ``PASSAGE_WORDS - ANCHOR_WORDS`` on
+each side.
+
 Defined results: null and empty texts have no units; a null id counts as the
 smallest; rows of equal id are told apart by a hash of their text, equal rows
 are one document; columns other than id and text stay in ``dedup_units``,
@@ -26,6 +36,10 @@ from pyspark.sql import types as T
 from rulestep.llm.common import arrow_schema, doc_key, ids_of, pass_through, table, with_schema
 
 MIN_UNIT_WORDS, MIN_RUN_WORDS = 3, 25
+#: A repeated passage of PASSAGE_WORDS is found wherever it begins and ends, by runs of ANCHOR_WORDS (or min_run_words, if more).
+PASSAGE_WORDS, ANCHOR_WORDS = 50, 32
+#: Words whose runs are hashed in one numpy step.
+_STEP = 1 << 14
 _CUTS = {"line": rb"\n+", "paragraph": rb"\n[ \t\r]*\n\s*", "sentence": rb"\n+|(?<=[.!?])\s+"}
 
 
@@ -40,9 +54,59 @@ def _units(text: bytes, cut) -> list[tuple[int, int]]:
     return out
 
 
-def unit_digests(docs: DataFrame, id_col: str, text_col: str, unit: str, min_unit_words: int) -> DataFrame:
-    """(hi, lo, doc, h, pos, start, stop, words): every unit of at least ``min_unit_words`` words."""
-    pattern = _CUTS[unit]
+def _powers(n: int, base: int) -> np.ndarray:
+    out = np.full(n, base, np.uint64)
+    out[:1] = 1
+    return np.multiply.accumulate(out)
+
+
+def _thinned(at: np.ndarray, h: np.ndarray, wide: int) -> np.ndarray:
+    """``at`` without those between two of the same hash that every stretch around them reaches: texts that repeat a few words have many."""
+    if not (h[1:] == h[:-1]).any():
+        return at
+    kept: list[int] = []
+    for i in range(len(at)):
+        inner = kept and i + 1 < len(at) and h[i] == h[kept[-1]] == h[i + 1] and at[i + 1] - at[kept[-1]] <= wide
+        if not inner:
+            kept.append(i)
+    return at[kept]
+
+
+def _anchors(text: bytes, run: int, passage: int):
+    """(position in words, byte start, byte stop, normalised words) of the anchors of ``text``."""
+    from numpy.lib.stride_tricks import sliding_window_view
+
+    b = np.frombuffer(text, np.uint8)
+    solid = np.zeros(len(b) + 2, np.int8)
+    solid[1:-1] = (b != 32) & ((b < 9) | (b > 13))
+    edge = np.diff(solid)
+    start, stop = np.flatnonzero(edge == 1), np.flatnonzero(edge == -1)
+    wide = max(1, passage - run + 1)
+    if len(start) < run + wide - 1:
+        return
+    # in the normalised text one blank parts the words
+    plain = b" ".join(text.lower().split())
+    to = np.cumsum(stop - start + 1) - 1
+    of = to - (stop - start)
+    base, inverse = 0x9E3779B97F4A7C15, pow(0x9E3779B97F4A7C15, -1, 1 << 64)
+    picked = []
+    for i in range(0, len(start) - run - wide + 2, _STEP):
+        j = min(len(start), i + _STEP + run + wide - 2)
+        codes = np.frombuffer(plain, np.uint8)[of[i] : to[j - 1]].astype(np.uint64) + np.uint64(1)
+        sums = np.concatenate([np.zeros(1, np.uint64), np.cumsum(codes * _powers(len(codes), base))])
+        a, z = of[i : j - run + 1] - of[i], to[i + run - 1 : j] - of[i]
+        h = (sums[z] - sums[a]) * _powers(int(a[-1]) + 1, inverse)[a]
+        h = (h ^ (h >> np.uint64(33))) * np.uint64(0xFF51AFD7ED558CCD)
+        h ^= h >> np.uint64(29)
+        least = np.unique(sliding_window_view(h, wide).argmin(axis=1) + np.arange(len(h) - wide + 1))
+        picked.append(_thinned(least, h[least], wide) + i)
+    for at in np.unique(np.concatenate(picked)).tolist():
+        yield at, int(start[at]), int(stop[at + run - 1]), plain[of[at] : to[at + run - 1]]
+
+
+def unit_digests(docs: DataFrame, id_col: str, text_col: str, unit: str, min_unit_words: int, min_run_words: int) -> DataFrame:
+    """(hi, lo, doc, h, pos, start, stop, words): every unit of at least ``min_unit_words`` words, and the anchors; pos counts words."""
+    pattern, run_words = _CUTS[unit], max(min_run_words, ANCHOR_WORDS)
 
     def run(batches):
         import re
@@ -55,12 +119,17 @@ def unit_digests(docs: DataFrame, id_col: str, text_col: str, unit: str, min_uni
             hs = batch.column(1).to_pylist()
             cols: list[list] = [[] for _ in range(8)]
             for i, h, text in zip(ids, hs, batch.column(2).cast(pa.binary()).to_pylist()):
-                for pos, (a, b) in enumerate(_units(text or b"", cut)):
+                found, pos = [], 0
+                for a, b in _units(text or b"", cut):
                     ws = text[a:b].lower().split()
                     if len(ws) >= min_unit_words:
-                        d = xxhash.xxh3_128_intdigest(b" ".join(ws))
-                        for c, v in zip(cols, (d >> 64, d & 0xFFFFFFFFFFFFFFFF, i, h, pos, a, b, len(ws))):
-                            c.append(v)
+                        found.append((xxhash.xxh3_128_intdigest(b" ".join(ws)) & ~1, pos, a, b, len(ws)))
+                    pos += len(ws)
+                # the last bit tells anchors from units
+                found += [(xxhash.xxh3_128_intdigest(ws) | 1, at, a, b, run_words) for at, a, b, ws in _anchors(text or b"", run_words, PASSAGE_WORDS)]
+                for d, at, a, b, n in found:
+                    for c, v in zip(cols, (d >> 64, d & 0xFFFFFFFFFFFFFFFF, i, h, at, a, b, n)):
+                        c.append(v)
             arrays = [pa.array(np.array(c, np.uint64).view(np.int64)) for c in cols[:2]] + [pa.array(np.array(c, np.int64)) for c in cols[2:]]
             yield pa.RecordBatch.from_arrays(arrays, ["hi", "lo", "doc", "h", "pos", "start", "stop", "words"])
 
@@ -70,10 +139,12 @@ def unit_digests(docs: DataFrame, id_col: str, text_col: str, unit: str, min_uni
 
 def removals(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", unit: str = "sentence", min_unit_words: int = MIN_UNIT_WORDS, min_run_words: int = MIN_RUN_WORDS) -> DataFrame:
     """(doc, h, spans): byte spans to remove of each document that loses something, in order."""
-    units = unit_digests(docs.dropDuplicates([id_col, text_col]) if set(docs.columns) == {id_col, text_col} else docs.select(id_col, text_col).distinct(), id_col, text_col, unit, min_unit_words)
+    units = unit_digests(docs, id_col, text_col, unit, min_unit_words, min_run_words)
     rank = F.struct("doc", "h", "pos")
     first = units.groupBy("hi", "lo").agg(F.min(rank).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("hi", "lo", "first")
-    later = units.join(first, ["hi", "lo"]).where(rank != F.col("first"))
+    # equal rows have equal ranks; anchors tell of other documents only, or a text that repeats a word would lose its own first run
+    own = (F.col("lo").bitwiseAND(1) == 1) & (F.col("first.doc") == F.col("doc")) & (F.col("first.h") == F.col("h"))
+    later = units.join(first, ["hi", "lo"]).where((rank != F.col("first")) & ~own)
     # a document's marks are at most its units; they are put in runs inside one row
     marks = later.groupBy("doc", "h").agg(F.array_sort(F.collect_list(F.struct("pos", "start", "stop", "words"))).alias("m"))
     kind = "array<struct<pos:bigint,start:bigint,stop:bigint,words:bigint>>"
@@ -83,8 +154,9 @@ def removals(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
         return F.when(acc["run"].isNotNull() & (acc["run"]["words"] >= min_run_words), F.concat(acc["done"], F.array(acc["run"]))).otherwise(acc["done"])
 
     def step(acc, x):
-        joins = acc["run"].isNotNull() & (acc["run"]["pos"] + 1 == x["pos"])
-        longer = F.struct(x["pos"].alias("pos"), acc["run"]["start"].alias("start"), x["stop"].alias("stop"), (acc["run"]["words"] + x["words"]).alias("words"))
+        run = acc["run"]
+        joins = run.isNotNull() & (run["pos"] + run["words"] >= x["pos"])
+        longer = F.struct(run["pos"].alias("pos"), F.least(run["start"], x["start"]).alias("start"), F.greatest(run["stop"], x["stop"]).alias("stop"), (F.greatest(run["pos"] + run["words"], x["pos"] + x["words"]) - run["pos"]).alias("words"))
         return F.struct(F.when(joins, acc["done"]).otherwise(closed(acc)).alias("done"), F.when(joins, longer).otherwise(x).alias("run"))
 
     runs = F.aggregate("m", zero, step, closed)

@@ -172,6 +172,34 @@ def test_units(spark):
     assert unit_dedup.removals(df.limit(0)).count() == 0
 
 
+def test_passages_off_unit_borders(spark):
+    """No window of 51 words that an earlier document holds stays whole, wherever a passage is cut."""
+    rnd = random.Random(23)
+    word = lambda: "".join(rnd.choice("bcdfgklmnprst") + rnd.choice("aeiou") for _ in range(rnd.randint(2, 4)))
+
+    def prose(n, stops):
+        return " ".join(word() + ("." if stops and rnd.random() < 0.15 else "") for _ in range(n))
+
+    shorts = " Of. ".join(" ".join(word() for _ in range(20)) + "." for _ in range(5))
+    passages = [shorts, prose(90, False), prose(300, True), prose(51, True), prose(60, True).replace(" ", "\n", 20)]
+    rows = [(k, f"{prose(30, k % 2)} {p} {prose(30, k % 2)}") for k, p in enumerate(passages)]
+    for k in range(40):
+        ws = passages[k % 5].split(" ")
+        cut = rnd.randint(0, max(0, len(ws) - 51))
+        rows.append((100 + k, prose(rnd.randint(0, 40), True) + " " + " ".join(ws[cut : cut + rnd.randint(51, 120)]).upper() + " " + prose(40, True)))
+    rows += [(200, "so " * 200), (201, prose(400, True))]  # repeats inside one text are no passages
+    gone = {r.doc: r.spans for r in unit_dedup.removals(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    first, hit = {}, 0
+    for i, t in rows:
+        ws = [(m.start(), m.end(), m.group().lower()) for m in re.finditer(r"\S+", t)]
+        for at in range(len(ws) - 50):
+            key = tuple(w for _, _, w in ws[at : at + 51])
+            if first.setdefault(key, i) != i:
+                hit += 1
+                assert any(s.start < ws[at + 50][1] and s.stop > ws[at][0] for s in gone.get(i, ())), (i, at)
+    assert hit > 500 and not {*range(5), 200, 201} & set(gone)
+
+
 # -- language ----------------------------------------------------------------
 
 
