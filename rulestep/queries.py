@@ -537,9 +537,8 @@ def value_bitmaps(spark, sf_dir):
 
 @register("q99_line_keys", f"WITH rel AS ({cat.LINE_SQL}) SELECT sum(w * (w - 1))::BIGINT AS n FROM (SELECT count(*) AS w FROM rel WHERE l_orderkey % 5 < 3 GROUP BY nation, status, returnflag, late)")
 def line_keys(spark, sf_dir):
-    """Equal-value pairs on the widest relation, 60% of its orders, from group sizes."""
-    rel = view(spark, sf_dir, "line").where(F.pmod("l_orderkey", F.lit(5)) < 3)
-    return ops.pair_count(rel, ["nation", "status", "returnflag", "late"])
+    """Equal-value pairs on the widest relation, all of it, from group sizes."""
+    return ops.pair_count(view(spark, sf_dir, "line"), ["nation", "status", "returnflag", "late"])
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:

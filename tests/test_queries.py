@@ -84,3 +84,13 @@ def test_sample_is_stable(spark):
     a = {r[0] for r in ops.sample_rows(o, "o_orderkey", (1, 4)).select("o_orderkey").collect()}
     b = {r[0] for r in ops.sample_rows(o.repartition(7), "o_orderkey", (1, 4)).select("o_orderkey").collect()}
     assert a == b and 0.15 < len(a) / o.count() < 0.35
+
+
+def test_line_keys_count_the_whole_relation(spark, con):
+    from collections import Counter
+
+    from rulestep.sources import catalog
+
+    rows = con.execute(f"SELECT nation, status, returnflag, late FROM ({catalog.LINE_SQL})").fetchall()
+    assert len(rows) == con.execute("SELECT count(*) FROM lineitem").fetchone()[0]
+    assert mining.line_keys(spark, SF).first().n == sum(w * (w - 1) for w in Counter(rows).values())
