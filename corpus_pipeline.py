@@ -18,6 +18,8 @@ from rulestep.llm.common import table
 #: A text stays if some language claims it: a one-versus-rest score of 0.5 is the border of a class,
 #: short and noisy texts of a language lie a little below it.
 LEAST_SCORE = 0.3
+#: A score alone does not reject what resembles no language: so much of a text must be known to the one that claims it.
+LEAST_KNOWN = 0.5
 WIDTH, PERCENT = 5, 80
 
 #: The rows of run() depend on a trained classifier, which SQL cannot express.
@@ -25,10 +27,10 @@ ORACLE_SQL = None
 
 
 def known_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents in a language the classifier knows; texts without letters and unclaimed texts go."""
+    """Documents in a language the classifier knows; texts without letters, unclaimed texts and texts mostly unknown to their language go."""
     model = language_id.fit(docs)
-    judged = language_id.identify(docs.withColumn("_lang", F.col("lang")), model)
-    return judged.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE)).select(*docs.columns)
+    judged = language_id.identify(docs, model, known_col="_known")
+    return judged.where((F.col("lang_pred") != "und") & (F.col("score") >= LEAST_SCORE) & (F.col("_known") >= LEAST_KNOWN)).select(*docs.columns)
 
 
 def without_shared_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -17,6 +17,15 @@ of each language, taken in the order of a hash of their id; only packed n-gram
 sets of a fixed size reach the driver.  Scoring reads every whole text, in
 blocks of bounded size.
 
+A score says which language fits best, not that one fits: without an intercept a
+text that resembles nothing scores near the border.  What a text has of its best
+language is measured beside it, on request: the share of its letters that the
+alphabet holds and the share of its three-grams with two letters or more that
+the training rows of that language know (at least one row in ``KNOWN_ROWS``),
+by occurrence, so that it does not depend on the length, multiplied, since an
+unknown letter also hides its three-grams.  ``FREE_GRAMS`` three-grams count as
+known in every text, since a few words say little against it.
+
 Defined results: null texts and texts without any letter are ``und`` with
 score 0; repeated rows are scored alike; an empty training set makes every
 text ``und``; columns of the input stay, except those named like a result
@@ -26,6 +35,7 @@ column.
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import cache
 
 import numpy as np
 import pyarrow as pa
@@ -38,6 +48,8 @@ from rulestep.llm.common import arrow_schema, blocks, column_bytes, give_back, p
 #: Folded alphabet (with the break sign 0); the gram space has A + A^2 + A^3 cells.
 ALPHABET = 48
 PER_CLASS, LANDMARKS_PER_CLASS, RIDGE = 400, 40, 1e-2
+#: A three-gram is known to a language if one of so many of its training rows holds it: rare debris in the rows is not.
+KNOWN_ROWS, FREE_GRAMS = 100, 5
 #: Most languages that a model may hold.
 MOST_LANGUAGES = 200
 
@@ -50,6 +62,13 @@ class LanguageModel:
     sizes: np.ndarray  # set size of each landmark
     weights: np.ndarray  # landmarks x languages: inverse root times ridge solution
     languages: list[str]
+    known: np.ndarray  # languages x gram space, packed bits: grams that the language's rows know
+
+
+@cache
+def _alphabetic() -> np.ndarray:
+    """Whether each code point is a letter."""
+    return np.fromiter((chr(i).isalpha() for i in range(0x110000)), np.bool_, 0x110000)
 
 
 def _code_points(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -158,7 +177,8 @@ def fit(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang
     target = np.where(y[:, None] == np.arange(len(langs))[None, :], 1.0, -1.0)
     zz = z.T @ (z * share[:, None])
     solved = np.linalg.solve(zz + ridge * np.trace(zz) / len(zz) * np.eye(len(zz)), z.T @ (target * share[:, None]))
-    return LanguageModel(fold, grams, marks, sizes, root @ solved, langs)
+    known = np.packbits([x[y == c].sum(axis=0) >= max(1, int((y == c).sum()) // KNOWN_ROWS) for c in range(len(langs))], axis=1)
+    return LanguageModel(fold, grams, marks, sizes, root @ solved, langs, known)
 
 
 def _score(model: LanguageModel, data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -171,6 +191,28 @@ def _score(model: LanguageModel, data: np.ndarray, offsets: np.ndarray) -> tuple
     return best, np.clip((f[np.arange(len(f)), best] + 1) / 2, 0, 1)
 
 
+def _known_share(model: LanguageModel, data: np.ndarray, offsets: np.ndarray, best: np.ndarray) -> np.ndarray:
+    """Share of letters times share of three-grams that the best language of each text knows."""
+    n, a = len(offsets) - 1, ALPHABET
+    base = int(offsets[0])
+    cp, start = _code_points(data[base : int(offsets[-1])])
+    doc = np.repeat(np.arange(n), np.diff(np.searchsorted(start, offsets - base)))
+    c = model.fold[np.minimum(cp, len(model.fold) - 1)].astype(np.int64)
+    letter = _alphabetic()[np.minimum(cp, 0x10FFFF)]
+    letters = np.bincount(doc[letter & (c > 0)], minlength=n) / np.maximum(np.bincount(doc[letter], minlength=n), 1)
+    keep = np.ones(len(c), np.bool_)  # as in _presence
+    keep[1:] = (c[1:] > 0) | (c[:-1] > 0) | (doc[1:] != doc[:-1])
+    c, doc = c[keep], doc[keep]
+    if len(c) < 3:
+        return letters
+    solid = c > 0
+    use = (doc[2:] == doc[:-2]) & (solid[2:].astype(np.int8) + solid[1:-1] + solid[:-2] >= 2)
+    doc, cell = doc[2:][use], (a + a * a + c[:-2] * a * a + c[1:-1] * a + c[2:])[use]
+    hit = (model.known[best[doc], cell >> 3] >> (7 - (cell & 7)).astype(np.uint8)) & 1
+    total = np.bincount(doc, minlength=n)
+    return letters * (np.bincount(doc, hit, n) + FREE_GRAMS) / (total + FREE_GRAMS)
+
+
 def _has_letter(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     """Whether each text has a letter; only texts without a-z, A-Z are looked at one by one."""
     letter = ((data | 0x20) - 97 < 26).astype(np.uint8)
@@ -181,16 +223,16 @@ def _has_letter(data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
     return out
 
 
-def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "text") -> DataFrame:
-    """``docs`` with lang_pred and score."""
-    schema = with_schema(docs, [T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())])
+def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "text", known_col: str | None = None) -> DataFrame:
+    """``docs`` with lang_pred and score, and with the known share of each text in ``known_col`` if that is named."""
+    schema = with_schema(docs, [T.StructField("lang_pred", T.StringType()), T.StructField("score", T.DoubleType())] + ([T.StructField(known_col, T.DoubleType())] if known_col else []))
     target = arrow_schema(schema)
 
     def run(batches):
         for batch in batches:
             data, offs = column_bytes(batch, text_col)
             n = len(offs) - 1
-            pred, score = np.full(n, "und", object), np.zeros(n)
+            pred, score, known = np.full(n, "und", object), np.zeros(n), np.zeros(n)
             for i, j in blocks(offs, 1 << 20):
                 for k in range(i, j, 128):
                     m = min(j, k + 128)
@@ -200,7 +242,9 @@ def identify(docs: DataFrame, model: LanguageModel | None, *, text_col: str = "t
                         best, s = _score(model, data, o)
                         pred[k:m][text] = np.array(model.languages, object)[best[text]]
                         score[k:m][text] = s[text]
-            yield pass_through(batch, target, {"lang_pred": pa.array(pred, pa.string()), "score": pa.array(score, pa.float64())})
+                        if known_col:
+                            known[k:m][text] = _known_share(model, data, o, best)[text]
+            yield pass_through(batch, target, {"lang_pred": pa.array(pred, pa.string()), "score": pa.array(score, pa.float64())} | ({known_col: pa.array(known, pa.float64())} if known_col else {}))
             give_back()
 
     return docs.mapInArrow(run, schema)

@@ -62,3 +62,29 @@ def test_stages_keep_the_columns(spark, tmp_path):
     for _, stage in cp.STAGES[:-1]:
         out = stage(spark, docs, str(tmp_path))
         assert out.columns == docs.columns and out.count() == 0
+
+
+def test_unknown_languages_go_and_short_texts_stay(spark, tmp_path):
+    rnd = random.Random(4)
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    foreign = [
+        "Собака бежит по зелёному полю, а кошка спит на старом диване.",
+        "今天天气很好，我们一起去公园散步，然后回家吃饭。",
+        "Η γάτα κοιμάται στον καναπέ και ο σκύλος τρέχει στον κήπο.",
+        "Dzisiaj rano pies sąsiada szczekał głośno, więc nikt nie mógł spokojnie spać w całym domu.",
+        "Tänään aurinko paistaa kirkkaasti ja lapset leikkivät pihalla koko päivän ystäviensä kanssa.",
+        "Hôm nay trời đẹp, chúng tôi cùng nhau đi dạo trong công viên rồi về nhà ăn cơm.",
+        " ".join("".join(rnd.choices("bcdfghjklmnpqrstvwxz", k=7)) for _ in range(60)),
+        '<div class="nav-bar" id="x12"><ul><li><a href="/img/px.gif?w=12">&nbsp;</a></li></ul></div>' * 3,
+        "".join(rnd.choices("0123456789abcdef", k=600)),
+        "𝒜𝓁𝓅𝒽𝒶 𝓉ℯ𝓍𝓉",
+    ]
+    clean = [" ".join(r.text.split()[:k]) for k in (2, 4, 8) for r in docs.where("text rlike '^[A-Z][a-z ,.]{60}'").orderBy("doc_id").limit(40).collect()]
+    clean += ["De.", "A.\nAll rights reserved."]
+    rows = [(10**6 + k, t, None, "s", 0) for k, t in enumerate(foreign)] + [(2 * 10**6 + k, t, None, "s", 0) for k, t in enumerate(clean)]
+    judged = docs.union(spark.createDataFrame(rows, docs.schema)).persist()
+    left = {r.doc_id for r in cp.known_language(spark, judged, str(tmp_path)).collect()}
+    assert not [foreign[i - 10**6] for i in left if 10**6 <= i < 2 * 10**6]
+    assert not [t for k, t in enumerate(clean) if 2 * 10**6 + k not in left]
+    lost = [r.doc_id for r in docs.collect() if r.doc_id not in left and (r.text or "").strip()]
+    assert len(lost) <= docs.count() // 1000
