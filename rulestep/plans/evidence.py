@@ -5,6 +5,11 @@ rows are first reduced to classes of equal value vectors (one aggregation with
 map-side combine), the product of classes is turned into predicate masks, and
 pair counts are summed by mask.  The evidence table has one row per distinct
 mask; every node of the lattice is then answered from it.
+
+The product of all classes is always formed, whatever their number, which is
+quadratic: it is meant for up to about 20,000 classes.  A space with a
+continuous column has about as many classes as rows.  Pair counts are 64-bit
+sums, right below about 3,000,000,000 rows.
 """
 
 from __future__ import annotations
@@ -14,11 +19,6 @@ from pyspark.sql import functions as F
 
 from rulestep.model import PredicateSpace
 
-#: Classes whose product is formed at most; beyond, nodes are counted one by one (plans.grouped).
-MOST_CLASSES = 20_000
-#: Pair counts stay in 64 bits below this many rows, above they are decimals.
-LONG_ROWS = 3_000_000_000
-
 
 def mask_of(space: PredicateSpace, t: str = "t", s: str = "s") -> Column:
     sides = {"t": lambda a: F.col(f"{t}.{a}"), "s": lambda a: F.col(f"{s}.{a}")}
