@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-_OPS = {"=": "eqNullSafe", "<>": "__ne__", "<": "__lt__", "<=": "__le__", ">": "__gt__", ">=": "__ge__"}
+_OPS = {"=": "__eq__", "<>": "__ne__", "<": "__lt__", "<=": "__le__", ">": "__gt__", ">=": "__ge__"}
 
 # -- reading and writing ------------------------------------------------------
 
@@ -64,10 +64,22 @@ def range_join(left: DataFrame, right: DataFrame, col: str, lo: str, hi: str, bu
 
 
 def asof(left: DataFrame, right: DataFrame, by: str, ts: str, value: str) -> DataFrame:
-    """left with the last ``value`` of right at or before its time, per ``by``; one sort, no pairs."""
-    both = left.select("*", F.lit(None).cast(right.schema[value].dataType).alias("_v"), F.lit(1).alias("_o")).unionByName(right.select(by, ts, F.col(value).alias("_v"), F.lit(0).alias("_o")), allowMissingColumns=True)
-    w = Window.partitionBy(by).orderBy(ts, "_o").rowsBetween(Window.unboundedPreceding, 0)
-    return both.withColumn(f"last_{value}", F.last("_v", ignorenulls=True).over(w)).where("_o = 1").drop("_v", "_o")
+    """left with the last ``value`` of right at or before its time, per ``by``; one sort, no pairs.
+
+    Of several values of right at one time the largest counts; nulls do not.
+    """
+    own, kind, out = _free("v", left), _free("o", left), f"last_{value}"
+    both = left.select("*", F.lit(None).cast(right.schema[value].dataType).alias(own), F.lit(1).alias(kind)).unionByName(right.select(by, ts, F.col(value).alias(own), F.lit(0).alias(kind)), allowMissingColumns=True)
+    w = Window.partitionBy(by).orderBy(ts, kind, own).rowsBetween(Window.unboundedPreceding, 0)
+    return both.withColumn(out, F.last(own, ignorenulls=True).over(w)).where(F.col(kind) == 1).drop(own, kind)
+
+
+def _free(name: str, *frames: DataFrame) -> str:
+    """A column name that none of the frames has."""
+    taken = {c.lower() for f in frames for c in f.columns}
+    while f"_{name}" in taken:
+        name = "_" + name
+    return f"_{name}"
 
 
 def interval_join(left: DataFrame, right: DataFrame, by: str, ts: str, seconds: int) -> DataFrame:

@@ -61,6 +61,7 @@ def register(spark: SparkSession, state: MinerState | None = None, anchors: Data
     if state is not None:
         state.rules.createOrReplaceTempView("rules")
         metrics.frontier(state).createOrReplaceTempView("frontier")
-        state.counter.table.createOrReplaceTempView("evidence")
+        if hasattr(state.counter, "table"):
+            state.counter.table.createOrReplaceTempView("evidence")
     if anchors is not None:
         anchors.createOrReplaceTempView("anchors")

@@ -123,18 +123,25 @@ def frequent(thr: Thresholds) -> Column:
     return F.col("supp") >= F.lit(thr.sigma)
 
 
+def conf_ppm() -> Column:
+    """Confidence in whole parts per million, -1 if no pair satisfies the precondition: ``conf >= delta`` holds
+    exactly when supp / xsupp >= delta.  Counts are widened first, a support of 10^13 pairs is no rare thing."""
+    return F.when(F.col("xsupp") > 0, F.expr(f"cast(supp as decimal(38, 0)) * {PPM}L div xsupp")).otherwise(F.lit(-1)).cast("int")
+
+
 def confident(thr: Thresholds) -> Column:
-    """supp / xsupp >= delta without division; an empty precondition is never confident."""
-    return (F.col("supp") * F.lit(PPM) >= F.col("xsupp") * F.lit(thr.delta_ppm)) & (F.col("xsupp") > 0)
+    """supp / xsupp >= delta; an empty precondition is never confident."""
+    return conf_ppm() >= F.lit(thr.delta_ppm)
 
 
 @dataclass
 class MinerState:
     """What a run leaves behind.
 
-    ``nodes`` holds every evaluated node (rhs, x, level, supp, xsupp); the
-    rules, the frontier of infrequent nodes and the expanded nodes at any
-    thresholds are views of it, so no sequence of steps can lose any.
+    ``nodes`` holds every evaluated node (rhs, x, level, supp, xsupp, conf, m),
+    where m is the highest confidence among its proper subsets; the rules, the
+    frontier of infrequent nodes and the expanded nodes at any thresholds are
+    filters of it, so no sequence of steps can lose any.
     """
 
     space: PredicateSpace

@@ -23,28 +23,44 @@ def _columns(atoms: dict[str, str]):
     return {v: (lambda a, v=v: F.col(f"{v}.{a}")) for v in atoms}
 
 
-def valuations(catalog: dict[str, DataFrame], rule: WrittenRule, *, pairs: str = "all", row_id: dict[str, str] | None = None) -> DataFrame:
+def valuations(catalog: dict[str, DataFrame], rule: WrittenRule, *, pairs: str = "all", row_id: dict[str, str] | None = None, needed: set[str] | None = None) -> DataFrame:
     """Rows that satisfy the precondition, all variables joined; equalities are join keys.
 
     Relations are filtered by their constants first and joined in the order of
-    the atoms, connected ones before others.
+    the atoms, connected ones before others; every variable has to be connected
+    by an equality.  ``needed`` names the variables whose rows are told apart: of
+    the others only the join columns are kept, each combination once, also while
+    joining, so that rows that agree on them do not multiply.
     """
     cols, used = _columns(rule.atoms), set()
+    links = [p for p in rule.when if not p.is_const and p.var != p.var2]
+    keep = set(rule.atoms) if needed is None else set(needed)
+
+    def wanted(v: str, left: list[Predicate]) -> list[str]:
+        """Columns of a variable that open links, the consequence or the result still read."""
+        out = [a for p in [*left, rule.then] for x, a in ((p.var, p.attr), (p.var2, p.attr2)) if x == v]
+        return list(dict.fromkeys(out + ([row_id[rule.atoms[v]]] if row_id and v in keep else [])))
+
     ready = {}
     for v, r in rule.atoms.items():
         df = catalog[r].alias(v)
         for p in rule.when:
             if p.var == v and (p.is_const or p.var2 == v):
                 df = df.where(p.column(cols))
-                used.add(p)
+        if needed is not None:
+            same = [row_id[r]] if pairs != "all" and row_id and list(rule.atoms.values()).count(r) > 1 else []
+            df = df.select(*dict.fromkeys(wanted(v, links) + same))
+            df = (df if v in keep else df.distinct()).alias(v)
         ready[v] = df
     names = list(rule.atoms)
     done, out = [names[0]], ready[names[0]]
     while len(done) < len(names):
-        links = {v: [p for p in rule.when if p not in used and not p.is_const and {p.var, p.var2} <= {*done, v} and v in (p.var, p.var2)] for v in names if v not in done}
-        v = max(links, key=lambda k: (any(p.op == "=" for p in links[k]), len(links[k])))
+        open_ = {v: [p for p in links if p not in used and {p.var, p.var2} <= {*done, v} and v in (p.var, p.var2)] for v in names if v not in done}
+        v = max(open_, key=lambda k: (any(p.op == "=" for p in open_[k]), len(open_[k])))
+        if not any(p.op == "=" for p in open_[v]):
+            raise ValueError(f"no equality connects {v} with {', '.join(done)}: all their rows would be paired")
         on = F.lit(True)
-        for p in links[v]:
+        for p in open_[v]:
             on = on & p.column(cols)
             used.add(p)
         if pairs != "all" and row_id:
@@ -53,6 +69,12 @@ def valuations(catalog: dict[str, DataFrame], rule: WrittenRule, *, pairs: str =
                     on = on & (F.col(f"{d}.{row_id[rule.atoms[d]]}") != F.col(f"{v}.{row_id[rule.atoms[v]]}"))
         out = out.join(ready[v], on)
         done.append(v)
+        if needed is not None and len(done) < len(names) and pairs == "all":
+            rest = [p for p in links if p not in used]
+            columns = [(d, a) for d in done for a in wanted(d, rest)]
+            slim = out.select(*[F.col(f"{d}.{a}").alias(f"{d}__{a}") for d, a in columns]).distinct()
+            # the columns get their variables back as struct fields, which are read like those of an alias
+            out = slim.select(*[F.struct(*[F.col(f"{d}__{a}").alias(a) for x, a in columns if x == d]).alias(d) for d in done if any(x == d for x, _ in columns)])
     return out
 
 
@@ -60,7 +82,7 @@ def quality(catalog: dict[str, DataFrame], rule: WrittenRule, keys: dict[str, st
     """One row (supp, xsupp): distinct tuple combinations of the consequence's variables."""
     vs = list(dict.fromkeys([rule.then.var] + ([rule.then.var2] if rule.then.var2 else [])))
     ok = rule.then.column(_columns(rule.atoms))
-    rows = valuations(catalog, rule, pairs=pairs, row_id=keys)
+    rows = valuations(catalog, rule, pairs=pairs, row_id=keys, needed=set(vs))
     pairs_ = rows.select(*[F.col(f"{v}.{keys[rule.atoms[v]]}").alias(f"k_{v}") for v in vs], ok.alias("ok"))
     if set(vs) != set(rule.atoms):
         pairs_ = pairs_.distinct()
@@ -106,5 +128,5 @@ def rule_to_sql(rule: WrittenRule, keys: dict[str, str]) -> str:
 def suggest_repair(rel: DataFrame, key: str, group: list[str], attr: str) -> DataFrame:
     """(key, old, new) for rows whose ``attr`` differs from the most frequent value of their group (ties: smallest)."""
     n = rel.dropna(subset=[*group, attr]).groupBy(*group, attr).count()
-    best = n.groupBy(*group).agg(F.max_by(F.col(attr), F.struct("count", -F.xxhash64(attr))).alias("new"), F.max("count").alias("c"))
+    best = n.groupBy(*group).agg(F.min_by(F.col(attr), F.struct(-F.col("count"), F.col(attr))).alias("new"))
     return rel.join(best, group).where(F.col(attr) != F.col("new")).select(key, F.col(attr).alias("old"), "new")

@@ -6,30 +6,33 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rulestep.model import Predicate, PredicateSpace
-from rulestep.operators.batch import held
-from rulestep.plans import lattice
+from rulestep.operators.storage import held
+from rulestep.plans.evidence import MOST_EVIDENCE
 
 
 class DenialBaseline:
     """Minimal sets of predicates that (almost) no pair satisfies together.
 
-    The evidence table is the multiset of predicate masks over all pairs; the
-    search goes level by level over sets that still occur too often.
+    The evidence table is the multiset of predicate masks over all pairs, of at
+    most ``MOST_EVIDENCE`` rows; the search goes level by level over sets that
+    still occur too often.
     """
 
     def __init__(self, spark: SparkSession, space: PredicateSpace, evidence: DataFrame, pool: list[int], *, max_error_pairs: int = 0, max_size: int | None = None):
         self.spark, self.space, self.evidence, self.pool = spark, space, evidence, pool
         self.limit, self.max_size = max_error_pairs, max_size or len(pool)
+        if evidence.limit(MOST_EVIDENCE + 1).count() > MOST_EVIDENCE:
+            raise ValueError(f"the evidence that all tasks hold may have {MOST_EVIDENCE} rows")
 
     def run(self) -> DataFrame:
         """(x, pairs): minimal constraints with the number of pairs that violate them."""
-        width = len(self.space.predicates)
         pool = self.spark.createDataFrame([(0, 1 << p) for p in self.pool], "rhs int, bit bigint")
         open_ = self.spark.createDataFrame([(0, 0, 0)], "rhs int, x bigint, level int")
         found = None
         for _ in range(self.max_size):
-            cand = lattice.children(open_, pool)
-            cand = lattice.all_subsets_open(cand, open_, width)
+            up = open_.join(F.broadcast(pool), "rhs").where(F.col("x").bitwiseAND(F.col("bit")) == 0).select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level"))
+            # offered once by each of its subsets: all of them are open
+            cand = up.groupBy("rhs", "x", "level").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == F.col("level")).drop("_n")
             hit = F.col("mask").bitwiseAND(F.col("x")) == F.col("x")
             counted = held(cand.join(F.broadcast(self.evidence), hit, "left").groupBy("rhs", "x", "level").agg(F.coalesce(F.sum("pairs"), F.lit(0)).cast("bigint").alias("pairs")))
             done = counted.where(F.col("pairs") <= self.limit).select("x", "pairs")
@@ -65,10 +68,10 @@ class AssocBaseline:
     """Single-tuple association rules with constants; incremental on its thresholds.
 
     Itemsets are kept at the lowest support mined so far: a rise filters, a
-    fall below it mines again.
+    fall below it mines again.  ``max_size`` bounds their items (None: any).
     """
 
-    def __init__(self, items: DataFrame, *, max_size: int = 3):
+    def __init__(self, items: DataFrame, *, max_size: int | None = None):
         self.items, self.max_size, self.mined_at, self.sets = items, max_size, None, None
         self.rows = items.count()
 
@@ -78,7 +81,8 @@ class AssocBaseline:
             from pyspark.ml.fpm import FPGrowth
 
             model = FPGrowth(itemsCol="items", minSupport=max(0.0, (min_count - 0.5) / max(1, self.rows)), minConfidence=0.0).fit(self.items)
-            self.sets = held(model.freqItemsets.where(F.size("items") <= self.max_size).select(F.array_sort("items").alias("items"), "freq"))
+            sets = model.freqItemsets if self.max_size is None else model.freqItemsets.where(F.size("items") <= self.max_size)
+            self.sets = held(sets.select(F.array_sort("items").alias("items"), "freq"))
             self.mined_at = min_count
         return self.sets.where(F.col("freq") >= min_count).select(F.array_join("items", "&").alias("itemset"), F.size("items").alias("size"), "freq")
 

@@ -5,22 +5,16 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulestep.model import MinerState, PredicateSpace, Thresholds, confident, frequent
+from rulestep.model import MinerState, PredicateSpace, Thresholds
+from rulestep.operators.storage import held
 from rulestep.plans import lattice
 
+NODE = ["rhs", "x", "level", "supp", "xsupp", "conf", "m"]
 
-def held(df: DataFrame) -> DataFrame:
-    """A level or node table cut from its lineage: reliable checkpoint where the cluster names a folder."""
-    spark = df.sparkSession
-    if not spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        return df.checkpoint(eager=True)
-    folder = spark.conf.get("spark.checkpoint.dir", None)
-    if folder is None:
-        import tempfile
 
-        folder = tempfile.mkdtemp(prefix="rulestep-checkpoint-")
-    spark.sparkContext.setCheckpointDir(folder)
-    return df.checkpoint(eager=True)
+def evaluate(counter, candidates: DataFrame) -> DataFrame:
+    """Counts of candidates (rhs, x, level, m), stored."""
+    return held(lattice.rated(counter.count(candidates)).select(*NODE))
 
 
 def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, known: DataFrame | None, fresh_open: DataFrame | None, *, generation: str = "all") -> tuple[DataFrame | None, dict]:
@@ -33,24 +27,25 @@ def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, k
     """
     width, pool, added, rounds = len(space.predicates), lattice.pool_frame(spark, space), None, 0
     if known is None:
-        added = held(counter.count(lattice.roots(spark, space)))
-        fresh_open = added.where(frequent(thr) & ~confident(thr))
+        added = evaluate(counter, lattice.roots(spark, space))
+        fresh_open = added.where(lattice.is_open(thr))
     while True:
         rounds += 1
         every = added if known is None else (known if added is None else known.unionByName(added))
-        cand = lattice.children(fresh_open, pool).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
-        if generation == "all":
-            cand = lattice.all_subsets_open(cand, lattice.open_nodes(every, thr) if known is not None else every.where(frequent(thr) & ~confident(thr)), width)
+        if generation == "any":
+            cand = lattice.children(fresh_open, pool).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
+            # what holds a confident node is cut, and may be missing below a later candidate
+            cand = lattice.without_superset_of(cand, every.where(F.col("conf") >= thr.delta_ppm), width)
+            cand = lattice.subset_view(cand, every, lattice.is_open(thr), width).drop("_open")
+        elif known is None:
+            cand = lattice.joint_children(fresh_open, None, pool, thr)  # a level is fresh as a whole
         else:
-            cand = lattice.without_superset_of(cand, every.where(confident(thr)), proper=False)
-        level = held(counter.count(cand))
-        n = level.count()
-        if not n:
+            cand = lattice.joint_children(every, fresh_open, pool, thr).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
+        level = evaluate(counter, cand)
+        if level.isEmpty():
             return added, {"rounds": rounds}
         added = level if added is None else added.unionByName(level)
-        fresh_open = level.where(frequent(thr) & ~confident(thr))
-        if generation == "any":
-            fresh_open = lattice.without_superset_of(fresh_open, added.where(confident(thr)))
+        fresh_open = level.where(lattice.is_open(thr))
 
 
 class LevelwiseMiner:
@@ -63,7 +58,7 @@ class LevelwiseMiner:
         nodes, log = grow(self.spark, self.space, thr, self.counter, None, None, generation=self.generation)
         nodes = held(nodes.coalesce(4))
         log["evaluated"] = nodes.count()
-        return MinerState(self.space, thr, nodes, held(lattice.minimal_rules(nodes, thr)), self.counter, log)
+        return MinerState(self.space, thr, nodes, lattice.minimal_rules(nodes, thr), self.counter, log)
 
 
 def rule_table(state: MinerState) -> DataFrame:

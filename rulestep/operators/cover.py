@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -50,7 +52,7 @@ def canonical_mask(space: PredicateSpace, x: int) -> int:
 def cover(rules: DataFrame, space: PredicateSpace, *, level: str = "subset") -> DataFrame:
     """``subset`` drops rules with a smaller rule of the same target; ``mirror`` also keeps one spelling of
     equivalent rules; ``closure`` also drops rules that the others imply by chaining."""
-    out = lattice.without_superset_of(rules, rules)
+    out = lattice.without_superset_of(rules, rules, len(space.predicates))
     if level == "subset":
         return out
     # metadata only: rules have no more rows than the lattice
@@ -88,16 +90,37 @@ def _mirrored(space: PredicateSpace, rules: list[tuple[int, int]]) -> list[tuple
     return out
 
 
+#: Fixed meaning of the comparisons: what each implies by itself.
+_WEAKER = {"=": ("<=", ">="), "<": ("<=", "<>"), ">": (">=", "<>")}
+
+
 def _axioms(space: PredicateSpace) -> list[tuple[int, int]]:
+    """(conclusion, premises) that hold for any data: constants on both sides, weaker comparisons, transitivity."""
     out = []
     by = {p: i for i, p in enumerate(space.predicates)}
+    pairs = [(p, i) for p, i in by.items() if not p.is_const]
     for p, i in by.items():
         if p.is_const and p.op == "=" and p.var == "t":
-            for q, j in by.items():
-                if q == p.mirror():
-                    for e, k in by.items():
-                        if not e.is_const and e.op == "=" and e.attr == e.attr2 == p.attr:
-                            out += [(k, 1 << i | 1 << j), (j, 1 << i | 1 << k), (i, 1 << j | 1 << k)]
+            j = by.get(p.mirror())
+            for e, k in pairs:
+                if j is not None and e.op == "=" and e.attr == e.attr2 == p.attr:
+                    out += [(k, 1 << i | 1 << j), (j, 1 << i | 1 << k), (i, 1 << j | 1 << k)]
+    for p, i in by.items():
+        for op in _WEAKER.get(p.op, ()):
+            j = by.get(replace(p, op=op))
+            if j is not None:
+                out.append((j, 1 << i))
+        if not p.is_const and p.op == "<=":
+            up, same = by.get(replace(p, op=">=")), by.get(replace(p, op="="))
+            if up is not None and same is not None:
+                out.append((same, 1 << i | 1 << up))
+    # t.a = s.b, t.c = s.b and t.c = s.d give t.a = s.d: equality passes through shared sides
+    equal = {(p.attr, p.attr2): i for p, i in pairs if p.op == "=" and p.var != p.var2}
+    for (a, b), i in equal.items():
+        for (c, d), k in equal.items():
+            j, goal = equal.get((c, b)), equal.get((a, d))
+            if j is not None and goal is not None and len({i, j, k, goal}) == 4:
+                out.append((goal, 1 << i | 1 << j | 1 << k))
     return out
 
 

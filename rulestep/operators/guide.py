@@ -4,19 +4,19 @@ from __future__ import annotations
 
 import time
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulestep.model import PPM, MinerState, Thresholds
+from rulestep.model import PPM, MinerState, PredicateSpace, Thresholds
 from rulestep.operators.batch import LevelwiseMiner
 from rulestep.operators.steps import JointStep
 
 
-def sigma_max(counter, space) -> int:
+def sigma_max(spark: SparkSession, counter, space: PredicateSpace) -> int:
     """Highest support of a single predicate of any pool or target."""
-    used = {p for t, pool in space.pools.items() for p in (t, *pool)}
-    sums = [F.sum(F.when(F.col("mask").bitwiseAND(F.lit(1 << p)) != 0, F.col("pairs")).otherwise(0)).alias(str(p)) for p in sorted(used)]
-    return int(max(counter.table.agg(*sums).first()))
+    used = sorted({p for t, pool in space.pools.items() for p in (t, *pool)})
+    alone = spark.createDataFrame([(p, 0, 0) for p in used], "rhs int, x bigint, level int")
+    return int(counter.count(alone).agg(F.max("supp")).first()[0])
 
 
 def schedule_small_delay(start: int, delta_ppm: int, n: int, *, factor: float = 0.1, rise_ppm: int = 50_000) -> list[Thresholds]:
@@ -29,8 +29,8 @@ def schedule_best_first(start: int, n: int, *, factor: float = 0.3, fall_ppm: in
     return [Thresholds(max(1, round(start * factor**i)), max(0, PPM - i * fall_ppm)) for i in range(n)]
 
 
-def run_until_golden(miner: LevelwiseMiner, schedule: list[Thresholds], golden: DataFrame) -> tuple[list[dict], MinerState]:
-    """Walks the schedule on one state until every golden rule (rhs, x) was found; one report row per iteration."""
+def run_until_golden(miner: LevelwiseMiner, schedule: list[Thresholds], golden: DataFrame) -> tuple[list[dict], DataFrame]:
+    """Walks the schedule on one state until every golden rule (rhs, x) was found; a report row per iteration, and the golden rules found."""
     report, state, seen, want = [], None, None, golden.select("rhs", "x").distinct()
     for i, thr in enumerate(schedule):
         began = time.time()
@@ -41,4 +41,4 @@ def run_until_golden(miner: LevelwiseMiner, schedule: list[Thresholds], golden:
         report.append({"iteration": i + 1, "sigma": thr.sigma, "delta_ppm": thr.delta_ppm, "missing": missing, "seconds": time.time() - began})
         if not missing:
             break
-    return report, state
+    return report, want.join(seen.distinct(), ["rhs", "x"], "left_semi")

@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
-import os
 import time
 from contextlib import contextmanager
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from rulestep.model import MinerState, PredicateSpace, Thresholds, confident, frequent
+from rulestep.operators import storage
 from rulestep.plans import lattice
+from rulestep.plans.grouped import GroupedCounter
 
 
 @dataclass
@@ -37,9 +38,8 @@ class RunLog:
 
 def evaluated_at(all_nodes: DataFrame, thr: Thresholds, width: int) -> DataFrame:
     """Closed form: the nodes that a batch run inspects at ``thr``, from counts of a larger run."""
-    opened = lattice.open_nodes(all_nodes, thr)
-    inner = lattice.all_subsets_open(all_nodes.where("level > 0").select("rhs", "x", "level"), opened, width)
-    return inner.unionByName(all_nodes.where("level = 0").select("rhs", "x", "level"))
+    inner = lattice.subset_view(all_nodes.where("level > 0"), all_nodes, lattice.is_open(thr), width).where(F.col("_open") == F.col("level"))
+    return inner.select("rhs", "x", "level").unionByName(all_nodes.where("level = 0").select("rhs", "x", "level"))
 
 
 def affected_nodes(all_nodes: DataFrame, old: Thresholds, new: Thresholds, width: int) -> DataFrame:
@@ -60,20 +60,40 @@ def recall(found: DataFrame, truth: DataFrame) -> float:
     return hit / n if n else 1.0
 
 
-def compare_rules(ours: DataFrame, theirs: DataFrame) -> dict:
+def compare_rules(ours: DataFrame, theirs: DataFrame, width: int) -> dict:
     """Share of their rules that ours cover (a subset of the precondition, same target) and what ours have beyond."""
-    t = theirs.select(F.col("rhs").alias("_r"), F.col("x").alias("_y")).distinct()
-    o = ours.select("rhs", "x").distinct()
-    match = (F.col("rhs") == F.col("_r")) & (F.col("_y").bitwiseAND(F.col("x")) == F.col("x"))
-    return {"theirs": t.count(), "covered": t.join(o, match, "left_semi").count(), "extra": o.join(t, match, "left_anti").count()}
+    t, o = theirs.select("rhs", "x").distinct(), ours.select("rhs", "x").distinct()
+    left = lattice.without_superset_of(t, o, width, proper=False).count()
+    met = lattice.contained_in(o, t, width).count()
+    n = t.count()
+    return {"theirs": n, "covered": n - left, "extra": o.count() - met}
 
 
-def size_report(path: str) -> int:
-    """Bytes of a stored table."""
-    return sum(os.path.getsize(os.path.join(d, f)) for d, _, fs in os.walk(path) for f in fs)
+def size_report(spark: SparkSession, path: str) -> int:
+    """Bytes of a stored table, on any file system that Spark reads."""
+    return storage.bytes_of(spark, path)
+
+
+def stored_bytes(df: DataFrame) -> int:
+    """Bytes of the files behind a stored table (as ``held`` leaves them)."""
+    return sum(storage.bytes_of(df.sparkSession, f) for f in df.inputFiles())
+
+
+def affected_entries(counter: GroupedCounter, run) -> tuple[int, object]:
+    """(index rows that counting read during ``run()``, its result): the affected data of a step."""
+    before = counter.entries_read
+    out = run()
+    return counter.entries_read - before, out
+
+
+def scaling_report(seconds: dict[int, float]) -> list[dict]:
+    """Speedup and efficiency by number of workers, against the fewest."""
+    least = min(seconds)
+    return [{"workers": n, "seconds": s, "speedup": seconds[least] / s, "efficiency": seconds[least] / s * least / n} for n, s in sorted(seconds.items())]
 
 
 def summary_report(state: MinerState, anchors: DataFrame) -> dict:
+    """Anchors, mean radius, nodes that they stand for, and open nodes (equal to those, if none is uncovered)."""
     r = anchors.agg(F.count(F.lit(1)).alias("anchors"), F.avg("k").alias("radius"), F.sum("n").alias("covered")).first()
     return {"anchors": r["anchors"], "radius": r["radius"], "covered": r["covered"], "open": lattice.open_nodes(state.nodes, state.thresholds).count()}
 

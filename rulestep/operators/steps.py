@@ -1,10 +1,12 @@
-"""Re-mining after a change of thresholds.
+"""Re-mining after a change of thresholds, from the memo of evaluated nodes.
 
 All steps share one routine.  At new thresholds a rule is a minimal confident
-frequent node; nodes already evaluated are only re-labelled.  Growth starts
-from nodes that are open now and were not open before: a node not yet
-evaluated has such a node among its immediate subsets, and no other node needs
-a look at the data.  Steps of one sign skip the part that is provably empty.
+frequent node; nodes already evaluated are only re-labelled, which is a filter.
+Growth starts from nodes that are open now and were not open before: a node not
+yet evaluated has such a node among its immediate subsets, and no other node
+needs a look at the data.  Steps of one sign skip the part that is provably empty.
+
+``operators/compact.py`` has the same steps on a state without the memo.
 """
 
 from __future__ import annotations
@@ -14,8 +16,9 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from rulestep.model import MinerState, Thresholds, confident, frequent
-from rulestep.operators.batch import LevelwiseMiner, grow, held
+from rulestep.model import MinerState, Thresholds
+from rulestep.operators.batch import LevelwiseMiner, grow
+from rulestep.operators.storage import held
 from rulestep.plans import lattice
 
 
@@ -28,27 +31,34 @@ def difference(old: DataFrame, new: DataFrame) -> DataFrame:
 
 
 def apply_delta(rules: DataFrame, delta: DataFrame) -> DataFrame:
-    """Rules after a change set."""
+    """Rules (rhs, x, supp, xsupp) after a change set."""
     key = ["rhs", "x"]
-    kept = rules.join(delta.where("op = '-'").select(*key), key, "left_anti")
-    return kept.unionByName(delta.where("op = '+'").drop("op").withColumn("level", F.bit_count("x")))
+    kept = rules.select(*key, "supp", "xsupp").join(delta.where("op = '-'").select(*key), key, "left_anti")
+    return kept.unionByName(delta.where("op = '+'").drop("op"))
 
 
 class _Step:
     def __init__(self, state: MinerState):
         self.state = state
 
-    def _finish(self, thr: Thresholds, nodes: DataFrame, rules: DataFrame, log: dict) -> tuple[DataFrame, MinerState]:
-        rules = held(rules)
-        return difference(self.state.rules, rules), replace(self.state, thresholds=thr, nodes=nodes, rules=rules, log=log)
+    def _finish(self, thr: Thresholds, nodes: DataFrame, log: dict) -> tuple[DataFrame, MinerState]:
+        rules = lattice.minimal_rules(nodes, thr)
+        if nodes is self.state.nodes:
+            # the same table before and after: what changes is a filter, nothing is joined
+            old, new = lattice.is_rule(self.state.thresholds), lattice.is_rule(thr)
+            delta = nodes.where(old != new).select(F.when(new, "+").otherwise("-").alias("op"), "rhs", "x", "supp", "xsupp")
+        else:
+            delta = difference(self.state.rules, rules)
+        return delta, replace(self.state, thresholds=thr, nodes=nodes, rules=rules, log=log)
 
     def _grow_from(self, thr: Thresholds, seeds: DataFrame) -> tuple[DataFrame, dict]:
         st = self.state
+        if seeds.isEmpty():
+            return st.nodes, {"evaluated": 0, "rounds": 0}
         added, log = grow(st.nodes.sparkSession, st.space, thr, st.counter, st.nodes, seeds)
         if added is None:
             return st.nodes, log | {"evaluated": 0}
-        added = held(added)
-        return held(st.nodes.unionByName(added)), log | {"evaluated": added.count()}
+        return held(st.nodes.unionByName(added).coalesce(4)), log | {"evaluated": added.count()}
 
 
 class SupportStep(_Step):
@@ -59,29 +69,16 @@ class SupportStep(_Step):
         thr = Thresholds(sigma, st.thresholds.delta_ppm)
         if sigma >= st.thresholds.sigma:
             # minimality does not depend on support: rules below the new support go, nothing else changes
-            return self._finish(thr, st.nodes, st.rules.where(frequent(thr)), {"evaluated": 0, "rounds": 0})
-        frontier = st.nodes.where((F.col("supp") < st.thresholds.sigma) & frequent(thr))
-        seeds = lattice.without_superset_of(frontier.where(~confident(thr)), st.nodes.where(confident(thr)))
-        nodes, log = self._grow_from(thr, held(seeds))
-        return self._finish(thr, nodes, lattice.minimal_rules(nodes, thr), log)
+            return self._finish(thr, st.nodes, {"evaluated": 0, "rounds": 0})
+        frontier = st.nodes.where((F.col("supp") < st.thresholds.sigma) & lattice.is_open(thr))
+        return self._finish(thr, *self._grow_from(thr, frontier))
 
 
 class ConfidenceStep(_Step):
     """Confidence changes, support stays; downward steps read the memo of evaluated nodes."""
 
     def run(self, delta_ppm: int) -> tuple[DataFrame, MinerState]:
-        st = self.state
-        thr = Thresholds(st.thresholds.sigma, delta_ppm)
-        if delta_ppm <= st.thresholds.delta_ppm:
-            return self._finish(thr, st.nodes, lattice.minimal_rules(st.nodes, thr), {"evaluated": 0, "rounds": 0})
-        nodes, log = self._grow_from(thr, held(_newly_open(st, thr)))
-        return self._finish(thr, nodes, lattice.minimal_rules(nodes, thr), log)
-
-
-def _newly_open(st: MinerState, thr: Thresholds) -> DataFrame:
-    """Nodes open at ``thr`` that were not open at the state's thresholds."""
-    before = lattice.open_nodes(st.nodes, st.thresholds).select("rhs", "x")
-    return lattice.open_nodes(st.nodes, thr).join(before, ["rhs", "x"], "left_anti")
+        return JointStep(self.state).run(Thresholds(self.state.thresholds.sigma, delta_ppm))
 
 
 class JointStep(_Step):
@@ -92,9 +89,9 @@ class JointStep(_Step):
         old = st.thresholds
         if thr.sigma >= old.sigma and thr.delta_ppm <= old.delta_ppm:
             # what is evaluated can only shrink: relabelling is enough
-            return self._finish(thr, st.nodes, lattice.minimal_rules(st.nodes, thr), {"evaluated": 0, "rounds": 0})
-        nodes, log = self._grow_from(thr, held(_newly_open(st, thr)))
-        return self._finish(thr, nodes, lattice.minimal_rules(nodes, thr), log)
+            return self._finish(thr, st.nodes, {"evaluated": 0, "rounds": 0})
+        newly_open = st.nodes.where(lattice.is_open(thr) & ~lattice.is_open(old))
+        return self._finish(thr, *self._grow_from(thr, newly_open))
 
 
 class NoSummaryStep(_Step):

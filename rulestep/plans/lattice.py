@@ -1,11 +1,20 @@
-"""The search lattice as DataFrames of (rhs, x): x is the mask of the precondition."""
+"""The search lattice as DataFrames of (rhs, x): x is the mask of the precondition.
+
+An evaluated node carries ``conf``, its confidence in whole ppm, and ``m``, the
+highest confidence among its proper subsets, which is handed down one level at
+a time by an equi-join on the immediate subsets.  What is open, what is a rule
+and what neither at given thresholds are then filters on one row:
+
+* open: supp >= sigma, conf < delta, m < delta;
+* minimal rule: supp >= sigma, conf >= delta, m < delta.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from rulestep.model import PredicateSpace, Thresholds, confident, frequent
+from rulestep.model import PredicateSpace, Thresholds, conf_ppm, frequent
 
 
 def pool_frame(spark: SparkSession, space: PredicateSpace) -> DataFrame:
@@ -14,7 +23,7 @@ def pool_frame(spark: SparkSession, space: PredicateSpace) -> DataFrame:
 
 
 def roots(spark: SparkSession, space: PredicateSpace) -> DataFrame:
-    return spark.createDataFrame([(t, 0, 0) for t in space.targets], "rhs int, x bigint, level int")
+    return spark.createDataFrame([(t, 0, 0, -1) for t in space.targets], "rhs int, x bigint, level int, m int")
 
 
 def bits(x: Column, width: int) -> Column:
@@ -23,34 +32,77 @@ def bits(x: Column, width: int) -> Column:
     return F.filter(each, lambda b: x.bitwiseAND(b) != 0)
 
 
+def rated(counted: DataFrame) -> DataFrame:
+    return counted.withColumn("conf", conf_ppm())
+
+
 def children(open_new: DataFrame, pool: DataFrame) -> DataFrame:
     """Immediate supersets of ``open_new`` inside the pools, distinct."""
     grown = open_new.select("rhs", "x", "level").join(F.broadcast(pool), "rhs").where(F.col("x").bitwiseAND(F.col("bit")) == 0)
     return grown.select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level")).distinct()
 
 
-def all_subsets_open(candidates: DataFrame, is_open: DataFrame, width: int) -> DataFrame:
-    """Candidates whose immediate subsets are all in ``is_open`` (equi-join on the subset)."""
+def joint_children(nodes: DataFrame, fresh: DataFrame | None, pool: DataFrame, thr: Thresholds) -> DataFrame:
+    """(rhs, x, level, m) of the sets whose immediate subsets are all open, one of them fresh (None: all of ``nodes`` are).
+
+    Every open node of a level with fresh ones offers its supersets; a set is
+    whole when it was offered once for each of its predicates.  One
+    aggregation, no join.
+    """
+    if fresh is None:
+        offered = nodes.where(is_open(thr)).withColumn("_f", F.lit(1))
+    else:
+        levels = [r["level"] for r in fresh.select("level").distinct().collect()]  # at most one for each predicate
+        offered = nodes.where(is_open(thr) & F.col("level").isin(levels)).join(fresh.select("rhs", "x", F.lit(1).alias("_f")), ["rhs", "x"], "left")
+    grown = offered.join(F.broadcast(pool), "rhs").where(F.col("x").bitwiseAND(F.col("bit")) == 0)
+    up = grown.select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level"), F.greatest("m", "conf").alias("m"), "_f")
+    sets = up.groupBy("rhs", "x", "level").agg(F.max("m").alias("m"), F.count(F.lit(1)).alias("_n"), F.max("_f").alias("_f"))
+    return sets.where((F.col("_n") == F.col("level")) & F.col("_f").isNotNull()).select("rhs", "x", "level", "m")
+
+
+def subset_view(candidates: DataFrame, nodes: DataFrame, is_open: Column, width: int) -> DataFrame:
+    """Candidates with m, from their evaluated immediate subsets, and ``_open``, how many of those are open."""
     parts = candidates.select("rhs", "x", "level", F.explode(bits(F.col("x"), width)).alias("_b")).withColumn("_y", F.col("x").bitwiseXOR(F.col("_b")))
-    known = is_open.select("rhs", F.col("x").alias("_y"))
-    return parts.join(known, ["rhs", "_y"]).groupBy("rhs", "x", "level").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") == F.col("level")).drop("_n")
+    known = nodes.select("rhs", F.col("x").alias("_y"), F.greatest("m", "conf").alias("_m"), is_open.cast("int").alias("_o"))
+    return parts.join(known, ["rhs", "_y"]).groupBy("rhs", "x", "level").agg(F.max("_m").alias("m"), F.sum("_o").alias("_open"))
 
 
-def without_superset_of(nodes: DataFrame, rules: DataFrame, *, proper: bool = True) -> DataFrame:
-    """Nodes that contain no rule of the same target (apart from themselves if ``proper``)."""
-    r = rules.select(F.col("rhs").alias("_rhs"), F.col("x").alias("_x"))
-    holds = (F.col("rhs") == F.col("_rhs")) & (F.col("x").bitwiseAND(F.col("_x")) == F.col("_x"))
-    if proper:
-        holds = holds & (F.col("x") != F.col("_x"))
-    return nodes.join(r, holds, "left_anti")
+def is_open(thr: Thresholds) -> Column:
+    return frequent(thr) & (F.col("conf") < thr.delta_ppm) & (F.col("m") < thr.delta_ppm)
+
+
+def is_rule(thr: Thresholds) -> Column:
+    return frequent(thr) & (F.col("conf") >= thr.delta_ppm) & (F.col("m") < thr.delta_ppm)
 
 
 def minimal_rules(nodes: DataFrame, thr: Thresholds) -> DataFrame:
     """Rules at ``thr`` among evaluated nodes: frequent, confident, no confident proper subset."""
-    good = nodes.where(confident(thr))
-    return without_superset_of(good.where(frequent(thr)), good)
+    return nodes.where(is_rule(thr))
 
 
 def open_nodes(nodes: DataFrame, thr: Thresholds) -> DataFrame:
     """Evaluated nodes that are frequent and have no confident subset, themselves included."""
-    return without_superset_of(nodes.where(frequent(thr) & ~confident(thr)), nodes.where(confident(thr)))
+    return nodes.where(is_open(thr))
+
+
+def without_superset_of(nodes: DataFrame, rules: DataFrame, width: int, *, proper: bool = True) -> DataFrame:
+    """Nodes that contain no rule of the same target (apart from themselves if ``proper``).
+
+    A rule is filed under its lowest predicate, a node asks under each of its
+    own: an equi-join on (target, predicate) with the containment as residual.
+    """
+    low = lambda x: x.bitwiseAND(-x)
+    filed = rules.select(F.col("rhs").alias("_rhs"), F.col("x").alias("_x"), low(F.col("x")).alias("_low")).distinct()
+    asks = nodes.select("rhs", "x", F.explode(F.concat(F.array(F.lit(0).cast("bigint")), bits(F.col("x"), width))).alias("_b"))
+    holds = (F.col("rhs") == F.col("_rhs")) & (F.col("_b") == F.col("_low")) & (F.col("x").bitwiseAND(F.col("_x")) == F.col("_x"))
+    if proper:
+        holds = holds & (F.col("x") != F.col("_x"))
+    bad = asks.join(filed, holds, "left_semi").select("rhs", "x").distinct()
+    return nodes.join(bad, ["rhs", "x"], "left_anti")
+
+
+def contained_in(rules: DataFrame, nodes: DataFrame, width: int) -> DataFrame:
+    """Rules (rhs, x) that some of ``nodes`` of the same target contains."""
+    asks = nodes.select(F.col("rhs").alias("_rhs"), F.col("x").alias("_y"), F.explode(F.concat(F.array(F.lit(0).cast("bigint")), bits(F.col("x"), width))).alias("_b"))
+    low = F.col("x").bitwiseAND(-F.col("x"))
+    return rules.join(asks, (F.col("rhs") == F.col("_rhs")) & (low == F.col("_b")) & (F.col("_y").bitwiseAND(F.col("x")) == F.col("x")), "left_semi").select("rhs", "x").distinct()

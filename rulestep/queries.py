@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -10,10 +10,12 @@ from pyspark.sql import functions as F
 from rulestep.functions import ops
 from rulestep.model import Predicate, PredicateSpace, Thresholds
 from rulestep.operators import apply, baselines, cover, guide, metrics, summary
-from rulestep.operators.batch import LevelwiseMiner, held, pid_list, rule_table
+from rulestep.operators import compact
+from rulestep.operators.batch import LevelwiseMiner, pid_list, rule_table
 from rulestep.operators.steps import ConfidenceStep, JointStep, NoSummaryStep, SupportStep
+from rulestep.operators.storage import held, shared_folder
 from rulestep.plans import grouped
-from rulestep.plans.evidence import EvidenceCounter, evidence
+from rulestep.plans.evidence import EvidenceCounter, counter_for, evidence
 from rulestep.sources import catalog as cat
 from rulestep.sources.catalog import table, view
 from rulestep.streaming import streams
@@ -42,11 +44,20 @@ def _sql_predicate(p: Predicate) -> str:
     return f"{p.var}.{p.attr} {p.op} " + (lit if p.is_const else f"{p.var2}.{p.attr2}")
 
 
-def _sql_nodes(view_sql: str, space: PredicateSpace) -> str:
+def _sql_nodes(view_sql: str, space: PredicateSpace, *, classes: bool = False, other: str | None = None) -> str:
+    """CTEs ev and node; ``classes`` pairs classes of equal rows instead of rows, ``other`` pairs the rows of two relations."""
     mask = " + ".join(f"CASE WHEN {_sql_predicate(p)} THEN {1 << i} ELSE 0 END" for i, p in enumerate(space.predicates))
     pools = ", ".join(f"({t}, {space.pool_mask(t)})" for t in space.targets)
+    ev = f"SELECT mask, count(*)::BIGINT AS pairs FROM (SELECT ({mask})::BIGINT AS mask FROM rel t, rel s WHERE t.row_id <> s.row_id) GROUP BY 1"
+    if classes:
+        attrs = ", ".join(space.attributes)
+        ev = f"SELECT mask, sum(n)::BIGINT AS pairs FROM (SELECT ({mask})::BIGINT AS mask, t.w * s.w - CASE WHEN t.c = s.c THEN t.w ELSE 0 END AS n FROM cls t, cls s) GROUP BY 1 HAVING sum(n) > 0"
+        view_sql = f"{view_sql}), cls AS (SELECT *, row_number() OVER () AS c FROM (SELECT {attrs}, count(*) AS w FROM rel GROUP BY {attrs})"
+    if other:
+        ev = f"SELECT mask, count(*)::BIGINT AS pairs FROM (SELECT ({mask})::BIGINT AS mask FROM rel t, rel2 s) GROUP BY 1"
+        view_sql = f"{view_sql}), rel2 AS ({other}"
     return f"""WITH rel AS ({view_sql}),
-ev AS (SELECT mask, count(*)::BIGINT AS pairs FROM (SELECT ({mask})::BIGINT AS mask FROM rel t, rel s WHERE t.row_id <> s.row_id) GROUP BY 1),
+ev AS ({ev}),
 pools(rhs, pool) AS (VALUES {pools}),
 node AS (SELECT rhs, x, bit_count(x)::INT AS level, coalesce(sum(pairs) FILTER ((mask >> rhs) & 1 = 1), 0)::BIGINT AS supp, coalesce(sum(pairs), 0)::BIGINT AS xsupp
   FROM pools JOIN (SELECT range::BIGINT AS x FROM range(0, {1 << len(space.predicates)})) m ON (x & ~pool) = 0 LEFT JOIN ev ON (mask & x) = x GROUP BY 1, 2)"""
@@ -76,23 +87,22 @@ _RULES = f"\nSELECT rhs::INT AS rhs, {_PIDS} AS x, supp, xsupp FROM r1"
 
 # -- relations and starts ------------------------------------------------------
 
-_COUNTERS: dict = {}
+def _counter(spark: SparkSession, sf_dir: str, name: str, space: PredicateSpace):
+    """Counter of a view: grouped counts, from an index made now."""
+    return counter_for(view(spark, sf_dir, name), space)
 
 
-def _counter(spark: SparkSession, sf_dir: str, name: str, space: PredicateSpace) -> EvidenceCounter:
-    """Evidence of a view, kept for the queries of one application."""
-    key = (spark.sparkContext.applicationId, sf_dir, name, space.predicates)
-    if key not in _COUNTERS:
-        _COUNTERS[key] = EvidenceCounter.build(view(spark, sf_dir, name), space)
-    return _COUNTERS[key]
+def _geo_evidence(spark: SparkSession, sf_dir: str) -> EvidenceCounter:
+    return EvidenceCounter.build(view(spark, sf_dir, "geo"), GEO)
 
 
 GEO = cat.geo_space()
 DOC = cat.equality_space(["text_key", "lang", "source", "n_band", "quality", "toxic"], ["lang", "quality"])
 DIALOG = cat.equality_space(["turn", "role", "len_band"], ["role", "turn"], [("role", "user"), ("role", "system")])
 PAGE = cat.equality_space(["scheme", "host", "url_lang", "html_lang"], ["html_lang", "url_lang"], [("scheme", "https")])
+CLICK = cat.equality_space(["event_type", "hour", "value_band"], ["event_type", "value_band"], [("event_type", "purchase")])
 PART = cat.equality_space(["brand", "type", "size_band", "word1", "word2"], ["brand", "type"])
-_BASE = {"geo": "customer", "doc": "rel", "dialog": "conversations", "page": "pages", "part": "part"}
+_BASE = {"geo": "customer", "doc": "rel", "dialog": "conversations", "page": "pages", "part": "part", "line": "lineitem", "click": "events"}
 
 
 def _rows(spark, sf_dir, name) -> int:
@@ -197,8 +207,8 @@ def evidence_geo(spark, sf_dir):
 # -- batch mining ----------------------------------------------------------------
 
 
-def _batch(name, view_name, view_sql, space, fraction, delta):
-    @register(name, _sql_nodes(view_sql, space) + _sql_level(1, _sql_sigma(_BASE[view_name], fraction), round(delta * 1e6)) + _RULES)
+def _batch(name, view_name, view_sql, space, fraction, delta, classes=False):
+    @register(name, _sql_nodes(view_sql, space, classes=classes) + _sql_level(1, _sql_sigma(_BASE[view_name], fraction), round(delta * 1e6)) + _RULES)
     def run(spark, sf_dir):
         return rule_table(_mine(spark, sf_dir, view_name, space, float(fraction), delta))
 
@@ -210,6 +220,21 @@ _batch("q13_batch_dialog", "dialog", cat.DIALOG_SQL, DIALOG, "0.001", 0.6)
 _batch("q14_batch_page", "page", cat.PAGE_SQL.replace("\\\"", '"'), PAGE, "0.001", 0.9)
 
 
+_batch("q11_batch_line", "line", cat.LINE_SQL, cat.line_space(), "0.0001", 0.6, classes=True)
+_batch("q17_batch_part", "part", cat.PART_SQL, PART, "0.0001", 0.2, classes=True)
+_batch("q17_batch_click", "click", cat.CLICK_SQL, CLICK, "0.0001", 0.25, classes=True)
+
+TRADE = cat.trade_space()
+
+
+@register("q18_batch_two_relations", _sql_nodes(cat.GEO_SQL, TRADE, other=cat.SUPPLIER_SQL) + _sql_level(1, "(SELECT greatest(1, ceil(0.001 * (SELECT count(*) FROM rel) * (SELECT count(*) FROM rel2))))", 500000) + _RULES)
+def two_relations(spark, sf_dir):
+    """Rules over pairs of a customer and a supplier: two relations, attributes of different names."""
+    c, s = view(spark, sf_dir, "geo"), view(spark, sf_dir, "supplier")
+    counter = grouped.GroupedCounter.build(c, TRADE, other=s)
+    return rule_table(LevelwiseMiner(spark, TRADE, counter).run(Thresholds.of(0.001, 0.5, c.count(), s.count())))
+
+
 @register("q15_evaluated_geo", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 750000) + f" SELECT rhs::INT AS rhs, {_PIDS} AS x, supp, xsupp FROM e1")
 def evaluated_geo(spark, sf_dir):
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.75)
@@ -244,7 +269,7 @@ def _step(name, frm, to, how):
         return _shown(how(st, _geo_thr(spark, sf_dir, float(f1), d1))[0], GEO)
 
 
-_step("q20_support_up", ("0.0001", 0.75), ("0.001", 0.75), lambda st, t: SupportStep(st).run(t.sigma))
+_step("q20_support_up", ("0.0001", 0.95), ("0.01", 0.95), lambda st, t: SupportStep(st).run(t.sigma))
 _step("q21_support_down", ("0.01", 0.75), ("0.001", 0.75), lambda st, t: SupportStep(st).run(t.sigma))
 _step("q22_confidence_up", ("0.001", 0.75), ("0.001", 0.95), lambda st, t: ConfidenceStep(st).run(t.delta_ppm))
 _step("q23_confidence_down", ("0.001", 0.9), ("0.001", 0.6), lambda st, t: ConfidenceStep(st).run(t.delta_ppm))
@@ -255,13 +280,30 @@ _step("q27_joint_down_down", ("0.01", 0.9), ("0.001", 0.6), lambda st, t: JointS
 _step("q33_no_summary", ("0.001", 0.9), ("0.001", 0.6), lambda st, t: NoSummaryStep(st).run(t))
 
 
+def _anchors(st, k=3):
+    return held(summary.build_anchors(st.nodes, st.thresholds, k, width=len(st.space.predicates)))
+
+
 def _summary_walk(payload):
-    return lambda st, t: summary.SummaryStep(st, held(summary.build_anchors(st.nodes, st.thresholds, 3)), payload=payload).run(t)
+    return lambda st, t: summary.SummaryStep(st, _anchors(st), payload=payload).run(t)
 
 
 _step("q23_summary_max", ("0.001", 0.9), ("0.001", 0.6), _summary_walk("max"))
+_step("q23_summary_range", ("0.001", 0.95), ("0.001", 0.6), _summary_walk("range"))
+_step("q23_summary_cdf", ("0.001", 0.9), ("0.001", 0.75), _summary_walk("cdf"))
 _step("q23_summary_interval", ("0.001", 0.9), ("0.001", 0.75), _summary_walk("interval"))
 
+
+def _compact(st, t):
+    """The step on rules, frontier and anchors only."""
+    return compact.CompactStep(compact.of_batch(st)).run(t)
+
+
+_step("q24_compact_up_up", ("0.001", 0.75), ("0.01", 0.9), _compact)
+_step("q25_compact_up_down", ("0.001", 0.9), ("0.01", 0.6), _compact)
+_step("q26_compact_down_up", ("0.01", 0.6), ("0.001", 0.9), _compact)
+_step("q27_compact_down_down", ("0.01", 0.9), ("0.001", 0.6), _compact)
+
 _WALK = [("0.0001", 0.75), ("0.01", 0.75), ("0.001", 0.75), ("0.001", 0.95), ("0.01", 0.6), ("0.0001", 0.9), ("0.0001", 0.6), ("0.001", 0.9)]
 
 
@@ -275,31 +317,46 @@ def chain(spark, sf_dir):
     return rule_table(st)
 
 
+@register("q28_compact_chain", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 750000) + _RULES)
+def compact_chain(spark, sf_dir):
+    """Four thresholds in a row on a state without nodes; confidence falls and rises again."""
+    st = None
+    for f, d in (("0.01", 0.9), ("0.001", 0.6), ("0.01", 0.9), ("0.001", 0.75)):
+        thr = _geo_thr(spark, sf_dir, float(f), d)
+        st = compact.of_batch(LevelwiseMiner(spark, GEO, _counter(spark, sf_dir, "geo", GEO)).run(thr)) if st is None else compact.CompactStep(st).run(thr)[1]
+    return rule_table(st)
+
+
 @register("q30_anchors")
 def anchors(spark, sf_dir):
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9)
-    return summary.build_anchors(st.nodes, st.thresholds, 3).select("rhs", "level", pid_list(F.col("x"), 12).alias("x"), "n", "max_conf")
+    return _anchors(st).select("rhs", "level", pid_list(F.col("x"), 12).alias("x"), "n", "max_conf")
 
 
-@register("q31_uncovered", "SELECT 0::BIGINT AS uncovered")
-def uncovered(spark, sf_dir):
+@register("q31_covered", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 900000) + f" SELECT rhs::INT AS rhs, {_PIDS} AS x FROM o1")
+def covered(spark, sf_dir):
+    """The open nodes that some anchor covers: all of them."""
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9)
-    a = held(summary.build_anchors(st.nodes, st.thresholds, 3))
-    return summary.uncovered(st.nodes, a, st.thresholds, 3, 12).agg(F.count(F.lit(1)).alias("uncovered"))
+    a = _anchors(st).select("rhs", "level", F.col("x").alias("a"), F.col("x").alias("_rank"))
+    opened = st.nodes.where((F.col("supp") >= st.thresholds.sigma) & (F.col("conf") < 900_000) & (F.col("m") < 900_000))
+    return summary.assign(opened, a, 3, 12).where(F.col("a").isNotNull()).select("rhs", pid_list(F.col("x"), 12).alias("x"))
+
 
+_BETAS = (600_000, 700_000, 800_000, 900_000, 1_000_000)
 
-@register("q32_recall_step", "SELECT true AS within_bound")
+
+@register("q32_recall_step", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 900000) + f", v AS (SELECT count(*) AS valid FROM o1 JOIN node USING (rhs, x) WHERE xsupp > 0 AND supp * 1000000 >= xsupp * 600000) SELECT beta::BIGINT AS beta_ppm, valid::BIGINT AS valid, (valid * (1000000 - beta) // 1000000)::BIGINT AS allowed, true AS kept_bound FROM v, (VALUES {', '.join(f'({b})' for b in _BETAS)}) b(beta)")
 def recall_step(spark, sf_dir):
-    """Rules found by the recall-bounded walk, against the exact walk: at least beta of them."""
+    """Valid expanded nodes when confidence falls to 0.6, how many a bound lets go, and whether the walk found the rest."""
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9)
     thr = _geo_thr(spark, sf_dir, 0.001, 0.6)
-    a = held(summary.build_anchors(st.nodes, st.thresholds, 3))
-    exact, _ = summary.SummaryStep(st, a).run(thr)
-    found, _ = summary.RecallStep(st, a, 0.7).run(thr, minimise="shrink")
-    want, got = (d.where("op = '+'").select("rhs", "x") for d in (exact, found))
-    n = want.agg(F.count(F.lit(1)).alias("n"))
-    hit = want.join(got, ["rhs", "x"], "left_semi").agg(F.count(F.lit(1)).alias("h"))
-    return n.join(hit, F.lit(True)).select((F.col("h") >= F.ceil(F.col("n") * 0.7)).alias("within_bound"))
+    a, out = _anchors(st), []
+    valid = st.nodes.where((F.col("supp") >= thr.sigma) & (F.col("conf") >= thr.delta_ppm) & (F.col("conf") < 900_000) & (F.col("m") < 900_000)).select("rhs", "x")
+    for beta in _BETAS:
+        step = summary.RecallStep(st, a, beta / 1e6)
+        found = summary.neighbours(step.chosen(thr), GEO).join(valid, ["rhs", "x"], "left_semi").count()
+        out.append((beta, step.bound["valid"], step.bound["allowed"], found >= step.bound["valid"] - step.bound["allowed"]))
+    return spark.createDataFrame(out, "beta_ppm bigint, valid bigint, allowed bigint, kept_bound boolean")
 
 
 @register("q34_frontier", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 750000) + f" SELECT rhs::INT AS rhs, {_PIDS} AS x, supp FROM e1 WHERE supp < {_sql_sigma('customer', '0.001')}")
@@ -314,7 +371,12 @@ def cover_subset(spark, sf_dir):
     return out.select("rhs", pid_list(F.col("x"), 12).alias("x"), "supp", "xsupp")
 
 
-@register("q35_cover_mirror")
+_NORM = "CASE WHEN bit_count({y} & 388) >= 2 THEN {y} | 388 ELSE {y} END"
+_SAME = _NORM.format(y="(CASE WHEN bit_count({0} & 100) >= 2 THEN {0} | 100 ELSE {0} END)")
+_SWAP = "((x & ~480::BIGINT) | ((x & 160) << 1) | ((x & 320) >> 1))"
+
+
+@register("q35_cover_mirror", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 900000) + f", k AS (SELECT *, CASE WHEN x & 1536 <> 0 THEN {_SAME.format('x')} ELSE least({_SAME.format('x')}, {_SAME.format(_SWAP)}) END AS k FROM r1) SELECT rhs::INT AS rhs, {_PIDS} AS x, supp, xsupp FROM k QUALIFY row_number() OVER (PARTITION BY rhs, k ORDER BY x) = 1")
 def cover_mirror(spark, sf_dir):
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9)
     return cover.cover(st.rules, GEO, level="mirror").select("rhs", pid_list(F.col("x"), 12).alias("x"), "supp", "xsupp")
@@ -333,12 +395,11 @@ _DC_POOL = [0, 1, 2, 3, 4, 5, 6, 10, 11]
 
 @register("q40_denial_geo", _sql_nodes(cat.GEO_SQL, GEO) + f", dc AS (SELECT x, coalesce(sum(pairs), 0)::BIGINT AS pairs FROM (SELECT range::BIGINT AS x FROM range(0, 4096)) LEFT JOIN ev ON (mask & x) = x WHERE (x & ~{sum(1 << p for p in _DC_POOL)}) = 0 GROUP BY x HAVING coalesce(sum(pairs), 0) = 0) SELECT {_PIDS} AS x, pairs FROM dc a WHERE NOT EXISTS (SELECT 1 FROM dc b WHERE (b.x & a.x) = b.x AND b.x <> a.x)")
 def denial_geo(spark, sf_dir):
-    ev = _counter(spark, sf_dir, "geo", GEO).table
+    ev = _geo_evidence(spark, sf_dir).table
     return baselines.DenialBaseline(spark, GEO, ev, _DC_POOL).run().select(pid_list(F.col("x"), 12).alias("x"), "pairs")
 
 
-_ITEMS = "items AS (SELECT row_id, unnest(['nation=' || nation, 'region=' || region, 'seg=' || seg, 'band=' || band, 'tier=' || tier]) AS i FROM rel)"
-_SETS = f"WITH rel AS ({cat.GEO_SQL}), {_ITEMS}, k AS (SELECT ceil(count(*) / 100.0) AS k FROM rel), sets AS (SELECT [i] AS s, count(*)::BIGINT AS freq FROM items GROUP BY 1 UNION ALL SELECT [a.i, b.i], count(*)::BIGINT FROM items a JOIN items b ON a.row_id = b.row_id AND a.i < b.i GROUP BY 1 UNION ALL SELECT [a.i, b.i, c.i], count(*)::BIGINT FROM items a JOIN items b ON a.row_id = b.row_id AND a.i < b.i JOIN items c ON b.row_id = c.row_id AND b.i < c.i GROUP BY 1), f AS (SELECT * FROM sets WHERE freq >= (SELECT k FROM k))"
+_SETS = f"WITH rel AS ({cat.GEO_SQL}), k AS (SELECT ceil(count(*) / 100.0) AS k FROM rel), l AS (SELECT list_sort(['nation=' || nation, 'region=' || region, 'seg=' || seg, 'band=' || band, 'tier=' || tier]) AS l FROM rel), sets AS (SELECT [l[i] FOR i IN range(1, 6) IF (m >> (i - 1)) & 1 = 1] AS s, count(*)::BIGINT AS freq FROM l, (SELECT unnest(range(1, 32)) AS m) GROUP BY 1), f AS (SELECT *, array_to_string(s, '&') AS name FROM sets WHERE freq >= (SELECT k FROM k))"
 
 
 def _assoc(spark, sf_dir):
@@ -347,52 +408,54 @@ def _assoc(spark, sf_dir):
     return base, max(1, -(-base.rows // 100))
 
 
-@register("q41_assoc_items", _SETS + " SELECT array_to_string(s, '&') AS itemset, len(s)::INT AS size, freq FROM f")
+@register("q41_assoc_items", _SETS + " SELECT name AS itemset, len(s)::INT AS size, freq FROM f")
 def assoc_items(spark, sf_dir):
     base, k = _assoc(spark, sf_dir)
     return base.itemsets(k)
 
 
-@register("q42_assoc_rules", _SETS + ", h AS (SELECT s, freq, unnest(s) AS head FROM f WHERE len(s) > 1) SELECT array_to_string(b.s, '&') AS body, head, h.freq, b.freq AS body_freq FROM h JOIN f b ON b.s = list_filter(h.s, lambda i: i <> head) WHERE h.freq * 1000000 >= b.freq * 600000")
+@register("q42_assoc_rules", _SETS + ", h AS (SELECT s, freq, unnest(s) AS head FROM f WHERE len(s) > 1), g AS (SELECT head, freq, array_to_string(list_filter(s, lambda i: i <> head), '&') AS body FROM h) SELECT body, head, g.freq, b.freq AS body_freq FROM g JOIN f b ON b.name = body WHERE g.freq * 1000000 >= b.freq * 600000")
 def assoc_rules(spark, sf_dir):
     base, k = _assoc(spark, sf_dir)
     return base.rules(k, 600_000)
 
 
-@register("q43_dc_coverage", "SELECT true AS all_covered")
+@register("q43_dc_coverage", _sql_nodes(cat.GEO_SQL, GEO.only(1)) + _sql_level(1, "1", 1000000) + f", none AS (SELECT x FROM (SELECT range::BIGINT AS x FROM range(0, 4096)) LEFT JOIN ev ON (mask & x) = x WHERE (x & ~{sum(1 << p for p in _DC_POOL)}) = 0 GROUP BY x HAVING coalesce(sum(pairs), 0) = 0), dc AS (SELECT x - 2048 AS x FROM none a WHERE x & 2048 <> 0 AND x & 2 = 0 AND NOT EXISTS (SELECT 1 FROM none b WHERE (b.x & a.x) = b.x AND b.x <> a.x)) SELECT (SELECT count(*) FROM dc)::BIGINT AS theirs, (SELECT count(*) FROM dc WHERE EXISTS (SELECT 1 FROM r1 WHERE (r1.x & dc.x) = r1.x))::BIGINT AS covered, (SELECT count(*) FROM r1 WHERE NOT EXISTS (SELECT 1 FROM dc WHERE (r1.x & dc.x) = r1.x))::BIGINT AS extra")
 def dc_coverage(spark, sf_dir):
-    """Every exact constraint of the pool, read as rules, has confidence 1 and is found at support 1 (or its body never holds)."""
-    ev = _counter(spark, sf_dir, "geo", GEO)
-    dcs = baselines.DenialBaseline(spark, GEO, ev.table, _DC_POOL).run()
-    bad = dcs.join(F.broadcast(ev.table), F.col("mask").bitwiseAND(F.col("x")) == F.col("x"))
-    return bad.agg((F.count(F.lit(1)) == 0).alias("all_covered"))
+    """Exact constraints that forbid different regions, read as rules: how many the miner covers, and what it finds beyond."""
+    dcs = baselines.DenialBaseline(spark, GEO, _geo_evidence(spark, sf_dir).table, _DC_POOL).run()
+    goal, space = GEO.predicates.index(GEO.predicates[1]), GEO.only(1)
+    as_rules = [(goal, body) for body, p in baselines.dc_to_rules(GEO, [r["x"] for r in dcs.collect()]) if p == GEO.predicates[goal] and not body >> goal & 1]
+    theirs = spark.createDataFrame(as_rules, "rhs int, x bigint")
+    ours = LevelwiseMiner(spark, space, _counter(spark, sf_dir, "geo", space)).run(Thresholds(1, 1_000_000)).rules
+    got = metrics.compare_rules(ours, theirs, 12)
+    return spark.createDataFrame([(got["theirs"], got["covered"], got["extra"])], "theirs bigint, covered bigint, extra bigint")
 
 
 @register("q50_sigma_max", _sql_nodes(cat.GEO_SQL, GEO) + " SELECT max(n)::BIGINT AS sigma_max FROM (SELECT p, sum(pairs) AS n FROM ev, (SELECT unnest(range(0, 12)) AS p) WHERE (mask >> p) & 1 = 1 GROUP BY p)")
 def sigma_max(spark, sf_dir):
-    return spark.createDataFrame([(guide.sigma_max(_counter(spark, sf_dir, "geo", GEO), GEO),)], "sigma_max bigint")
+    return spark.createDataFrame([(guide.sigma_max(spark, _counter(spark, sf_dir, "geo", GEO), GEO),)], "sigma_max bigint")
 
 
-def _golden(spark, sf_dir):
-    return _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9).rules
+def _guide(spark, sf_dir, plan):
+    """Golden rules that a schedule reaches; they are those at support 0.001 and confidence 0.9."""
+    miner = LevelwiseMiner(spark, GEO, _counter(spark, sf_dir, "geo", GEO))
+    golden = miner.run(_geo_thr(spark, sf_dir, 0.001, 0.9)).rules
+    _, found = guide.run_until_golden(miner, plan(guide.sigma_max(spark, miner.counter, GEO)), golden)
+    return found.select("rhs", pid_list(F.col("x"), 12).alias("x"))
 
 
-def _guide(spark, sf_dir, schedule):
-    miner = LevelwiseMiner(spark, GEO, _counter(spark, sf_dir, "geo", GEO))
-    report, _ = guide.run_until_golden(miner, schedule, _golden(spark, sf_dir))
-    return spark.createDataFrame([(r["missing"] == 0,) for r in report[-1:]], "found_all boolean")
+_GOLDEN = _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 900000) + f" SELECT rhs::INT AS rhs, {_PIDS} AS x FROM r1"
 
 
-@register("q51_small_delay", "SELECT true AS found_all")
+@register("q51_small_delay", _GOLDEN)
 def small_delay(spark, sf_dir):
-    low = _geo_thr(spark, sf_dir, 0.001, 0.9).sigma
-    return _guide(spark, sf_dir, [Thresholds(low * 100, 600_000), Thresholds(low * 20, 700_000), Thresholds(low * 5, 800_000), Thresholds(low * 2, 850_000), Thresholds(low, 900_000)])
+    return _guide(spark, sf_dir, lambda top: guide.schedule_small_delay(top, 600_000, 5, rise_ppm=75_000))
 
 
-@register("q51_best_first", "SELECT true AS found_all")
+@register("q51_best_first", _GOLDEN)
 def best_first(spark, sf_dir):
-    low = _geo_thr(spark, sf_dir, 0.001, 0.9).sigma
-    return _guide(spark, sf_dir, [Thresholds(low * k, d) for k, d in ((100, 1_000_000), (40, 985_000), (16, 970_000), (8, 955_000), (4, 940_000), (2, 925_000), (1, 910_000), (1, 900_000))])
+    return _guide(spark, sf_dir, lambda top: guide.schedule_best_first(top, 9, fall_ppm=12_500))
 
 
 # -- operators around the methods --------------------------------------------------------
@@ -412,9 +475,9 @@ _simple("q60_scan", "SELECT l_orderkey, l_linenumber, CAST(l_quantity AS BIGINT)
 @register("q61_roundtrip", "SELECT n_nationkey, n_name, n_regionkey, fmt FROM nation, (VALUES ('csv'), ('json'), ('orc'), ('parquet')) f(fmt)")
 def roundtrip(spark, sf_dir):
     n, out = table(spark, sf_dir, "nation"), None
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="rulestep-formats-")
+    base = shared_folder(spark)
     for fmt in ("csv", "json", "orc", "parquet"):
-        got = ops.roundtrip(n, f"{base.rstrip('/')}/formats/{abs(hash(sf_dir))}/{fmt}", fmt).withColumn("fmt", F.lit(fmt))
+        got = ops.roundtrip(n, f"{base}/formats-{uuid.uuid4().hex}/{fmt}", fmt).withColumn("fmt", F.lit(fmt))
         out = got if out is None else out.unionByName(got)
     return out
 
@@ -443,7 +506,7 @@ def equi_joins(spark, sf_dir):
 
 
 _simple("q65_semi_join", "SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderstatus = 'P')", lambda s, d: ops.semi(table(s, d, "customer"), table(s, d, "orders").where("o_orderstatus = 'P'").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey").select("c_custkey"))
-_simple("q65_anti_join", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders)", lambda s, d: ops.anti(table(s, d, "customer"), table(s, d, "orders").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey").select("c_custkey"))
+_simple("q65_anti_join", "SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderpriority = '1-URGENT')", lambda s, d: ops.anti(table(s, d, "customer"), table(s, d, "orders").where("o_orderpriority = '1-URGENT'").withColumnRenamed("o_custkey", "c_custkey"), "c_custkey").select("c_custkey"))
 _simple("q66_theta_join", "SELECT n_nationkey, r_regionkey FROM nation JOIN region ON n_regionkey > r_regionkey", lambda s, d: ops.theta(table(s, d, "nation"), table(s, d, "region"), F.col("n_regionkey") > F.col("r_regionkey")).select("n_nationkey", "r_regionkey"))
 _simple("q67_range_join", "SELECT r_regionkey, count(*)::BIGINT AS n FROM orders JOIN region ON o_orderkey BETWEEN r_regionkey * 1000 AND r_regionkey * 1000 + 2500 GROUP BY 1", lambda s, d: ops.range_join(table(s, d, "orders").select("o_orderkey"), table(s, d, "region").select("r_regionkey", (F.col("r_regionkey") * 1000).alias("lo"), (F.col("r_regionkey") * 1000 + 2500).alias("hi")), "o_orderkey", "lo", "hi", 500).groupBy("r_regionkey").agg(F.count(F.lit(1)).alias("n")))
 _simple("q68_asof_join", "SELECT p.event_id, (SELECT max_by(v.event_id, (v.ts, v.event_id)) FROM events v WHERE v.event_type = 'view' AND v.user_id = p.user_id AND v.ts <= p.ts) AS last_view_id FROM events p WHERE p.event_type = 'purchase'", lambda s, d: ops.asof(table(s, d, "events").where("event_type = 'purchase'").select("event_id", "user_id", "ts"), table(s, d, "events").where("event_type = 'view'").groupBy("user_id", "ts").agg(F.max("event_id").alias("view_id")), "user_id", "ts", "view_id").select("event_id", "last_view_id"))
@@ -465,9 +528,9 @@ _GS = [["nation"], ["nation", "seg"], ["seg", "tier"], ["nation", "seg", "tier"]
 _simple("q73_grouping_sets", f"WITH rel AS ({cat.GEO_SQL}), g AS (SELECT grouping_id(nation, seg, tier) AS gid, count(*) AS w FROM rel GROUP BY GROUPING SETS ((nation), (nation, seg), (seg, tier), (nation, seg, tier))) SELECT gid::BIGINT AS gid, sum(w * (w - 1))::BIGINT AS n FROM g GROUP BY 1", lambda s, d: grouped.equality_sets(view(s, d, "geo"), _GS))
 _simple("q74_cube", f"WITH rel AS ({cat.GEO_SQL}) SELECT seg, tier, grouping_id(seg, tier)::BIGINT AS gid, count(*)::BIGINT AS n FROM rel GROUP BY CUBE (seg, tier)", lambda s, d: ops.grouping(view(s, d, "geo"), "cube", ["seg", "tier"]))
 _simple("q75_rollup", f"WITH rel AS ({cat.GEO_SQL}) SELECT region, nation, grouping_id(region, nation)::BIGINT AS gid, count(*)::BIGINT AS n FROM rel GROUP BY ROLLUP (region, nation)", lambda s, d: ops.grouping(view(s, d, "geo"), "rollup", ["region", "nation"]))
-_simple("q76_approx_distinct", None, lambda s, d: ops.approx_distinct(table(s, d, "events"), "user_id"))
+_simple("q76_approx_distinct", "SELECT count(DISTINCT user_id)::BIGINT AS n, true AS close FROM events", lambda s, d: table(s, d, "events").agg(F.count_distinct("user_id").alias("n"), F.approx_count_distinct("user_id", 0.02).alias("a")).select("n", (F.abs(F.col("a") - F.col("n")) <= F.col("n") * 0.1).alias("close")))
 _simple("q77_quantiles", "SELECT o_orderpriority, (quantile_disc(o_orderkey, 0.5))::BIGINT AS med FROM orders GROUP BY 1", lambda s, d: table(s, d, "orders").groupBy("o_orderpriority").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY o_orderkey)").cast("bigint").alias("med")))
-_simple("q78_masks", _sql_nodes(cat.GEO_SQL, GEO) + " SELECT bit_or(mask) AS any, bit_and(mask) AS every, sum(bit_count(mask))::BIGINT AS bits FROM ev", lambda s, d: ops.mask_or_and(_counter(s, d, "geo", GEO).table, "mask"))
+_simple("q78_masks", _sql_nodes(cat.GEO_SQL, GEO) + " SELECT bit_or(mask) AS any, bit_and(mask) AS every, sum(bit_count(mask))::BIGINT AS bits FROM ev", lambda s, d: ops.mask_or_and(_geo_evidence(s, d).table, "mask"))
 for _fn in ("row_number", "rank", "dense_rank", "ntile"):
     _simple(f"q79_{_fn}", f"SELECT p_partkey, {_fn}({4 if _fn == 'ntile' else ''}) OVER (PARTITION BY p_brand ORDER BY p_size{'' if _fn in ('rank', 'dense_rank') else ', p_partkey'})::INT AS rank FROM part", lambda s, d, fn=_fn: ops.rank(table(s, d, "part"), ["p_brand"], ["p_size"] if fn in ("rank", "dense_rank") else ["p_size", "p_partkey"], fn).select("p_partkey", "rank"))
 _simple("q80_shift", "SELECT conv_id, turn, lag(role, 1) OVER w AS before, lead(role, 1) OVER w AS after FROM conversations WINDOW w AS (PARTITION BY conv_id ORDER BY turn)", lambda s, d: ops.shift(ops.shift(table(s, d, "conversations"), ["conv_id"], ["turn"], "role", 1, "before"), ["conv_id"], ["turn"], "role", -1, "after").select("conv_id", "turn", "before", "after"))
@@ -488,7 +551,7 @@ def set_operations(spark, sf_dir):
     return out
 
 
-_simple("q85_text", "SELECT doc_id, md5(lower(substr(text, 1, 40))) AS head, length(text)::INT AS n, split_part(source, 'c', 2) AS part FROM documents", lambda s, d: table(s, d, "documents").select("doc_id", F.md5(F.lower(F.substring("text", 1, 40))).alias("head"), F.length("text").alias("n"), F.split_part("source", F.lit("c"), F.lit(2)).alias("part")))
+_simple("q85_text", "SELECT doc_id, md5(lower(text)) AS digest, length(text)::INT AS n, split_part(source, 'c', 2) AS part FROM documents", lambda s, d: table(s, d, "documents").select("doc_id", F.md5(F.lower("text")).alias("digest"), F.length("text").alias("n"), F.split_part("source", F.lit("c"), F.lit(2)).alias("part")))
 _simple("q86_dates", "SELECT o_orderkey, year(o_orderdate)::INT AS y, month(o_orderdate)::INT AS m, datediff('day', DATE '1992-01-01', o_orderdate::DATE)::INT AS d, strftime(date_trunc('month', o_orderdate), '%Y-%m-%d') AS first FROM orders", lambda s, d: table(s, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), F.datediff(F.to_date("o_orderdate"), F.lit("1992-01-01").cast("date")).alias("d"), F.date_format(F.date_trunc("month", "o_orderdate"), "yyyy-MM-dd").alias("first")))
 _simple("q87_arrays", "SELECT vec_id, len(list_filter(embedding, lambda v: v > 0))::INT AS plus, list_reduce(list_transform(embedding[1:8], lambda v: CASE WHEN v > 0 THEN 1 ELSE 0 END), lambda a, b: a * 2 + b)::INT AS sign FROM embeddings", lambda s, d: table(s, d, "embeddings").select("vec_id", F.size(F.filter("embedding", lambda v: v > 0)).alias("plus"), F.aggregate(F.transform(F.slice("embedding", 1, 8), lambda v: F.when(v > 0, 1).otherwise(0)), F.lit(0), lambda a, b: a * 2 + b).alias("sign")))
 _simple("q88_maps", "WITH g AS (SELECT o_orderpriority AS p, o_orderstatus AS k, count(*) AS n FROM orders GROUP BY 1, 2) SELECT p, array_to_string(list_sort(list(k)), ',') AS keys, max(n) FILTER (k = 'F')::BIGINT AS f FROM g GROUP BY p", lambda s, d: table(s, d, "orders").groupBy(F.col("o_orderpriority").alias("p"), F.col("o_orderstatus").alias("k")).count().groupBy("p").agg(F.map_from_entries(F.collect_list(F.struct("k", "count"))).alias("h")).select("p", F.array_join(F.array_sort(F.map_keys("h")), ",").alias("keys"), F.element_at("h", F.lit("F")).alias("f")))
@@ -511,7 +574,7 @@ def user_predicate(spark, sf_dir):
     return ops.theta(d.select("doc_id", "text"), b.select("item_id", F.col("text").alias("item")), F.contains("text", F.col("item"))).select("doc_id", "item_id")
 
 
-@register("q95_neighbours")
+@register("q95_neighbours", f"WITH a(rhs, level, x, k, pool) AS (VALUES (1, 2, 33::BIGINT, 2, {GEO.pool_mask(1)}), (4, 3, 137::BIGINT, 3, {GEO.pool_mask(4)})), p AS (SELECT rhs, level, pool, x - (1::BIGINT << unnest(list_filter(list_reverse(range(0, 12)), lambda i: (x >> i) & 1 = 1)[1:k])) AS p FROM a), n AS (SELECT DISTINCT rhs, level, p | (1::BIGINT << q) AS x FROM p, (SELECT unnest(range(0, 12)) AS q) WHERE (pool >> q) & 1 = 1 AND (p >> q) & 1 = 0 UNION ALL SELECT 2, 0, 0) SELECT rhs::INT AS rhs, level::INT AS level, {_PIDS} AS x FROM n")
 def neighbours(spark, sf_dir):
     a = spark.createDataFrame([(1, 2, 1 | 32, 2), (4, 3, 1 | 8 | 128, 3), (2, 0, 0, 3)], "rhs int, level int, x bigint, k int")
     return summary.neighbours(a, GEO).select("rhs", "level", pid_list(F.col("x"), 12).alias("x"))
@@ -535,7 +598,7 @@ def value_bitmaps(spark, sf_dir):
     return b.groupBy("value").agg(F.sum(F.bitmap_count("positions")).cast("bigint").alias("n"))
 
 
-@register("q99_line_keys", f"WITH rel AS ({cat.LINE_SQL}) SELECT sum(w * (w - 1))::BIGINT AS n FROM (SELECT count(*) AS w FROM rel WHERE l_orderkey % 5 < 3 GROUP BY nation, status, returnflag, late)")
+@register("q99_line_keys", f"WITH rel AS ({cat.LINE_SQL}) SELECT sum(w * (w - 1))::BIGINT AS n FROM (SELECT count(*) AS w FROM rel GROUP BY nation, status, returnflag, late)")
 def line_keys(spark, sf_dir):
     """Equal-value pairs on the widest relation, all of it, from group sizes."""
     return ops.pair_count(view(spark, sf_dir, "line"), ["nation", "status", "returnflag", "late"])

@@ -25,7 +25,7 @@ SELECT c_custkey AS row_id, c_nationkey AS nation,
 FROM customer JOIN nation ON c_nationkey = n_nationkey
 """
 
-DOC_SQL = "SELECT d.doc_id AS row_id, md5(text) AS text_key, md5(substr(text, 1, 40)) AS head_key, lang, source, CAST(floor(n_chars / 500) AS INT) AS n_band, quality, toxic FROM documents d JOIN labels l ON d.doc_id = l.doc_id"
+DOC_SQL = "SELECT d.doc_id AS row_id, md5(text) AS text_key, lang, source, CAST(floor(n_chars / 500) AS INT) AS n_band, quality, toxic FROM documents d JOIN labels l ON d.doc_id = l.doc_id"
 
 DIALOG_SQL = "SELECT conv_id * 1000 + turn AS row_id, conv_id, turn, role, CAST(floor(length(text) / 100) AS INT) AS len_band FROM conversations"
 
@@ -44,7 +44,9 @@ SELECT l_orderkey, l_linenumber AS linenumber, l_partkey, l_suppkey, l_returnfla
 FROM lineitem JOIN orders ON l_orderkey = o_orderkey JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey
 """
 
-VIEWS = {"geo": (GEO_SQL, ("customer", "nation")), "doc": (DOC_SQL, ("documents", "labels")), "dialog": (DIALOG_SQL, ("conversations",)), "page": (PAGE_SQL, ("pages",)), "click": (CLICK_SQL, ("events",)), "part": (PART_SQL, ("part",)), "line": (LINE_SQL, ("lineitem", "orders", "customer", "nation"))}
+SUPPLIER_SQL = "SELECT s_suppkey AS row_id, s_nationkey AS s_nation, CAST(n_regionkey AS INT) AS s_region, CAST(floor(s_acctbal / 2500) AS INT) AS s_band, s_acctbal AS s_bal FROM supplier JOIN nation ON s_nationkey = n_nationkey"
+
+VIEWS = {"supplier": (SUPPLIER_SQL, ("supplier", "nation")), "geo": (GEO_SQL, ("customer", "nation")), "doc": (DOC_SQL, ("documents", "labels")), "dialog": (DIALOG_SQL, ("conversations",)), "page": (PAGE_SQL, ("pages",)), "click": (CLICK_SQL, ("events",)), "part": (PART_SQL, ("part",)), "line": (LINE_SQL, ("lineitem", "orders", "customer", "nation"))}
 
 
 def view(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -81,12 +83,28 @@ def equality_space(attrs: list[str], targets: list[str], constants: list[tuple[s
     return PredicateSpace(tuple(p), {attrs.index(t): tuple(i for i in range(len(p)) if i != attrs.index(t)) for t in targets})
 
 
-def build_space(rel: DataFrame, targets: list[str], *, attrs: list[str] | None = None, order_attrs: tuple[str, ...] = (), const_top_k: int = 2, const_min_freq: float = 0.05, most_distinct: float = 0.9) -> PredicateSpace:
-    """Predicate space from the data: equalities, order on numeric attributes, and frequent constants.
+def line_space() -> PredicateSpace:
+    """Nine predicates over all line items; targets region, segment and status."""
+    p = [eq(a) for a in ("region", "seg", "status", "priority", "returnflag", "late")]
+    p += [Predicate(v, "late", "=", const=1) for v in ("t", "s")] + [Predicate("t", "status", "<>", "s", "status")]
+    rest = lambda *gone: tuple(i for i in range(9) if i not in gone)
+    return PredicateSpace(tuple(p), {0: rest(0), 1: rest(1), 2: rest(2, 8)})
+
+
+def trade_space() -> PredicateSpace:
+    """Pairs of two relations, t a customer and s a supplier: same nation, region, rich or poor alike; targets region and band."""
+    p = [Predicate("t", "nation", "=", "s", "s_nation"), Predicate("t", "region", "=", "s", "s_region"), Predicate("t", "band", "=", "s", "s_band")]
+    p += [Predicate("t", "seg", "=", const="BUILDING"), Predicate("t", "bal", "<=", "s", "s_bal"), Predicate("s", "s_band", "=", const=3), Predicate("t", "region", "<>", "s", "s_region")]
+    return PredicateSpace(tuple(p), {1: (0, 2, 3, 4, 5), 2: (0, 1, 3, 4, 5)})
+
 
-    One aggregation per attribute finds its frequent values; attributes that
-    are nearly unique give no constants.  The dictionary that reaches the
-    driver is bounded by ``const_top_k`` per attribute.
+def build_space(rel: DataFrame, targets: list[str], *, attrs: list[str] | None = None, order_attrs: tuple[str, ...] = (), order_ops: tuple[str, ...] = ("<=",), differ_attrs: tuple[str, ...] = (), cross: bool = False, const_top_k: int = 2, const_min_freq: float = 0.05, most_distinct: float = 0.9) -> PredicateSpace:
+    """Predicate space from the data: equalities, order and difference predicates, and frequent constants.
+
+    ``cross`` also compares different attributes of one type.  One aggregation
+    per attribute finds its frequent values; attributes that are nearly unique
+    give no constants.  The dictionary that reaches the driver is bounded by
+    ``const_top_k`` per attribute.
     """
     attrs = attrs or [c for c in rel.columns if c != "row_id"]
     n = rel.count()
@@ -94,8 +112,15 @@ def build_space(rel: DataFrame, targets: list[str], *, attrs: list[str] | None =
     for a in attrs:
         top = rel.where(F.col(a).isNotNull()).groupBy(a).count().orderBy(F.desc("count"), a).limit(const_top_k).collect()
         constants += [(a, r[0]) for r in top if r["count"] >= max(2, const_min_freq * n) and r["count"] < most_distinct * n]
-    p = [eq(a) for a in attrs] + [Predicate(v, a, "=", const=c) for a, c in constants for v in ("t", "s")] + [Predicate("t", a, "<=", "s", a) for a in order_attrs]
-    return PredicateSpace(tuple(p), {attrs.index(t): tuple(i for i in range(len(p)) if i != attrs.index(t)) for t in targets})
+    p = [eq(a) for a in attrs] + [Predicate(v, a, "=", const=c) for a, c in constants for v in ("t", "s")]
+    p += [Predicate("t", a, op, "s", a) for a in order_attrs for op in order_ops] + [Predicate("t", a, "<>", "s", a) for a in differ_attrs]
+    if cross:
+        kinds = dict(rel.dtypes)
+        p += [Predicate("t", a, "=", "s", b) for a in attrs for b in attrs if a != b and kinds[a] == kinds[b]]
+    # a target's own difference says nothing about it
+    at = {t: attrs.index(t) for t in targets}
+    own = lambda t: {at[t]} | {i for i, q in enumerate(p) if q.op == "<>" and q.attr == q.attr2 == t}
+    return PredicateSpace(tuple(p), {at[t]: tuple(i for i in range(len(p)) if i not in own(t)) for t in targets})
 
 
 def select_pool(space: PredicateSpace, nodes: DataFrame, target: int, total: int, min_lift_ppm: int = 20_000) -> PredicateSpace:

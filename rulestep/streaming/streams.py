@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulestep.model import MinerState, Thresholds
+from rulestep.operators import state as versions
 from rulestep.operators.steps import JointStep
 
 
@@ -23,20 +24,26 @@ def sessions(df: DataFrame, ts: str, gap: str, by: str) -> DataFrame:
     return df.groupBy(F.session_window(ts, gap).alias("w"), by).agg(F.count(F.lit(1)).alias("n")).select(by, F.col("w.start").cast("string").alias("start"), "n")
 
 
-def threshold_changes(changes: DataFrame, state: MinerState, sink: Callable[[int, DataFrame, MinerState], None], checkpoint: str):
-    """Applies a stream of (seq, sigma, delta_ppm) in order; ``sink`` gets each change set once.
+def threshold_changes(changes: DataFrame, state: MinerState, sink: Callable[[int, DataFrame, MinerState], None], checkpoint: str, states: str):
+    """Applies a stream of (seq, sigma, delta_ppm) in order and hands each change set to ``sink``.
 
-    A batch that is run again after a failure starts from the state it began
-    with, so the sink sees the same (seq, delta).
+    The state before batch n is stored in the folder ``states`` as version n, so
+    a query that is started again goes on from there, whatever process it runs
+    in.  A batch whose result is stored is not run again; one that failed on the
+    way is, from the same state, and its sink sees the same (seq, delta) again.
     """
-    held = {"state": state, "done": -1, "before": {}}
+    spark, space, counter = state.nodes.sparkSession, state.space, state.counter
+    if not versions.stored(spark, states):
+        versions.save(state, states, 0)
 
     def on_batch(batch: DataFrame, batch_id: int) -> None:
-        now = held["before"].setdefault(batch_id, held["state"])
+        if batch_id + 1 in versions.stored(spark, states):
+            return
+        now = versions.load(spark, states, space, counter, version=batch_id)
         for r in batch.orderBy("seq").collect():  # thresholds only: a few rows
             delta, now = JointStep(now).run(Thresholds(r["sigma"], r["delta_ppm"]))
             sink(r["seq"], delta, now)
-        held["state"] = now
+        versions.save(now, states, batch_id + 1)
 
     return changes.writeStream.foreachBatch(on_batch).option("checkpointLocation", checkpoint).start()
 

@@ -6,11 +6,14 @@ import pytest
 from pyspark.sql import functions as F
 
 from rulestep.model import PPM, Predicate, PredicateSpace, Thresholds
-from rulestep.operators import apply, baselines, cover, guide, metrics, state, summary
-from rulestep.operators.batch import LevelwiseMiner, held
+from rulestep.functions import ops
+from rulestep.operators import apply, baselines, compact, cover, guide, metrics, state, summary
+from rulestep.operators.storage import held
+from rulestep.operators.batch import LevelwiseMiner
 from rulestep.operators.steps import ConfidenceStep, JointStep, NoSummaryStep, SupportStep, apply_delta
 from rulestep.plans import grouped
-from rulestep.plans.evidence import EvidenceCounter, evidence
+from rulestep.plans import lattice
+from rulestep.plans.evidence import EvidenceCounter, counter_for, evidence, from_counts
 from rulestep.queries import GEO, mini_example
 from rulestep.sources import catalog as cat
 
@@ -123,7 +126,7 @@ def test_random_walk_equals_brute_force(spark, small):
 def test_summary_figures(spark, middle, k, anchors, used, examined):
     space = GEO.only(1, 4)
     st = LevelwiseMiner(spark, space, middle).run(Thresholds(2250, 900_000))
-    a = held(summary.build_anchors(st.nodes, st.thresholds, k))
+    a = held(summary.build_anchors(st.nodes, st.thresholds, k, width=12))
     count = lambda df: {r.rhs: r["count"] for r in df.groupBy("rhs").count().collect()}
     assert count(a) == anchors and summary.uncovered(st.nodes, a, st.thresholds, k, 12).count() == 0
     thr = Thresholds(2250, 600_000)
@@ -138,17 +141,31 @@ def test_summary_figures(spark, middle, k, anchors, used, examined):
 
 
 def test_recall_bound(spark, middle):
-    space = GEO.only(4)
+    """Each bound below 1 examines fewer nodes than the exact walk and finds its share of the valid nodes."""
+    space = GEO.only(1, 4)
     st = LevelwiseMiner(spark, space, middle).run(Thresholds(2250, 900_000))
-    a = held(summary.build_anchors(st.nodes, st.thresholds, 3))
+    a = held(summary.build_anchors(st.nodes, st.thresholds, 3, width=12))
     thr = Thresholds(2250, 600_000)
-    new = truth(middle, space, thr)[0] - pairs_of(st.rules)
+    exact = summary.SummaryStep(st, a, payload="cdf").run(thr)[1]
+    valid = pairs_of(st.nodes.where(lattice.is_open(st.thresholds) & (F.col("conf") >= thr.delta_ppm) & (F.col("supp") >= thr.sigma)))
     for beta in (0.6, 0.8, 1.0):
         step = summary.RecallStep(st, a, beta)
-        delta, after = step.run(thr, minimise="shrink")
-        found = pairs_of(after.rules) & new
-        assert len(found) >= beta * len(new) and step.bound["missed"] <= step.bound["allowed"]
-        assert beta < 1 or found == new
+        _, after = step.run(thr)
+        reached = pairs_of(summary.neighbours(step.chosen(thr), space)) & valid
+        assert step.bound["valid"] == len(valid) and step.bound["missed"] <= step.bound["allowed"]
+        assert len(reached) >= beta * len(valid)
+        assert after.log["examined"] < exact.log["examined"] if beta < 1 else pairs_of(after.rules) == pairs_of(exact.rules) == truth(middle, space, thr)[0]
+
+
+def test_anchors_equal_greedy_selection_one_by_one(spark, middle):
+    space = GEO.only(1)
+    st = LevelwiseMiner(spark, space, middle).run(Thresholds(2250, 900_000))
+    got = {(r.level, r.x): r.n for r in summary.build_anchors(st.nodes, st.thresholds, 2, width=12).collect()}
+    want: dict = {}
+    for r in sorted(st.nodes.where(lattice.is_open(st.thresholds)).collect(), key=lambda r: (r.level, summary._pids(r.x))):
+        mine = next((a for a in want if a[0] == r.level and summary.covers(a[1], r.x, 2)), (r.level, r.x))
+        want[mine] = want.get(mine, 0) + 1
+    assert got == want
 
 
 def test_greedy_needs_no_fewer_anchors_than_the_best_choice():
@@ -159,28 +176,56 @@ def test_greedy_needs_no_fewer_anchors_than_the_best_choice():
         for x in nodes:
             if not any(summary.covers(a, x, 1) for a in greedy):
                 greedy.append(x)
-        assert len(greedy) >= summary.optimal_anchor_count(nodes, 1) and all(any(summary.covers(a, x, 1) for a in greedy) for x in nodes)
-    assert summary.covers(0b0111, 0b1011, 1) is True or summary.covers(0b0111, 0b1011, 1) is False
-    assert summary.covers(0b011, 0b101, 1, "substitution") and not summary.covers(0b0011, 0b1100, 1, "substitution")
+        best = summary.optimal_summary(nodes, 1)
+        assert len(greedy) >= len(best) and all(any(summary.covers(a, x, 1) for a in best) for x in nodes)
+        assert summary.optimal_summary(nodes, 1, budget=len(best) - 1) is None and len(summary.optimal_summary(nodes, 1, budget=6)) == len(best)
 
 
 def test_payload_counts_missed_rules(spark):
     """Hundred covered nodes of which a tenth reach the new confidence: ten would be missed."""
-    rows = [(0, i + 1, [{"m": 0, "conf": 100_000 * (i % 10 + 1), "supp": 50} for i in range(100)]) for i in range(1)]
-    df = spark.createDataFrame(rows, "rhs int, x long, entries array<struct<m:long,conf:long,supp:long>>")
+    df = spark.createDataFrame([(0, 1, [{"conf": 100_000 * (i + 1), "supp": 50, "cnt": 10} for i in range(10)])], "rhs int, x long, cdf array<struct<conf:int,supp:long,cnt:long>>")
     assert df.select(summary.valid_count(1_000_000, 1, "cdf").alias("n")).first().n == 10
 
 
+def test_compact_walk_equals_brute_force(spark, small):
+    """Any walk of thresholds on rules, frontier and anchors only gives the batch result."""
+    rnd = random.Random(29)
+    space = GEO.only(1, 4)
+    st = compact.start(spark, space, small, Thresholds(230, 900_000))
+    assert pairs_of(st.rules) == truth(small, space, st.thresholds)[0]
+    for thr in [Thresholds(23, 600_000), Thresholds(2300, 600_000), Thresholds(23, 750_000)] + [Thresholds(rnd.choice([10, 23, 230, 2300]), rnd.choice([500_000, 600_000, 750_000, 900_000, PPM])) for _ in range(3)]:
+        delta, nxt = compact.CompactStep(st).run(thr)
+        assert pairs_of(nxt.rules) == truth(small, space, thr)[0] == pairs_of(apply_delta(st.rules, delta)), thr
+        st = nxt
+    size = st.sizes()
+    assert size["anchor_bytes"] > 0 and size["closed"] == st.closed.count()
+
+
+@pytest.mark.parametrize("to", [(2300, PPM), (2300, 600_000), (23, PPM), (23, 600_000)])
+def test_compact_recall_of_all_signs(spark, small, to):
+    space = GEO.only(1, 4)
+    base = LevelwiseMiner(spark, space, small).run(Thresholds(230, 900_000))
+    thr = Thresholds(*to)
+    valid = pairs_of(base.nodes.where(lattice.is_open(base.thresholds) & (F.col("conf") >= thr.delta_ppm) & (F.col("supp") >= thr.sigma)))
+    step = compact.CompactStep(compact.of_batch(base), beta=0.7)
+    picked, near, log = step._walk(thr)
+    reached = pairs_of(near) & valid if near is not None else set()
+    assert log["valid"] == len(valid) and len(reached) >= 0.7 * len(valid)
+    _, after = step.run(thr)
+    if not valid:
+        assert pairs_of(after.rules) == truth(small, space, thr)[0]
+
+
 def test_state_on_disk(spark, small, tmp_path):
     space = GEO.only(1)
     st = LevelwiseMiner(spark, space, small).run(Thresholds(230, 900_000))
-    state.save(st, str(tmp_path), 1, summary.build_anchors(st.nodes, st.thresholds, 2))
+    state.save(st, str(tmp_path), 1, summary.build_anchors(st.nodes, st.thresholds, 2, width=12))
     _, nxt = JointStep(st).run(Thresholds(23, 900_000))
     state.save(nxt, str(tmp_path), 2)
     assert pairs_of(state.load(spark, str(tmp_path), space, small).rules) == pairs_of(nxt.rules)
     back = state.load(spark, str(tmp_path), space, small, version=1)
     assert back.thresholds == st.thresholds and pairs_of(JointStep(back).run(nxt.thresholds)[1].rules) == pairs_of(nxt.rules)
-    assert metrics.size_report(str(tmp_path)) > 0
+    assert metrics.size_report(spark, str(tmp_path)) > 0
 
 
 def test_cover_levels(spark, middle):
@@ -218,20 +263,113 @@ def test_grouped_counts_equal_evidence(spark, small):
     rel = cat.view(spark, SMALL, "geo")
     g = grouped.GroupedCounter(rel, GEO)
     ev = [(r.mask, r.pairs) for r in small.table.collect()]
-    for mask in (1, 5, 1 | 32 | 64, 1 | 32 | 256, 32, 2048, 1 | 2048, 512, 1 | 512, 4 | 16 | 512, 1024):
+    for mask in (1, 5, 1 | 32 | 64, 1 | 32 | 256, 32, 2048, 1 | 2048, 512, 1 | 512, 4 | 16 | 512, 1024, 512 | 2048, 2 | 2048, 1 | 32 | 512):
+        assert int(g.pairs(mask).first()["n"]) == sum(n for e, n in ev if e & mask == mask), mask
+    ahead = grouped.GroupedCounter.build(rel, GEO)
+    assert ahead.ahead and {tuple(r) for r in from_counts(ahead).collect()} == set(ev)
+
+
+def test_grouped_counts_by_ranges(spark, small, monkeypatch):
+    monkeypatch.setattr(grouped, "RANGE_ROWS", 50)
+    g = grouped.GroupedCounter(cat.view(spark, SMALL, "geo"), GEO)
+    ev = [(r.mask, r.pairs) for r in small.table.collect()]
+    for mask in (512, 1 | 512, 32 | 512 | 1024):
         assert int(g.pairs(mask).first()["n"]) == sum(n for e, n in ev if e & mask == mask), mask
-    with pytest.raises(NotImplementedError):
-        g.pairs(512 | 2048)
+
+
+def _by_pairs(left, right, space, same):
+    """Pairs by mask, by comparing all rows."""
+    from collections import Counter
+
+    compare = {"=": lambda a, b: a == b, "<>": lambda a, b: a != b, "<": lambda a, b: a < b, "<=": lambda a, b: a <= b, ">": lambda a, b: a > b, ">=": lambda a, b: a >= b}
+    out: Counter = Counter()
+    for i, t in enumerate(left):
+        for j, s in enumerate(right):
+            if same and i == j:
+                continue
+            rows, mask = {"t": t, "s": s}, 0
+            for k, p in enumerate(space.predicates):
+                a, b = rows[p.var][p.attr], p.const if p.is_const else rows[p.var2][p.attr2]
+                mask |= (a is not None and b is not None and compare[p.op](a, b)) << k
+            out[mask] += 1
+    return out
+
+
+def test_grouped_counts_with_nulls_cross_attributes_and_two_relations(spark):
+    rnd = random.Random(1)
+    pick = lambda n: [{"a": rnd.choice([1, 2, 3, None]), "b": rnd.choice([1, 2, None]), "v": rnd.choice([1.0, 2.0, 2.0, 5.0, None])} for _ in range(n)]
+    left, right = pick(25), pick(17)
+    schema = "a int, b int, v double"
+    for op in ("<", "<=", ">", ">="):
+        space = PredicateSpace((cat.eq("a"), Predicate("t", "a", "=", "s", "b"), Predicate("t", "v", op, "s", "v"), Predicate("t", "b", "<>", "s", "b"), Predicate("s", "a", "=", const=2), Predicate("t", "v", "<", const=3.0)), {})
+        l, r = spark.createDataFrame([tuple(x.values()) for x in left], schema), spark.createDataFrame([tuple(x.values()) for x in right], schema)  # noqa: E741
+        for counter, want in ((grouped.GroupedCounter.build(l, space), _by_pairs(left, left, space, True)), (grouped.GroupedCounter.build(l, space, other=r), _by_pairs(left, right, space, False))):
+            assert {x.mask: x.pairs for x in from_counts(counter).collect()} == dict(want), op
+
+
+def test_null_agrees_with_nothing_but_hides_no_other_set(spark):
+    rel = spark.createDataFrame([(1, None), (1, None), (1, 2), (1, 2), (None, 2)], "a int, b int")
+    assert {(r.gid, r.n) for r in grouped.equality_sets(rel, [["a"], ["b"], ["a", "b"]]).collect()} == {(1, 12), (2, 6), (0, 2)}
+
+
+def test_evidence_limits_are_enforced(spark):
+    rel = spark.range(1200).selectExpr("id AS row_id", "id AS v", *[f"id % {k + 2} AS c{k}" for k in range(15)])
+    space = cat.equality_space(["v", *[f"c{k}" for k in range(15)]], ["v"])
+    with pytest.raises(ValueError):
+        evidence(rel, space)
+    with pytest.raises(ValueError):
+        evidence(rel, space, pairs="unordered")
+    with pytest.raises(ValueError):
+        EvidenceCounter(rel, 300_000)
+    few = cat.equality_space(["c0", "c1", "c3"], ["c3"], [("c0", 1)])
+    assert LevelwiseMiner(spark, few, counter_for(rel, few)).run(Thresholds(1, PPM)).log["evaluated"] > 0
+
+
+def test_no_pairs_of_rows_in_the_plan(spark):
+    """Counting customers by place, which hold a continuous column, joins no rows with rows."""
+    c = grouped.GroupedCounter(cat.view(spark, SMALL, "geo"), GEO)
+    c.roles()
+    nodes = spark.createDataFrame([(1, 512 | 1, 2)], "rhs int, x bigint, level int")
+    plans = [c._count_atoms([0, 1], [0, 32], o)._jdf.queryExecution().executedPlan().toString() for o in (-1, 9)]
+    plans.append(c.count(nodes)._jdf.queryExecution().executedPlan().toString())
+    assert not any(w in p for p in plans for w in ("NestedLoop", "CartesianProduct"))
+    assert metrics.affected_entries(c, lambda: c.count(nodes))[0] == 0 and c.index_bytes() > 0
+
+
+def test_cover_closure_knows_order_and_transitivity():
+    p = (Predicate("t", "v", "<", "s", "v"), Predicate("t", "v", "<=", "s", "v"), Predicate("t", "v", "<>", "s", "v"), Predicate("t", "a", "=", "s", "b"), Predicate("t", "c", "=", "s", "b"), Predicate("t", "c", "=", "s", "d"), Predicate("t", "a", "=", "s", "d"), cat.eq("v"), Predicate("t", "v", ">=", "s", "v"))
+    space = PredicateSpace(p, {})
+    assert cover.closure(space, [], 1) == 0b111 and cover.closure(space, [], 0b111000) == 0b1111000
+    assert cover.closure(space, [], 1 << 1 | 1 << 8) >> 7 & 1 and cover.closure(space, [], 1 << 7) & (1 << 1 | 1 << 8) == 1 << 1 | 1 << 8
+
+
+def test_comparison_with_other_rules(spark):
+    ours = spark.createDataFrame([(1, 1), (1, 6), (2, 8)], "rhs int, x bigint")
+    theirs = spark.createDataFrame([(1, 3), (1, 8), (2, 8)], "rhs int, x bigint")
+    assert metrics.compare_rules(ours, theirs, 5) == {"theirs": 3, "covered": 2, "extra": 1}
+    assert metrics.scaling_report({1: 8.0, 4: 2.5})[1]["speedup"] == 3.2
+
+
+def test_ties_and_nulls_of_helpers(spark):
+    fix = apply.suggest_repair(spark.createDataFrame([(1, "g", "e"), (2, "g", "c")], "id int, g string, v string"), "id", ["g"], "v").collect()
+    assert [(r.id, r.old, r.new) for r in fix] == [(1, "e", "c")]
+    left = spark.createDataFrame([(1, 5, 0)], "u int, ts int, _v int")
+    right = spark.createDataFrame([(1, 5, v) for v in (3, 9, 4, None)], "u int, ts int, w int")
+    assert ops.asof(left, right, "u", "ts", "w").collect()[0].asDict() == {"u": 1, "ts": 5, "_v": 0, "last_w": 9}
+    some = spark.createDataFrame([(None,), ("x",)], "v string")
+    assert [ops.filter_const(some, "v", op, "x").count() for op in ("=", "<>", "<=")] == [1, 0, 1] and ops.filter_const(some, "v", "=", None).count() == 0
+    with pytest.raises(ValueError):
+        apply.valuations({"p": left}, apply.WrittenRule({"t": "p", "s": "p"}, (), Predicate("t", "u", "=", "s", "u")))
 
 
 def test_schedules_and_golden_search(spark, small):
     space = GEO.only(1)
     miner = LevelwiseMiner(spark, space, small)
     golden = miner.run(Thresholds(23, 900_000)).rules
-    top = guide.sigma_max(small, space)
-    for schedule in (guide.schedule_small_delay(top, 600_000, 6, rise_ppm=100_000), guide.schedule_best_first(top, 8)):
-        report, st = guide.run_until_golden(miner, [*schedule, Thresholds(23, 900_000)], golden)
-        assert report[-1]["missing"] == 0
+    top = guide.sigma_max(spark, small, space)
+    for schedule in (guide.schedule_small_delay(top, 600_000, 5, rise_ppm=75_000), guide.schedule_best_first(top, 9, fall_ppm=12_500)):
+        report, found = guide.run_until_golden(miner, [*schedule, Thresholds(23, 900_000)], golden)
+        assert report[-1]["missing"] == 0 and pairs_of(found) == pairs_of(golden)
     assert [t.delta_ppm for t in guide.schedule_small_delay(top, 600_000, 3)] == [600_000, 650_000, 700_000]
 
 

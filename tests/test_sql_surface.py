@@ -1,7 +1,8 @@
 from rulestep.functions import sql
 from rulestep.model import Thresholds
 from rulestep.operators import summary
-from rulestep.operators.batch import LevelwiseMiner, held
+from rulestep.operators.batch import LevelwiseMiner
+from rulestep.operators.storage import held
 from rulestep.plans.evidence import EvidenceCounter
 from rulestep.queries import GEO
 from rulestep.sources import catalog as cat
@@ -23,7 +24,7 @@ def test_table_functions_agree_with_plans(spark):
 def test_views_of_a_state(spark):
     space = GEO.only(1)
     st = LevelwiseMiner(spark, space, EvidenceCounter.build(cat.view(spark, SF, "geo"), space)).run(Thresholds(23, 750_000))
-    sql.register(spark, st, held(summary.build_anchors(st.nodes, st.thresholds, 2)))
+    sql.register(spark, st, held(summary.build_anchors(st.nodes, st.thresholds, 2, width=12)))
     assert spark.sql("SELECT count(*) FROM rules").first()[0] == 6
     assert spark.sql("SELECT sum(n) FROM anchors").first()[0] + spark.sql("SELECT count(*) FROM frontier").first()[0] <= st.nodes.count()
     assert spark.sql("SELECT sum(pairs) FROM evidence").first()[0] == 22350

@@ -1,3 +1,4 @@
+import pytest
 from pyspark.sql import functions as F
 
 from rulestep.model import Thresholds
@@ -20,11 +21,18 @@ def test_threshold_changes(spark, tmp_path):
     space = GEO.only(1)
     counter = EvidenceCounter.build(cat.view(spark, SF, "geo"), space)
     start = LevelwiseMiner(spark, space, counter).run(Thresholds(230, 750_000))
-    src = str(tmp_path / "in")
-    spark.createDataFrame([(1, 23, 750_000), (2, 23, 900_000), (3, 230, 600_000)], "seq int, sigma bigint, delta_ppm int").coalesce(1).write.json(src)
-    seen = []
-    q = streams.threshold_changes(spark.readStream.schema("seq int, sigma bigint, delta_ppm int").json(src), start, lambda seq, d, st: seen.append((seq, d, st)), str(tmp_path / "cp"))
-    finish(q)
+    src, states, seen = str(tmp_path / "in"), str(tmp_path / "states"), []
+    kinds = "seq int, sigma bigint, delta_ppm int"
+    change = lambda *rows: spark.createDataFrame(list(rows), kinds).coalesce(1).write.mode("append").json(src)
+    run = lambda sink: streams.threshold_changes(spark.readStream.schema(kinds).json(src), start, sink, str(tmp_path / "cp"), states)
+    change((1, 23, 750_000), (2, 23, 900_000))
+    finish(run(lambda seq, d, st: seen.append((seq, d, st))))
+    # the query is started again, by a process that knows the first state only, and its sink fails once
+    change((3, 230, 600_000))
+    q = run(lambda seq, d, st: 1 / 0)
+    with pytest.raises(Exception):
+        q.processAllAvailable()
+    finish(run(lambda seq, d, st: seen.append((seq, d, st))))
     assert [s for s, _, _ in seen] == [1, 2, 3]
     rules = start.rules
     for _, d, st in seen:
