@@ -19,19 +19,65 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def cut_lineage(df: DataFrame) -> DataFrame:
-    """Materialise ``df`` in the shared checkpoint folder.
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that the cluster names in ``spark.checkpoint.dir``; a temporary one only where all runs on one machine."""
+    named = spark.conf.get("spark.checkpoint.dir", None)
+    if named:
+        return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+    return tempfile.mkdtemp(prefix="rulestep-checkpoint-")
 
-    The folder is the one the cluster names in ``spark.checkpoint.dir``; only
-    where that is unset (tests on one machine) is a temporary folder used.
-    """
-    spark = df.sparkSession
-    sc = spark.sparkContext
+
+def cut_lineage(df: DataFrame) -> DataFrame:
+    """Materialise ``df`` in the shared checkpoint folder."""
+    sc = df.sparkSession.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="rulestep-checkpoint-"))
+        sc.setCheckpointDir(shared_folder(df.sparkSession))
     return df.checkpoint(eager=True)
 
 
+def free_names(df: DataFrame, *names: str) -> list[str]:
+    """The names, with as many leading underscores as it takes to clash with no column of ``df``."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for n in names:
+        while n.lower() in taken:
+            n = "_" + n
+        out.append(n)
+    return out
+
+
+#: Rows with keys that are sent to all executors: up to so many bytes, at KEY_ROW_BYTES each.
+SENT_BYTES, KEY_ROW_BYTES = 16 << 20, 64
+#: Blocks (64 bits each) of the filter that stands in front of a join with more keys.
+MOST_BLOCKS = 1 << 20
+
+
+def asked_only(texts: DataFrame, asked: DataFrame, n_asked: int, same: Column, key: Column, asked_key: Column) -> DataFrame:
+    """``texts`` joined (``same``) with the few ``asked``, without moving the texts that nobody asks for.
+
+    Up to a checked size the asked rows go to the texts.  Beyond, the blocks of
+    a Bloom filter over their keys do, and only texts that pass it are shuffled.
+    ``key`` and ``asked_key`` are the 64-bit keys of both sides.
+    """
+    if n_asked * KEY_ROW_BYTES <= SENT_BYTES:
+        return texts.join(F.broadcast(asked), same)
+    blocks_ = min(MOST_BLOCKS, max(1, n_asked // 4))
+    block = lambda k: F.pmod(F.xxhash64(k, F.lit(17)), F.lit(blocks_).cast("bigint"))
+    word = F.lit(0).cast("bigint")
+
+    def marks(k: Column) -> Column:
+        out, h = word, F.xxhash64(k, F.lit(19))
+        for i in range(4):
+            out = out.bitwiseOR(F.call_function("shiftleft", F.lit(1).cast("bigint"), F.shiftrightunsigned(h, 6 * i).bitwiseAND(F.lit(63)).cast("int")))
+        return out
+
+    at, bits, wanted = free_names(texts, "_block", "_bits", "_word")
+    held = asked.select(block(asked_key).alias(at), marks(asked_key).alias(wanted)).groupBy(at).agg(F.bit_or(wanted).alias(wanted))
+    near = texts.withColumns({at: block(key), bits: marks(key)}).join(F.broadcast(held), at).where(F.col(wanted).bitwiseAND(F.col(bits)) == F.col(bits))
+    return near.drop(at, bits, wanted).join(asked, same)
+
+
 def with_schema(df: DataFrame, fields: list[T.StructField]) -> T.StructType:
     """Schema of ``df`` with ``fields`` appended; they replace columns of the same name."""
     new = {f.name.lower() for f in fields}
