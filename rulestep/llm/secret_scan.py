@@ -22,7 +22,7 @@ from itertools import product
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from rulestep.llm.common import doc_key
+from rulestep.llm.common import asked_only, cut_lineage, doc_key, free_names
 
 try:  # the parser's module has two names across Python versions
     from re import _parser as sre
@@ -155,24 +155,26 @@ def scan_secrets(docs: DataFrame, rules: list[SecretRule], *, id_col: str = "doc
     indexed = [r for r in rules if queries[r.kind]]
     whole = [r for r in rules if not queries[r.kind]]
     text = F.col(text_col)
-    out = docs.withColumns({f"_s_{r.kind}": match_spans(text, r) for r in whole})
+    column = dict(zip([r.kind for r in rules], free_names(docs, *[f"_s_{r.kind}" for r in rules])))
+    out = docs.withColumns({column[r.kind]: match_spans(text, r) for r in whole})
     if indexed:
         needed = sorted({t for r in indexed for ways in queries[r.kind] for way in ways for t in way})
         found = candidates(build_index(docs, needed, id_col=id_col, text_col=text_col), {r.kind: queries[r.kind] for r in indexed})
+        found = cut_lineage(found.withColumnsRenamed({"_id": "_cid", "_h": "_ch"}))
         # a candidate is verified once for each distinct text; equal (id, text) rows share the result
-        texts = docs.select(*doc_key(id_col, text_col), text.alias("_text")).withColumnsRenamed({"_id": "_did", "_h": "_dh"})
-        tested = found.join(texts, F.col("_id").eqNullSafe(F.col("_did")) & (F.col("_h") == F.col("_dh")))
-        tested = tested.select("_id", "_h", *[F.when(F.array_contains("kinds", r.kind), match_spans(F.col("_text"), r)).alias(f"_s_{r.kind}") for r in indexed])
-        tested = tested.where(" OR ".join(f"size(_s_{r.kind}) > 0" for r in indexed)).dropDuplicates(["_id", "_h"])
-        tested = tested.withColumnsRenamed({"_id": "_vid", "_h": "_vh"})
+        texts = docs.select(*doc_key(id_col, text_col), text.alias("_text"))
+        tested = asked_only(texts, found, found.count(), F.col("_cid").eqNullSafe(F.col("_id")) & (F.col("_ch") == F.col("_h")), F.col("_h"), F.col("_ch"))
+        rid, rh, vid, vh = free_names(out, "_rid", "_rh", "_vid", "_vh")
+        tested = tested.select(F.col("_id").alias(vid), F.col("_h").alias(vh), *[F.when(F.array_contains("kinds", r.kind), match_spans(F.col("_text"), r)).alias(column[r.kind]) for r in indexed])
+        tested = tested.where(" OR ".join(f"size({column[r.kind]}) > 0" for r in indexed)).dropDuplicates([vid, vh])
         key = doc_key(id_col, text_col)
-        out = out.withColumns({"_rid": key[0], "_rh": key[1]}).join(tested, F.col("_rid").eqNullSafe(F.col("_vid")) & (F.col("_rh") == F.col("_vh")), "left")
+        out = out.withColumns({rid: key[0], rh: key[1]}).join(tested, F.col(rid).eqNullSafe(F.col(vid)) & (F.col(rh) == F.col(vh)), "left")
     empty = F.array().cast("array<struct<start:int,end:int>>")
 
     def tag(kind: str):
         return lambda s: F.struct(F.lit(kind).alias("kind"), s["start"].alias("start"), s["end"].alias("end"))
 
-    tagged = [F.transform(F.coalesce(F.col(f"_s_{r.kind}"), empty), tag(r.kind)) for r in rules]
+    tagged = [F.transform(F.coalesce(F.col(column[r.kind]), empty), tag(r.kind)) for r in rules]
     return out.select(*[F.col(c) for c in docs.columns], F.concat(*tagged).alias("secrets"))
 
 
