@@ -31,11 +31,12 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, cut_lineage, give_back, ids_of, pass_through, table, with_schema
+from rulestep.llm.common import arrow_schema, cut_lineage, free_names, give_back, ids_of, pass_through, table, with_schema
 
 MIN_CHARS, MIN_DOCS = 20, 3
 SHARD_KEYS = 1 << 18
-ARRAY_BYTES, KEY_BYTES = 64 << 20, 24
+#: All arrays together are sent to every executor up to so many bytes; a key has 24 bytes of arrays, read in place, and a byte of hash.
+ARRAY_BYTES, KEY_BYTES = 64 << 20, 25
 SALTS = 8
 _SPACE = b" \t\n\x0b\x0c\r"
 _SMALLEST = -(2**63)
@@ -84,15 +85,17 @@ def _mix(h: np.ndarray, level: int) -> np.ndarray:
 
 
 class PerfectHash:
-    """Minimal perfect hash over distinct 64-bit keys: levels of bits with their ranks."""
+    """Minimal perfect hash over distinct 64-bit keys: levels of bits, in words with the number of bits before each.
 
-    def __init__(self, levels: list[np.ndarray]):
-        self.levels = levels
-        self.ranks, total = [], 0
-        for bits in levels:
-            c = np.cumsum(bits, dtype=np.int64) - 1 + total
-            self.ranks.append(c)
-            total += int(bits.sum())
+    A key costs about 2.6 bits of levels and as much again for the counts of words.
+    """
+
+    def __init__(self, levels: list[tuple[int, np.ndarray]]):
+        self.levels, total = [], 0
+        for size, words in levels:
+            ones = np.bitwise_count(words).astype(np.int64)
+            self.levels.append((size, words, np.cumsum(ones) - ones + total))
+            total += int(ones.sum())
 
     @classmethod
     def build(cls, keys: np.ndarray) -> PerfectHash:
@@ -101,7 +104,9 @@ class PerfectHash:
             size = max(8, int(len(rest) * 1.6))
             at = (_mix(rest, len(levels)) % np.uint64(size)).astype(np.int64)
             alone = np.bincount(at, minlength=size) == 1
-            levels.append(alone)
+            padded = np.zeros(-(-size // 64) * 64, np.bool_)
+            padded[:size] = alone
+            levels.append((size, np.packbits(padded, bitorder="little").view(np.uint64)))
             rest = rest[~alone[at]]
         return cls(levels)
 
@@ -109,35 +114,37 @@ class PerfectHash:
         """Index of each key; any number or -1 for keys outside the set."""
         out = np.full(len(keys), -1, np.int64)
         rest = np.arange(len(keys))
-        for level, (bits, rank) in enumerate(zip(self.levels, self.ranks)):
-            at = (_mix(keys[rest], level) % np.uint64(len(bits))).astype(np.int64)
-            hit = bits[at]
-            out[rest[hit]] = rank[at[hit]]
+        for level, (size, words, before) in enumerate(self.levels):
+            at = (_mix(keys[rest], level) % np.uint64(size)).astype(np.int64)
+            word, bit = words[at >> 6], np.uint64(1) << (at & 63).astype(np.uint64)
+            hit = (word & bit) != 0
+            out[rest[hit]] = (before[at >> 6] + np.bitwise_count(word & (bit - np.uint64(1))))[hit]
             rest = rest[~hit]
             if not len(rest):
                 break
         return out
 
     def pack(self) -> tuple[list[int], bytes]:
-        return [len(b) for b in self.levels], b"".join(np.packbits(b).tobytes() for b in self.levels)
+        return [size for size, _, _ in self.levels], b"".join(words.tobytes() for _, words, _ in self.levels)
 
     @classmethod
     def unpack(cls, sizes: list[int], data: bytes) -> PerfectHash:
-        raw, at, levels = np.frombuffer(data, np.uint8), 0, []
+        raw, at, levels = np.frombuffer(data, np.uint64), 0, []
         for n in sizes:
-            levels.append(np.unpackbits(raw[at : at + (n + 7) // 8])[:n].astype(np.bool_))
-            at += (n + 7) // 8
+            levels.append((n, raw[at : at + -(-n // 64)]))
+            at += -(-n // 64)
         return cls(levels)
 
 
 class Shard:
-    """Perfect hash with its fingerprint, count and largest-id arrays."""
+    """Perfect hash with its fingerprint, count and largest-id arrays; keys whose first half another key has stand in a list."""
 
     def __init__(self, row: dict):
         self.hash = PerfectHash.unpack(list(row["sizes"]), row["bits"])
         self.prints = np.frombuffer(row["prints"], np.uint64)
         self.counts = np.frombuffer(row["counts"], np.int64)
         self.last = np.frombuffer(row["last"], np.int64)
+        self.more = [tuple(map(int, r)) for r in np.frombuffer(row["more"], np.int64).reshape(-1, 3)]
 
     def probe(self, hi: np.ndarray, lo: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Which keys are held, and the largest id of each (0 where not held)."""
@@ -146,10 +153,14 @@ class Shard:
         held[held] = self.prints[i[held]] == lo[held]
         last = np.zeros(len(hi), np.int64)
         last[held] = self.last[i[held]]
+        for h, d, n in self.more:
+            own = (hi.view(np.int64) == h) & (lo.view(np.int64) == d)
+            held |= own
+            last[own] = n
         return held, last
 
 
-_SHARD_SCHEMA = "shard int, sizes array<bigint>, bits binary, prints binary, counts binary, last binary"
+_SHARD_SCHEMA = "shard int, sizes array<bigint>, bits binary, prints binary, counts binary, last binary, more binary"
 
 
 def build_shards(repeated: DataFrame, shards: int) -> DataFrame:
@@ -157,15 +168,18 @@ def build_shards(repeated: DataFrame, shards: int) -> DataFrame:
 
     def build(key, group):
         hi, lo = (group.column(c).to_numpy().view(np.uint64) for c in ("hi", "lo"))
-        # equal first halves with different second halves cannot share a slot: none is expected in 2^64
-        hi, first = np.unique(hi, return_index=True)
-        lo = lo[first]
+        # equal first halves with different second halves cannot share a slot: one gets it, the others are listed
+        every = np.arange(len(hi))
+        _, first = np.unique(hi, return_index=True)
+        rest = np.setdiff1d(every, first)
+        more = np.stack([hi[rest].view(np.int64), lo[rest].view(np.int64), group.column("last").to_numpy()[rest]], 1)
+        hi, lo = hi[first], lo[first]
         mph = PerfectHash.build(hi)
         at = mph.index(hi)
         prints, counts, last = np.empty(len(hi), np.uint64), np.empty(len(hi), np.int64), np.empty(len(hi), np.int64)
         prints[at], counts[at], last[at] = lo, group.column("n").to_numpy()[first], group.column("last").to_numpy()[first]
         sizes, bits = mph.pack()
-        return pa.table({"shard": pa.array([key[0].as_py()], pa.int32()), "sizes": pa.array([sizes], pa.list_(pa.int64())), "bits": pa.array([bits], pa.binary()), "prints": pa.array([prints.tobytes()], pa.binary()), "counts": pa.array([counts.tobytes()], pa.binary()), "last": pa.array([last.tobytes()], pa.binary())})
+        return pa.table({"shard": pa.array([key[0].as_py()], pa.int32()), "sizes": pa.array([sizes], pa.list_(pa.int64())), "bits": pa.array([bits], pa.binary()), "prints": pa.array([prints.tobytes()], pa.binary()), "counts": pa.array([counts.tobytes()], pa.binary()), "last": pa.array([last.tobytes()], pa.binary()), "more": pa.array([more.tobytes()], pa.binary())})
 
     return repeated.withColumn("shard", F.pmod("hi", F.lit(shards)).cast("int")).groupBy("shard").applyInArrow(build, _SHARD_SCHEMA)
 
@@ -232,17 +246,18 @@ def dedup_lines(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     probes = lines.withColumns({"shard": F.pmod("hi", F.lit(n_shards)).cast("int"), "salt": F.pmod(F.xxhash64("doc"), F.lit(salts)).cast("int")})
     copies = shards.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
     hits = probes.groupBy("shard", "salt").cogroup(copies.groupBy("shard", "salt")).applyInArrow(at_shard, "doc bigint, hi bigint, lo bigint")
-    gone = hits.groupBy("doc").agg(F.collect_set(F.concat_ws(":", "hi", "lo")).alias("_gone"))
-    keyed = docs.withColumn("_rid", F.coalesce(F.col(id_col).cast("bigint"), F.lit(_SMALLEST)))
-    joined = keyed.join(gone, keyed["_rid"] == gone["doc"], "left").select(*docs.columns, "_gone")
+    rid, doc, lost = free_names(docs, "_rid", "_doc", "_gone")
+    gone = hits.groupBy(F.col("doc").alias(doc)).agg(F.collect_set(F.concat_ws(":", "hi", "lo")).alias(lost))
+    keyed = docs.withColumn(rid, F.coalesce(F.col(id_col).cast("bigint"), F.lit(_SMALLEST)))
+    joined = keyed.join(gone, F.col(rid) == F.col(doc), "left").drop(rid, doc)
 
     def rewrite(batches):
         for batch in batches:
             texts = [t or b"" for t in batch.column(batch.schema.get_field_index(text_col)).cast(pa.binary()).to_pylist()]
             drops = []
-            for t, lost in zip(texts, batch.column(batch.schema.get_field_index("_gone")).to_pylist()):
-                lost = set(lost or ())
-                drops.append([bool(d) and bool(lost) and ":".join(map(str, _signed(d).tolist())) in lost for d in _digests(t, min_chars)])
+            for t, keys in zip(texts, batch.column(batch.schema.get_field_index(lost)).to_pylist()):
+                keys = set(keys or ())
+                drops.append([bool(d) and bool(keys) and ":".join(map(str, _signed(d).tolist())) in keys for d in _digests(t, min_chars)])
             yield finish(batch, texts, drops)
 
     return joined.mapInArrow(rewrite, schema)
