@@ -13,8 +13,9 @@ two matrix products for a batch of documents: presence by landmarks, kernels
 by weights.
 
 Training reads a bounded sample of labelled rows, at most ``per_class`` rows
-of each language, taken in the order of a hash of their id; only packed n-gram
-sets of a fixed size reach the driver.  Scoring reads every whole text, in
+of each language and ``MOST_ROWS`` in all, taken in the order of a hash of their
+id; only packed n-gram sets of a fixed size (14 KB each) reach the driver, which
+unpacks 256 at a time.  Scoring reads every whole text, in
 blocks of bounded size.
 
 A score says which language fits best, not that one fits: without an intercept a
@@ -50,8 +51,9 @@ ALPHABET = 48
 PER_CLASS, LANDMARKS_PER_CLASS, RIDGE = 400, 40, 1e-2
 #: A three-gram is known to a language if one of so many of its training rows holds it: rare debris in the rows is not.
 KNOWN_ROWS, FREE_GRAMS = 100, 5
-#: Most languages that a model may hold.
-MOST_LANGUAGES = 200
+#: Bounds of the driver's memory: rows and landmarks of all languages together, which share them equally, and languages
+#: (a fit with more raises an error, none is left out).
+MOST_ROWS, MOST_LANDMARKS, MOST_LANGUAGES = 8_000, 800, 200
 
 
 @dataclass
@@ -119,9 +121,12 @@ def training_rows(docs: DataFrame, *, id_col: str, text_col: str, lang_col: str,
     """At most ``per_class`` labelled rows of each language, by a hash of the id."""
     labelled = docs.where(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull())
     ranked = labelled.select(F.col(lang_col).alias("_lang"), F.col(text_col).alias("_text"), F.pmod(F.xxhash64(F.col(id_col), F.lit(5)), F.lit(1 << 30)).alias("_rank"))
-    counts = ranked.groupBy("_lang").count().orderBy(F.desc("count"), "_lang").limit(MOST_LANGUAGES).collect()
+    counts = ranked.groupBy("_lang").count().limit(MOST_LANGUAGES + 1).collect()
+    if len(counts) > MOST_LANGUAGES:
+        raise ValueError(f"more than {MOST_LANGUAGES} languages; fit one model for each group of languages")
     if not counts:
         return ranked.select("_lang", "_text").limit(0)
+    per_class = max(1, min(per_class, MOST_ROWS // len(counts)))
     # a hash threshold leaves about three times the wanted rows; the exact cut then sorts only those
     near = F.lit(False)
     for r in counts:
@@ -160,24 +165,34 @@ def fit(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", lang
     sets = rows.select("_lang", "_text").mapInArrow(packed, "_lang string, bits binary").collect()
     sets = sorted(((r["_lang"], bytes(r["bits"])) for r in sets))
     cells = ALPHABET + ALPHABET**2 + ALPHABET**3
-    x = np.unpackbits(np.frombuffer(b"".join(b for _, b in sets), np.uint8).reshape(len(sets), -1), axis=1)[:, :cells]
+    packed_sets = np.frombuffer(b"".join(b for _, b in sets), np.uint8).reshape(len(sets), -1)
+    opened = lambda rows: np.unpackbits(packed_sets[rows], axis=1)[:, :cells]
     langs = sorted({k for k, _ in sets})
     y = np.array([langs.index(k) for k, _ in sets])
+    landmarks_per_class = max(1, min(landmarks_per_class, MOST_LANDMARKS // len(langs)))
     chosen = np.concatenate([np.flatnonzero(y == c)[:: max(1, int((y == c).sum()) // landmarks_per_class)][:landmarks_per_class] for c in range(len(langs))])
-    grams = np.flatnonzero(x[chosen].any(axis=0))
-    marks = x[chosen][:, grams].T.astype(np.float32)
-    sizes = np.maximum(x[chosen].sum(axis=1), 1).astype(np.float64)
+    marked = opened(chosen)
+    grams = np.flatnonzero(marked.any(axis=0))
+    marks = marked[:, grams].T.astype(np.float32)
+    sizes = np.maximum(marked.sum(axis=1), 1).astype(np.float64)
     kernel = lambda rows: (rows[:, grams].astype(np.float32) @ marks).astype(np.float64) / np.sqrt(np.maximum(rows.sum(axis=1), 1)[:, None] * sizes[None, :])
-    value, vector = np.linalg.eigh(kernel(x[chosen]))
+    value, vector = np.linalg.eigh(kernel(marked))
     good = value > 1e-6 * value.max()
     root = vector[:, good] / np.sqrt(value[good])
-    z = kernel(x) @ root
+    del marked
+    rows_of, z, known_by = np.bincount(y), [], np.zeros((len(langs), cells), np.int64)
+    for i in range(0, len(sets), 256):
+        part = opened(slice(i, i + 256))
+        z.append(kernel(part) @ root)
+        for c in np.unique(y[i : i + 256]):
+            known_by[c] += part[y[i : i + 256] == c].sum(axis=0, dtype=np.int64)
+    z = np.concatenate(z)
     # classes count alike, whatever their share of the rows
-    share = 1.0 / np.bincount(y)[y]
+    share = 1.0 / rows_of[y]
     target = np.where(y[:, None] == np.arange(len(langs))[None, :], 1.0, -1.0)
     zz = z.T @ (z * share[:, None])
     solved = np.linalg.solve(zz + ridge * np.trace(zz) / len(zz) * np.eye(len(zz)), z.T @ (target * share[:, None]))
-    known = np.packbits([x[y == c].sum(axis=0) >= max(1, int((y == c).sum()) // KNOWN_ROWS) for c in range(len(langs))], axis=1)
+    known = np.packbits(known_by >= np.maximum(1, rows_of // KNOWN_ROWS)[:, None], axis=1)
     return LanguageModel(fold, grams, marks, sizes, root @ solved, langs, known)
 
 
