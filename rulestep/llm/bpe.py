@@ -23,6 +23,7 @@ from __future__ import annotations
 
 import hashlib
 import json
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -32,7 +33,7 @@ from pyspark.sql import types as T
 from rulestep.llm.common import arrow_schema, blocks, column_bytes, give_back, pass_through, table, with_schema
 
 #: Words that a task keeps coded, and text bytes that it codes together.
-KEPT_WORDS, BATCH_BYTES = 200_000, 8 << 20
+KEPT_WORDS, BATCH_BYTES = 100_000, 2 << 20
 SHIFT = 20  # ids are below 2^20
 
 #: White space as the tokenizer's pattern language has it, the words of that pattern.
@@ -191,7 +192,7 @@ def encode(docs: DataFrame, path: str, *, text_col: str = "text", emit: tuple[st
                     if "n_tokens" in out:
                         out["n_tokens"].append(sum([len(g[0]) for g in got]))
                     if "ids" in out:
-                        out["ids"].append([t for g in got for t in g[0]])
+                        out["ids"].append(np.fromiter(chain.from_iterable([g[0] for g in got]), np.int32))
                     if "ids_sha256" in out:
                         out["ids_sha256"].append(hashlib.sha256(" ".join([g[1] for g in got]).encode()).hexdigest())
                     if "decoded" in out or "decoded_sha256" in out:
