@@ -30,8 +30,8 @@ meet, one as a trie that the other searches.  Larger blocks are narrowed down:
 ``GROUP`` members being dealt to several tries; (2) lists that still hold
 several components send one member of each; (3) lists that still do send all
 members, in pairs of parts, so that no link is lost.  Pairs inside one
-component are not looked at again.  Components are found by alternating star
-contractions, never on the driver.
+component are not looked at again.  Components are found by one task if their
+edges are few, by alternating star contractions if not, never on the driver.
 
 Defined results: texts without words (null, empty, blank) have size 0, are
 linked with nothing and are their own component; texts of fewer words than a
@@ -48,7 +48,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, give_back, ids_of, packed_text, pass_through, table, unpacked
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, free_names, give_back, ids_of, packed_text, pass_through, table, unpacked
 from rulestep.llm.hashing import Powers, mix, shingle_sets
 
 #: Members of one trie; longer lists and blocks are dealt to several.
@@ -376,26 +376,70 @@ def _with_sets(docs: DataFrame, members: DataFrame, id_col: str, text_col: str,
     return members.join(texts, F.col("node") == F.col("_id")).drop("_id").mapInArrow(cut, schema)
 
 
-def star_components(edges: DataFrame) -> DataFrame:
+#: Edges that one task takes to their components; more go through rounds of contraction.
+AT_ONCE = 1_000_000
+
+
+def _closed(edges: DataFrame) -> DataFrame:
+    """(node, comp) of at most ``AT_ONCE`` edges, in one task: labels fall to the smallest of each neighbourhood, and along labels."""
+
+    def run(batches):
+        parts = [(b.column(0).to_numpy(), b.column(1).to_numpy()) for b in batches if b.num_rows]
+        if not parts:
+            return
+        a, b = (np.concatenate([p[k] for p in parts]) for k in (0, 1))
+        nodes, flat = np.unique(np.concatenate((a, b)), return_inverse=True)
+        a, b, label = flat[: len(a)], flat[len(a) :], np.arange(len(nodes))
+        while True:
+            low = np.minimum(label[a], label[b])
+            new = label.copy()
+            for side in (a, b, label[a], label[b]):
+                np.minimum.at(new, side, low)
+            while True:
+                jump = new[new]
+                if (jump == new).all():
+                    break
+                new = jump
+            if (new == label).all():
+                break
+            label = new
+        moved = np.flatnonzero(label != np.arange(len(nodes)))
+        yield pa.RecordBatch.from_arrays([pa.array(nodes[moved]), pa.array(nodes[label[moved]])], ["node", "comp"])
+
+    return edges.coalesce(1).mapInArrow(run, "node bigint, comp bigint")
+
+
+def _beside(edges: DataFrame, low: DataFrame, count: int) -> DataFrame:
+    """``edges`` with the ``m`` of their ``a``.  A node may stand in most edges: its edges are dealt to ``parts`` tasks, its m is copied to each."""
+    parts = max(1, min(64, count // EDGES))
+    dealt = edges.withColumn("_s", F.pmod(F.xxhash64("b"), F.lit(parts)).cast("int"))
+    return dealt.join(low.withColumn("_s", F.explode(F.sequence(F.lit(0), F.lit(parts - 1)))), ["a", "_s"]).drop("_s")
+
+
+def star_components(edges: DataFrame, *, at_once: int = AT_ONCE) -> DataFrame:
     """(node, comp) for the nodes of ``edges`` (a, b): comp is the smallest node of the component.
 
-    Alternating large-star and small-star contractions: each round takes the
-    minimum of each neighbourhood by aggregation and joins it back.  Edges are
-    small rows and rounds are many: each works on as few partitions as the
-    edges fill, so that rounds do not leave thousands of tiny files behind.
+    Up to ``at_once`` edges are closed by one task.  More go through alternating
+    large-star and small-star contractions: each round takes the minimum of
+    each neighbourhood by aggregation and joins it back.  Edges are small rows
+    and rounds are many: each works on as few partitions as the edges fill, so
+    that rounds do not leave thousands of tiny files behind.
     """
     edges = cut_lineage(edges.where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct())
-    mark, parts = None, max(1, -(-edges.count() // EDGES))
+    count, mark = edges.count(), None
+    if count <= at_once:
+        return cut_lineage(_closed(edges))
+    parts = max(1, -(-count // EDGES))
     edges = edges.coalesce(parts)
     while True:
         both = edges.union(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m")).coalesce(parts)
-        large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct().coalesce(parts)
-        low = large.groupBy("a").agg(F.min("b").alias("m")).coalesce(parts)
-        joined = large.join(low, "a")
-        small = joined.select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
+        low = both.groupBy("a").agg(F.min("b").alias("m")).select("a", F.least("a", "m").alias("m"))
+        large = _beside(both, low, 2 * count).where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).distinct()
+        low = large.groupBy("a").agg(F.min("b").alias("m"))
+        small = _beside(large, low, count).select(F.col("b").alias("a"), F.col("m").alias("b")).union(low.select("a", F.col("m").alias("b"))).where("a <> b").distinct()
         edges = cut_lineage(small.coalesce(parts))
         now = edges.agg(F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")).alias("s"), F.count_distinct("a").alias("d")).first()
+        count = now["n"]
         if (now["n"], now["s"]) == mark and now["d"] == now["n"]:
             return edges.select(F.col("a").alias("node"), F.col("b").alias("comp"))
         mark = (now["n"], now["s"])
@@ -484,8 +528,9 @@ def keep_one(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text",
     """``docs`` with one document of each component: the smallest id; documents without words all stay."""
     comp = components(docs, id_col=id_col, text_col=text_col, width=width, percent=percent)
     stay = comp.where("doc = component").select("doc").distinct()
-    keyed = docs.withColumn("_k", F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))))
-    return keyed.join(stay, keyed["_k"] == stay["doc"], "left_semi").drop("_k")
+    (k,) = free_names(docs, "_k")
+    keyed = docs.withColumn(k, F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))))
+    return keyed.join(stay, keyed[k] == stay["doc"], "left_semi").drop(k)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
