@@ -1,23 +1,24 @@
-"""Substring deduplication by hashing lines, paragraphs or sentences, and anchored word runs.
-
-Each text is cut into units; a unit is normalised (A-Z in lower case, runs of
-white space become one blank) and hashed to 127 bits.  Digests are grouped
-globally with one aggregation that combines before the shuffle and keeps only
-the earliest occurrence by (document id, position); every later occurrence is
-marked.  Marks count only in runs: marks of one document that touch or overlap
-and together hold at least ``min_run_words`` words are removed, so that short
-lines which many documents share by custom (licence lines, greetings) stay.
-Removed spans are kept as byte offsets into the original text.
-
-Passages need not begin or end at a unit border, and may hold units that are
-too short to count.  Therefore runs of ``ANCHOR_WORDS`` words are digested
-beside the units, wherever they lie: of all such runs in each stretch of
-``PASSAGE_WORDS`` words the one with the least hash (the anchor).  Which run
-that is depends on the words of the stretch only, so a repeated passage of
-``PASSAGE_WORDS`` words has an anchor that repeats with it and is marked where
-an earlier document holds it.  What may stay of the passage are words before
-its first and after its last mark, at most ``PASSAGE_WORDS - ANCHOR_WORDS`` on
-each side.
+"""Substring deduplication by hashing lines or paragraphs, and anchored word runs.
+
+Each text is cut into units (lines, paragraphs, or sentences inside lines); a
+unit is normalised (A-Z in lower case, runs of white space become one blank)
+and hashed to 127 bits.  Digests are grouped globally, the earliest occurrence
+by (document id, position) stays, and every later one is removed.  Removed
+spans are kept as byte offsets into the original text.
+
+Passages need not begin or end at a unit border.  Therefore runs of
+``ANCHOR_WORDS`` words are digested beside the units, wherever they lie: of all
+such runs in each stretch of ``PASSAGE_WORDS`` words the one with the least hash
+(the anchor).  Which run that is depends on the words of the stretch only, so a
+repeated passage of ``PASSAGE_WORDS`` words has an anchor that repeats with it
+and is removed where an earlier document holds it.  What may stay of the passage
+are words before its first and after its last anchor, at most ``PASSAGE_WORDS -
+ANCHOR_WORDS`` on each side.
+
+Texts are read and cut once.  A task settles the digests that repeat inside its
+own block of texts, since a later occurrence there is a later one globally: so
+a unit that a third of all texts hold reaches its group once for each block.
+What is left meets by digest, sorted, and is read through once.
 
 Defined results: null and empty texts have no units; a null id counts as the
 smallest; rows of equal id are told apart by a hash of their text, equal rows
@@ -33,11 +34,14 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, doc_key, ids_of, pass_through, table, with_schema
+from rulestep.llm.common import arrow_schema, doc_key, free_names, give_back, ids_of, pass_through, table, with_schema
 
-MIN_UNIT_WORDS, MIN_RUN_WORDS = 3, 25
+#: Every unit counts, and every mark is removed, unless a caller asks for longer ones.
+MIN_UNIT_WORDS, MIN_RUN_WORDS = 1, 0
 #: A repeated passage of PASSAGE_WORDS is found wherever it begins and ends, by runs of ANCHOR_WORDS (or min_run_words, if more).
 PASSAGE_WORDS, ANCHOR_WORDS = 50, 32
+#: Text bytes whose digests a task settles among themselves.
+BLOCK_BYTES = 8 << 20
 #: Words whose runs are hashed in one numpy step.
 _STEP = 1 << 14
 _CUTS = {"line": rb"\n+", "paragraph": rb"\n[ \t\r]*\n\s*", "sentence": rb"\n+|(?<=[.!?])\s+"}
@@ -104,8 +108,40 @@ def _anchors(text: bytes, run: int, passage: int):
         yield at, int(start[at]), int(stop[at + run - 1]), plain[of[at] : to[at + run - 1]]
 
 
+_COLUMNS = ["hi", "lo", "doc", "h", "pos", "start", "stop", "words"]
+_DIGESTS = ", ".join(f"{c} bigint" for c in _COLUMNS)
+
+
+def _settled(rows: np.ndarray) -> np.ndarray:
+    """Digest rows of one block in the order of their digests; later occurrences are marked (words below 0) and filed by document.
+
+    A unit is later than any equal one before it; an anchor tells of other
+    documents only, or a text that repeats a word would lose its own first run.
+    """
+    order = np.lexsort((rows[4], rows[3], rows[2], rows[1], rows[0]))
+    rows = rows[:, order]
+    late = _late(rows, None)[0]
+    rows[0, late] = rows[2, late] * np.int64(0x2545F4914F6CDD1D) + rows[3, late]
+    rows[7, late] = -rows[7, late]
+    return rows
+
+
+def _late(rows: np.ndarray, before: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+    """Which of the sorted rows have an earlier occurrence that counts, and the first row of the last digest."""
+    if before is not None:
+        rows = np.concatenate((before[:, None], rows), axis=1)
+    new = np.ones(rows.shape[1], np.bool_)
+    new[1:] = (rows[0, 1:] != rows[0, :-1]) | (rows[1, 1:] != rows[1, :-1])
+    first = np.maximum.accumulate(np.where(new, np.arange(len(new)), 0))
+    other = (rows[2] != rows[2, first]) | (rows[3] != rows[3, first])
+    # equal rows have equal places
+    late = np.where(rows[1] & 1 == 1, other, other | (rows[4] != rows[4, first]))
+    return late[0 if before is None else 1 :], rows[:, first[-1]]
+
+
 def unit_digests(docs: DataFrame, id_col: str, text_col: str, unit: str, min_unit_words: int, min_run_words: int) -> DataFrame:
-    """(hi, lo, doc, h, pos, start, stop, words): every unit of at least ``min_unit_words`` words, and the anchors; pos counts words."""
+    """(hi, lo, doc, h, pos, start, stop, words): every unit of at least ``min_unit_words`` words, and the anchors; pos counts
+    words.  Negative words: the block that holds the row has an earlier occurrence."""
     pattern, run_words = _CUTS[unit], max(min_run_words, ANCHOR_WORDS)
 
     def run(batches):
@@ -113,38 +149,67 @@ def unit_digests(docs: DataFrame, id_col: str, text_col: str, unit: str, min_uni
 
         import xxhash
 
-        cut = re.compile(pattern)
+        cut, low = re.compile(pattern), (1 << 64) - 1
+        cols: list[list] = [[] for _ in _COLUMNS]
+
+        def flush():
+            rows = _settled(np.array([np.array(c, np.uint64).view(np.int64) if k < 2 else np.array(c, np.int64) for k, c in enumerate(cols)]))
+            for c in cols:
+                c.clear()
+            return pa.RecordBatch.from_arrays([pa.array(r) for r in rows], _COLUMNS)
+
+        size = 0
         for batch in batches:
-            ids = ids_of(batch, "_id").tolist()
-            hs = batch.column(1).to_pylist()
-            cols: list[list] = [[] for _ in range(8)]
-            for i, h, text in zip(ids, hs, batch.column(2).cast(pa.binary()).to_pylist()):
-                found, pos = [], 0
-                for a, b in _units(text or b"", cut):
+            ids, hs = ids_of(batch, "_id").tolist(), batch.column(1).to_pylist()
+            texts = batch.column(2).cast(pa.binary())
+            for k, (i, h) in enumerate(zip(ids, hs)):
+                text, found, pos = texts[k].as_py() or b"", [], 0
+                for a, b in _units(text, cut):
                     ws = text[a:b].lower().split()
                     if len(ws) >= min_unit_words:
                         found.append((xxhash.xxh3_128_intdigest(b" ".join(ws)) & ~1, pos, a, b, len(ws)))
                     pos += len(ws)
                 # the last bit tells anchors from units
-                found += [(xxhash.xxh3_128_intdigest(ws) | 1, at, a, b, run_words) for at, a, b, ws in _anchors(text or b"", run_words, PASSAGE_WORDS)]
+                found += [(xxhash.xxh3_128_intdigest(ws) | 1, at, a, b, run_words) for at, a, b, ws in _anchors(text, run_words, PASSAGE_WORDS)]
                 for d, at, a, b, n in found:
-                    for c, v in zip(cols, (d >> 64, d & 0xFFFFFFFFFFFFFFFF, i, h, at, a, b, n)):
+                    for c, v in zip(cols, (d >> 64, d & low, i, h, at, a, b, n)):
                         c.append(v)
-            arrays = [pa.array(np.array(c, np.uint64).view(np.int64)) for c in cols[:2]] + [pa.array(np.array(c, np.int64)) for c in cols[2:]]
-            yield pa.RecordBatch.from_arrays(arrays, ["hi", "lo", "doc", "h", "pos", "start", "stop", "words"])
+                size += len(text)
+                if size >= BLOCK_BYTES:
+                    yield flush()
+                    size = 0
+            give_back()
+        if cols[0]:
+            yield flush()
 
     keyed = docs.select(*doc_key(id_col, text_col), F.col(text_col).alias("_t"))
-    return keyed.mapInArrow(run, "hi bigint, lo bigint, doc bigint, h bigint, pos bigint, start bigint, stop bigint, words bigint")
+    return keyed.mapInArrow(run, _DIGESTS)
+
 
+def later_occurrences(units: DataFrame) -> DataFrame:
+    """(doc, h, pos, start, stop, words) of the units and anchors that have an earlier occurrence."""
 
-def removals(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", unit: str = "sentence", min_unit_words: int = MIN_UNIT_WORDS, min_run_words: int = MIN_RUN_WORDS) -> DataFrame:
+    def run(batches):
+        before = None
+        for batch in batches:
+            rows = np.array([batch.column(k).to_numpy() for k in range(8)])
+            known = rows[7] < 0
+            marked = rows[:, known]
+            rows = rows[:, ~known]
+            if rows.shape[1]:
+                late, before = _late(rows, before)
+                marked = np.concatenate((marked, rows[:, late]), axis=1)
+            if marked.shape[1]:
+                marked[7] = np.abs(marked[7])
+                yield pa.RecordBatch.from_arrays([pa.array(r) for r in marked[2:]], _COLUMNS[2:])
+
+    ordered = units.repartition("hi").sortWithinPartitions("hi", "lo", "doc", "h", "pos")
+    return ordered.mapInArrow(run, ", ".join(f"{c} bigint" for c in _COLUMNS[2:]))
+
+
+def removals(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "text", unit: str = "line", min_unit_words: int = MIN_UNIT_WORDS, min_run_words: int = MIN_RUN_WORDS) -> DataFrame:
     """(doc, h, spans): byte spans to remove of each document that loses something, in order."""
-    units = unit_digests(docs, id_col, text_col, unit, min_unit_words, min_run_words)
-    rank = F.struct("doc", "h", "pos")
-    first = units.groupBy("hi", "lo").agg(F.min(rank).alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").select("hi", "lo", "first")
-    # equal rows have equal ranks; anchors tell of other documents only, or a text that repeats a word would lose its own first run
-    own = (F.col("lo").bitwiseAND(1) == 1) & (F.col("first.doc") == F.col("doc")) & (F.col("first.h") == F.col("h"))
-    later = units.join(first, ["hi", "lo"]).where((rank != F.col("first")) & ~own)
+    later = later_occurrences(unit_digests(docs, id_col, text_col, unit, min_unit_words, min_run_words))
     # a document's marks are at most its units; they are put in runs inside one row
     marks = later.groupBy("doc", "h").agg(F.array_sort(F.collect_list(F.struct("pos", "start", "stop", "words"))).alias("m"))
     kind = "array<struct<pos:bigint,start:bigint,stop:bigint,words:bigint>>"
@@ -168,14 +233,16 @@ def dedup_units(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
     gone = removals(docs, id_col=id_col, text_col=text_col, **options)
     schema = with_schema(docs, [T.StructField("kept_text", T.StringType()), T.StructField("removed_spans", T.ArrayType(T.StructType([T.StructField("start", T.LongType()), T.StructField("stop", T.LongType()), T.StructField("words", T.LongType())])))])
     target = arrow_schema(schema)
+    rid, rh, doc, h, cut = free_names(docs, "_rid", "_rh", "_doc", "_dh", "_spans")
     key = doc_key(id_col, text_col)
-    keyed = docs.withColumns({"_rid": F.coalesce(key[0].cast("bigint"), F.lit(-(2**63))), "_rh": key[1]})
-    joined = keyed.join(gone, (F.col("_rid") == F.col("doc")) & (F.col("_rh") == F.col("h")), "left").select(*docs.columns, F.col("spans").alias("_spans"))
+    keyed = docs.withColumns({rid: F.coalesce(key[0].cast("bigint"), F.lit(-(2**63))), rh: key[1]})
+    gone = gone.select(F.col("doc").alias(doc), F.col("h").alias(h), F.col("spans").alias(cut))
+    joined = keyed.join(gone, (F.col(rid) == F.col(doc)) & (F.col(rh) == F.col(h)), "left").drop(rid, rh, doc, h)
 
     def run(batches):
         for batch in batches:
             texts = batch.column(batch.schema.get_field_index(text_col)).cast(pa.binary()).to_pylist()
-            spans = batch.column(batch.schema.get_field_index("_spans"))
+            spans = batch.column(batch.schema.get_field_index(cut))
             kept = []
             for t, s in zip(texts, spans.to_pylist()):
                 t, at, parts = t or b"", 0, []
@@ -189,8 +256,12 @@ def dedup_units(docs: DataFrame, *, id_col: str = "doc_id", text_col: str = "tex
 
 
 def query(spark, sf_dir: str) -> DataFrame:
-    """Documents that lose a repeated passage, with the spans that go."""
-    gone = removals(table(spark, sf_dir, "documents").select("doc_id", "text"))
+    """Documents that lose a repeated paragraph or passage, with the spans that go.
+
+    Paragraphs, not lines: short lines that many documents share by custom
+    (licence lines, greetings) are the business of line deduplication.
+    """
+    gone = removals(table(spark, sf_dir, "documents").select("doc_id", "text"), unit="paragraph")
     text = F.array_join(F.transform("spans", lambda s: F.concat_ws(":", s["start"].cast("string"), s["stop"].cast("string"))), ",")
     total = lambda f: F.aggregate("spans", F.lit(0).cast("bigint"), f)
     return gone.select(F.col("doc").alias("doc_id"), F.size("spans").cast("bigint").alias("n_spans"), total(lambda a, s: a + s["words"]).alias("n_words"), total(lambda a, s: a + s["stop"] - s["start"]).alias("n_removed"), text.alias("spans"))
