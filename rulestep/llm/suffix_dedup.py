@@ -40,14 +40,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, give_back, ids_of, packed_text, pass_through, table, unpacked, with_schema
+from rulestep.llm.common import arrow_schema, blocks, column_bytes, cut_lineage, free_names, give_back, ids_of, packed_text, pass_through, table, unpacked, with_schema
 from rulestep.llm.hashing import Powers, mix, prefix_sums, span_hashes
 
 WINDOW, CORE = 100, 40
 #: Contexts of one collection; contexts of a core beyond which its windows are compared by digest.
 COLLECTION, HOT = 12_000, 60_000
-#: Symbols of a collection from which its arrays live in files instead of memory.
-IN_MEMORY = 8 << 20
+#: Symbols of a collection from which its arrays live in files, as those of any full collection do; what a last, small
+#: collection of a task holds stays in memory.
+IN_MEMORY = 1 << 18
 _MARKED = 1 << 15  # of a packed place: known to have an earlier equal
 _AT = np.uint64((1 << 22) - 1)  # low bits that carry a position inside a block
 
@@ -421,15 +422,17 @@ def dedup_substrings(docs: DataFrame, *, id_col: str = "doc_id", text_col: str =
     schema = with_schema(docs, _NEW)
     target = arrow_schema(schema)
     t = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = packed_text(docs.withColumns({"_kid": F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))), "_kh": F.shiftright(F.xxhash64(t), 48)}), text_col)
-    names = [c if c != text_col else "_z" for c in docs.columns]
-    joined = keyed.join(per_doc, (F.col("_kid") == F.col("doc")) & (F.col("_kh") == F.col("_gh")), "left").select(*[keyed[c] for c in names], "_marks")
+    kid, kh, doc, gh, cut, packed = free_names(docs, "_kid", "_kh", "_doc", "_gh", "_marks", "_z")
+    per_doc = per_doc.select(F.col("doc").alias(doc), F.col("_gh").alias(gh), F.col("_marks").alias(cut))
+    keyed = packed_text(docs.withColumns({kid: F.coalesce(F.col(id_col).cast("bigint"), F.lit(-(2**63))), kh: F.shiftright(F.xxhash64(t), 48)}), text_col, packed)
+    names = [c if c != text_col else packed for c in docs.columns]
+    joined = keyed.join(per_doc, (F.col(kid) == F.col(doc)) & (F.col(kh) == F.col(gh)), "left").select(*names, cut)
 
     def run(batches):
         for batch in batches:
-            for part, texts in unpacked(batch):
+            for part, texts in unpacked(batch, packed):
                 new: dict[str, list] = {n: [] for n in ("n_bytes", "n_removed", "n_spans", "kept", "removed_spans")}
-                for raw, m in zip(texts, part.column(part.schema.get_field_index("_marks"))):
+                for raw, m in zip(texts, part.column(part.schema.get_field_index(cut))):
                     raw, spans = raw or b"", []
                     if m.is_valid:
                         s, e = _span(m.values.to_numpy())
