@@ -2,6 +2,7 @@ import hashlib
 
 from pyspark.sql import functions as F
 
+from rulestep.llm import common
 from rulestep.llm import decontaminate as dc
 from rulestep.llm import secret_scan as ss
 from rulestep.llm import url_filter as uf
@@ -13,13 +14,17 @@ TEXTS = [
 ]
 
 
-def test_secret_spans_equal_plain_matching(spark):
+def test_secret_spans_equal_plain_matching(spark, monkeypatch):
     rows = [(i, t, "kept?") for i, t in enumerate(TEXTS)] + [(3, TEXTS[3], ""), (None, TEXTS[0], ""), (None, TEXTS[2], "")]
     got = ss.scan_secrets(spark.createDataFrame(rows, DOCS), ss.BASE_RULES + ss.ADDED_RULES).collect()
     assert len(got) == len(rows)
     for r in got:
         assert sorted((s.kind, s.start, s.end) for s in r.secrets) == sorted(ss.brute_force(r.text))
     assert ss.scan_secrets(spark.createDataFrame([], DOCS), ss.BASE_RULES).count() == 0
+    monkeypatch.setattr(common, "SENT_BYTES", 0)
+    named = spark.createDataFrame(rows, DOCS).withColumns({"_rid": F.lit(1), "_s_hex": F.lit(2), "_vh": F.lit(3)})
+    again = ss.scan_secrets(named, ss.BASE_RULES + ss.ADDED_RULES).collect()
+    assert sorted(map(str, (r.secrets for r in again))) == sorted(map(str, (r.secrets for r in got))) and all((r._rid, r._s_hex, r._vh) == (1, 2, 3) for r in again)
 
 
 def test_trigram_queries():
@@ -61,21 +66,32 @@ def _shingles(text):
     return {" ".join(w[i : i + 5]) for i in range(len(w) - 4)}
 
 
-def test_containment_equals_brute_force(spark):
+def _runs(text, n):
+    import regex
+
+    w = regex.findall(r"[\p{L}\p{N}]+", (text or "").lower())
+    return {" ".join(w[i : i + n]) for i in range(len(w) - n + 1)}
+
+
+def test_containment_equals_brute_force(spark, monkeypatch):
     words = [hashlib.md5(str(i).encode()).hexdigest()[:5] for i in range(400)]
-    items = [(1, " ".join(words[:40])), (2, " ".join(words[50:58])), (3, "one two"), (4, None), (5, " ".join(words[100:200])), (5, " ".join(words[100:200]))]
-    docs = [(10, " ".join(words[300:] + words[:40]).upper(), 1), (11, " ".join(words[:35] + words[200:300]), 2), (12, " ".join(words[:20]), 3), (13, "", 4), (14, None, 5), (None, ", ".join(words[40:60]), 6), (15, " ".join(words * 30), 7), (15, "other", 8), (16, " ".join(words[100:190]), 9)]
+    items = [(1, " ".join(words[:40])), (2, " ".join(words[50:58])), (3, "One  two"), (6, words[399]), (4, None), (7, "--"), (5, " ".join(words[100:200])), (5, " ".join(words[100:200]))]
+    docs = [(10, " ".join(words[300:] + words[:40]).upper(), 1), (11, " ".join(words[:35] + words[200:300]), 2), (12, " ".join(words[:20]), 3), (13, "", 4), (14, None, 5), (None, ", ".join(words[40:60]), 6), (15, " ".join(words * 30), 7), (15, "other", 8), (16, " ".join(words[100:190]), 9), (17, "zero one, two three", 10)]
     d = spark.createDataFrame(docs, "doc_id long, text string, n_item int")
     b = spark.createDataFrame(items, "item_id long, text string")
     got = {(r._id, r._item, r.n_shared, r.n_item) for r in dc.find_contained(d, b).collect()}
     want = set()
     for i, t, _ in docs:
         for j, u in items:
-            s = _shingles(u)
-            n = len(s & _shingles(t))
+            k = min(5, len((u or "").split()))
+            s = _runs(u, k) if k else set()
+            n = len(s & _runs(t, k)) if k else 0
             if s and n * 100 >= len(s) * 80:
                 want.add((i, j, n, len(s)))
-    assert got == want and len(want) >= 6
-    kept = dc.decontaminate(d, b).collect()
-    assert sorted(r.n_item for r in kept) == [3, 4, 5, 8]
+    assert got == want and len(want) >= 6 and (17, 3, 1, 1) in want and (10, 6, 1, 1) in want
+    monkeypatch.setattr(common, "SENT_BYTES", 0)  # more candidates than are sent: a filter of their keys stands before the join
+    assert {(r._id, r._item, r.n_shared, r.n_item) for r in dc.find_contained(d, b).collect()} == want
+    named = d.withColumns({"_kid": F.lit(1), "_h": F.lit(2), "_cid": F.lit(3)})
+    kept = dc.decontaminate(named, b).collect()
+    assert sorted(r.n_item for r in kept) == [3, 4, 5, 8] and all((r._kid, r._h, r._cid) == (1, 2, 3) for r in kept)
     assert dc.find_contained(d.limit(0), b).count() == 0 and dc.find_contained(d, b.limit(0)).count() == 0

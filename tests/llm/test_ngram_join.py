@@ -107,3 +107,25 @@ def test_shingle_sets_match_plain_sets():
         assert len(sets[i]) == len(s)
         for j, t in enumerate(plain):
             assert len(np.intersect1d(sets[i], sets[j])) == len(s & t)
+
+
+def test_components_by_rounds_and_at_once(spark):
+    rnd = random.Random(4)
+    edges = [(rnd.randrange(300), rnd.randrange(300)) for _ in range(150)] + [(7, k) for k in range(300, 700)] + [(k, k + 1) for k in range(700, 900)]
+    parent = list(range(901))
+
+    def find(i):
+        while parent[i] != i:
+            i = parent[i]
+        return i
+
+    for a, b in edges:
+        a, b = sorted((find(a), find(b)))
+        parent[b] = a
+    want = {i: find(i) for i in range(901) if find(i) != i}
+    df = spark.createDataFrame(edges, "a long, b long")
+    for at_once in (10**6, 0):
+        assert {r.node: r.comp for r in nj.star_components(df, at_once=at_once).collect()} == want
+    assert nj.star_components(df.limit(0)).count() == 0
+    named = spark.createDataFrame([(1, "a b", 5)], "doc_id long, text string, _k int")
+    assert [tuple(r) for r in nj.keep_one(named).collect()] == [(1, "a b", 5)]

@@ -45,8 +45,9 @@ def corpus(seed, n=60):
 @pytest.mark.parametrize("seed, hot", [(1, 60000), (2, 3)])
 def test_removed_bytes(spark, seed, hot):
     rows = corpus(seed)
-    df = spark.createDataFrame([(i, t, "mine") for i, t in rows], "doc_id long, text string, kept string").repartition(4)
+    df = spark.createDataFrame([(i, t, "mine", 1, 2, 3) for i, t in rows], "doc_id long, text string, kept string, doc int, _z int, _marks int").repartition(4)
     got = sd.dedup_substrings(df, hot=hot).collect()
+    assert all((r.doc, r._z, r._marks) == (1, 2, 3) for r in got)
     assert sorted((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, bytes(r.kept)) for r in got) == by_hand(rows)
 
 
@@ -90,3 +91,21 @@ def test_collection_transform(external):
     for s, k, c in zip(string.tolist(), place.tolist(), kind.tolist()):
         by.setdefault(c, set()).add(tuple(strings[s][k : k + 3]))
     assert all(len(v) == 1 for v in by.values()) and len(by) == len({tuple(s[k : k + 3]) for s in strings for k in range(len(s) - 2)})
+
+
+def test_a_full_collection_goes_through_files(monkeypatch):
+    """At production settings: a collection of COLLECTION contexts is over the limit of what stays in memory, and gives the same classes."""
+    assert sd.COLLECTION * (sd.WINDOW - sd.CORE + 1) > sd.IN_MEMORY
+    rnd, made = np.random.default_rng(3), []
+    base = rnd.integers(1, 257, 40_000)
+    starts = rnd.integers(0, 39_000, sd.COLLECTION)
+    symbols = np.concatenate([base[s : s + 70] for s in starts]).astype(np.uint16)
+    offs = np.arange(sd.COLLECTION + 1) * 70
+    whole = sd._Store.__init__
+    monkeypatch.setattr(sd._Store, "__init__", lambda self, external: (made.append(external), whole(self, external))[1])
+    string, place, kind = sd.window_classes(symbols, offs, 61)
+    assert made == [True]
+    by = {}
+    for s, k, c in zip(string.tolist(), place.tolist(), kind.tolist()):
+        by.setdefault(c, set()).add(base[starts[s] + k : starts[s] + k + 61].tobytes())
+    assert len(string) == sd.COLLECTION * 10 and all(len(v) == 1 for v in by.values()) and len(by) == len({v for x in by.values() for v in x})

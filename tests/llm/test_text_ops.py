@@ -133,13 +133,13 @@ def test_media_round_trip(spark):
 # -- repeated units ----------------------------------------------------------
 
 
-def units_by_hand(rows, least_unit, least_run):
+def units_by_hand(rows, unit):
     first, marks = {}, []
     for i, t in sorted(set(rows), key=lambda r: (-(2**63) if r[0] is None else r[0])):
         data = (t or "").encode()
-        for pos, (a, b) in enumerate(unit_dedup._units(data, re.compile(unit_dedup._CUTS["sentence"]))):
+        for pos, (a, b) in enumerate(unit_dedup._units(data, re.compile(unit_dedup._CUTS[unit]))):
             ws = data[a:b].lower().split()
-            if len(ws) >= least_unit:
+            if ws:
                 if tuple(ws) in first:
                     marks.append((i, pos, a, b, len(ws)))
                 else:
@@ -150,19 +150,24 @@ def units_by_hand(rows, least_unit, least_run):
             out[-1] = (i, pos, out[-1][2], b, out[-1][4] + n)
         else:
             out.append((i, pos, a, b, n))
-    return sorted([(i, a, b, n) for i, _, a, b, n in out if n >= least_run], key=str)
+    return sorted([(i, a, b, n) for i, _, a, b, n in out], key=str)
 
 
-def test_units(spark):
+@pytest.mark.parametrize("unit", ["line", "paragraph"])
+def test_units(spark, unit, monkeypatch):
+    """Every later line or paragraph goes, whatever its length, also when blocks are small."""
+    monkeypatch.setattr(unit_dedup, "BLOCK_BYTES", 2000)
     rnd = random.Random(11)
-    passage = [f"The {k}th sentence of a long passage goes on here{c}" for k, c in enumerate("..!?....")]
-    texts = [" ".join(rnd.sample(passage, 8) if k % 3 else passage) + rnd.choice(["\n", " "]) + " ".join(f"w{rnd.random()}" for _ in range(20)) + ".\nAll rights are reserved here." for k in range(40)]
-    rows = [(100 + k, t) for k, t in enumerate(ODD + texts)] + [(100, None), (130, texts[30 - len(ODD)])]
-    df = spark.createDataFrame([(i, t, "c") for i, t in rows], "doc_id long, text string, kept_text string")
-    got = unit_dedup.removals(df).collect()
-    assert sorted(((r.doc, s.start, s.stop, s.words) for r in got for s in r.spans), key=str) == units_by_hand(rows, 3, 25)
-    kept = unit_dedup.dedup_units(df).collect()
-    assert len(kept) == len(rows)
+    shared = [" ".join(f"s{k}w{j}" for j in range(rnd.choice([1, 2, 6, 12]))) for k in range(9)]
+    own = lambda: " ".join(f"w{rnd.random()}" for _ in range(34))
+    gap = "\n" if unit == "line" else "\n \t\n\n"
+    texts = [gap.join(x for _ in range(rnd.randint(1, 4)) for x in (rnd.choice(shared).title(), own())) + rnd.choice(["", gap]) for k in range(40)]
+    rows = [(100 + k, t) for k, t in enumerate([None, "", "\n\n", "x", *texts])] + [(100, None), (130, texts[26])]
+    df = spark.createDataFrame([(i, t, "c", 1, 2, 3) for i, t in rows], "doc_id long, text string, kept_text string, doc int, h int, spans int").repartition(3)
+    got = unit_dedup.removals(df, unit=unit).collect()
+    assert sorted(((r.doc, s.start, s.stop, s.words) for r in got for s in r.spans), key=str) == units_by_hand(rows[:-2], unit)
+    kept = unit_dedup.dedup_units(df, unit=unit).collect()
+    assert len(kept) == len(rows) and all((r.doc, r.h, r.spans) == (1, 2, 3) for r in kept)
     spans = {r.doc: r.spans for r in got}
     for r in kept:
         data = (r.text or "").encode()
@@ -188,7 +193,7 @@ def test_passages_off_unit_borders(spark):
         cut = rnd.randint(0, max(0, len(ws) - 51))
         rows.append((100 + k, prose(rnd.randint(0, 40), True) + " " + " ".join(ws[cut : cut + rnd.randint(51, 120)]).upper() + " " + prose(40, True)))
     rows += [(200, "so " * 200), (201, prose(400, True))]  # repeats inside one text are no passages
-    gone = {r.doc: r.spans for r in unit_dedup.removals(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    gone = {r.doc: r.spans for r in unit_dedup.removals(spark.createDataFrame(rows, "doc_id long, text string"), unit="paragraph").collect()}
     first, hit = {}, 0
     for i, t in rows:
         ws = [(m.start(), m.end(), m.group().lower()) for m in re.finditer(r"\S+", t)]
