@@ -197,18 +197,23 @@ def repeats(rows: DataFrame) -> DataFrame:
 
 
 class _Store:
-    """Arrays of one collection: in memory, or in files that each round reads and writes in order."""
+    """Arrays of one collection, two of each name that take turns: in memory, or in files that each round reads and writes in order.
 
-    def __init__(self, external: bool):
+    They are made once, of the size that the last round needs.
+    """
+
+    def __init__(self, external: bool, size: int):
         self.dir = tempfile.TemporaryDirectory(prefix="collection-", dir=os.environ.get("TMPDIR")) if external else None
-        self.turn = 0
+        self.size, self.turn, self.made = size, 0, {}
 
     def empty(self, name: str, size: int, kind) -> np.ndarray:
-        if self.dir is None:
-            return np.empty(size, kind)
-        return np.memmap(os.path.join(self.dir.name, f"{name}{self.turn % 2}"), kind, "w+", shape=(size,))
+        key = f"{name}{self.turn % 2}"
+        if key not in self.made:
+            self.made[key] = np.empty(self.size, kind) if self.dir is None else np.memmap(os.path.join(self.dir.name, key), kind, "w+", shape=(self.size,))
+        return self.made[key][:size]
 
     def close(self) -> None:
+        self.made.clear()
         if self.dir is not None:
             self.dir.cleanup()
 
@@ -252,8 +257,8 @@ def collection_bwt(symbols: np.ndarray, offsets: np.ndarray, external: bool = Fa
     order, the empty ones first; the prefix array holds the common prefix with
     the suffix before, counted up to 65535.
     """
-    store = _Store(external)
     n, size, end = len(offsets) - 1, np.diff(offsets), offsets[1:]
+    store = _Store(external, n + len(symbols))
     b, p = store.empty("b", n, np.uint16), store.empty("p", n, np.uint16)
     b[:] = np.where(size > 0, symbols[np.maximum(end - 1, 0)], 0)
     p[:] = 0

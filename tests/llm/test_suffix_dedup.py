@@ -102,7 +102,7 @@ def test_a_full_collection_goes_through_files(monkeypatch):
     symbols = np.concatenate([base[s : s + 70] for s in starts]).astype(np.uint16)
     offs = np.arange(sd.COLLECTION + 1) * 70
     whole = sd._Store.__init__
-    monkeypatch.setattr(sd._Store, "__init__", lambda self, external: (made.append(external), whole(self, external))[1])
+    monkeypatch.setattr(sd._Store, "__init__", lambda self, external, size: (made.append(external), whole(self, external, size))[1])
     string, place, kind = sd.window_classes(symbols, offs, 61)
     assert made == [True]
     by = {}
