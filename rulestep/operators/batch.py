@@ -17,17 +17,17 @@ def evaluate(counter, candidates: DataFrame) -> DataFrame:
     return held(lattice.rated(counter.count(candidates)).select(*NODE))
 
 
-def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, known: DataFrame | None, fresh_open: DataFrame | None, *, generation: str = "all") -> tuple[DataFrame | None, dict]:
+def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, known: DataFrame | None, fresh_open: DataFrame | None, *, levels: set[int] = frozenset(), generation: str = "all") -> tuple[DataFrame | None, dict]:
     """Evaluates all nodes that become reachable from ``fresh_open``; returns the new ones.
 
     ``known`` are evaluated nodes (with counts), ``fresh_open`` those that are
-    open now.  ``generation='all'`` asks that every immediate subset is open,
+    open now, on ``levels``.  ``generation='all'`` asks that every immediate subset is open,
     ``'any'`` that one is (more nodes, same rules).  One job per round for all
     targets together.
     """
-    width, pool, added, rounds = len(space.predicates), lattice.pool_frame(spark, space), None, 0
+    width, pool, added, rounds, evaluated = len(space.predicates), lattice.pool_frame(spark, space), None, 0, 0
     if known is None:
-        added = evaluate(counter, lattice.roots(spark, space))
+        added, evaluated = evaluate(counter, lattice.roots(spark, space)), len(space.targets)
         fresh_open = added.where(lattice.is_open(thr))
     while True:
         rounds += 1
@@ -40,10 +40,13 @@ def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, k
         elif known is None:
             cand = lattice.joint_children(fresh_open, None, pool, thr)  # a level is fresh as a whole
         else:
-            cand = lattice.joint_children(every, fresh_open, pool, thr).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
+            cand = lattice.joint_children(every, fresh_open, pool, thr, levels).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
         level = evaluate(counter, cand)
-        if level.isEmpty():
-            return added, {"rounds": rounds}
+        n = level.count()
+        if not n:
+            return added, {"rounds": rounds, "evaluated": evaluated}
+        evaluated += n
+        levels = {x + 1 for x in levels}
         added = level if added is None else added.unionByName(level)
         fresh_open = level.where(lattice.is_open(thr))
 
@@ -56,8 +59,6 @@ class LevelwiseMiner:
 
     def run(self, thr: Thresholds) -> MinerState:
         nodes, log = grow(self.spark, self.space, thr, self.counter, None, None, generation=self.generation)
-        nodes = held(nodes.coalesce(4))
-        log["evaluated"] = nodes.count()
         return MinerState(self.space, thr, nodes, lattice.minimal_rules(nodes, thr), self.counter, log)
 
 

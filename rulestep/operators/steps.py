@@ -22,6 +22,10 @@ from rulestep.operators.storage import held
 from rulestep.plans import lattice
 
 
+#: Stored files of a state's nodes; every round of a step adds at least one.
+MOST_PIECES = 64
+
+
 def difference(old: DataFrame, new: DataFrame) -> DataFrame:
     """(op, rhs, x, supp, xsupp): '+' for rules that appear, '-' for those that go."""
     key = ["rhs", "x"]
@@ -53,12 +57,15 @@ class _Step:
 
     def _grow_from(self, thr: Thresholds, seeds: DataFrame) -> tuple[DataFrame, dict]:
         st = self.state
-        if seeds.isEmpty():
+        levels = {r["level"] for r in seeds.select("level").distinct().collect()}  # at most one for each predicate
+        if not levels:
             return st.nodes, {"evaluated": 0, "rounds": 0}
-        added, log = grow(st.nodes.sparkSession, st.space, thr, st.counter, st.nodes, seeds)
+        added, log = grow(st.nodes.sparkSession, st.space, thr, st.counter, st.nodes, seeds, levels=levels)
         if added is None:
-            return st.nodes, log | {"evaluated": 0}
-        return held(st.nodes.unionByName(added).coalesce(4)), log | {"evaluated": added.count()}
+            return st.nodes, log
+        nodes = st.nodes.unionByName(added)
+        # a state of many small pieces is written anew
+        return held(nodes.coalesce(4)) if len(nodes.inputFiles()) > MOST_PIECES else nodes, log
 
 
 class SupportStep(_Step):

@@ -42,18 +42,17 @@ def children(open_new: DataFrame, pool: DataFrame) -> DataFrame:
     return grown.select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level")).distinct()
 
 
-def joint_children(nodes: DataFrame, fresh: DataFrame | None, pool: DataFrame, thr: Thresholds) -> DataFrame:
+def joint_children(nodes: DataFrame, fresh: DataFrame | None, pool: DataFrame, thr: Thresholds, levels: set[int] = frozenset()) -> DataFrame:
     """(rhs, x, level, m) of the sets whose immediate subsets are all open, one of them fresh (None: all of ``nodes`` are).
 
-    Every open node of a level with fresh ones offers its supersets; a set is
+    Every open node of a level with fresh ones (``levels``) offers its supersets; a set is
     whole when it was offered once for each of its predicates.  One
     aggregation, no join.
     """
     if fresh is None:
         offered = nodes.where(is_open(thr)).withColumn("_f", F.lit(1))
     else:
-        levels = [r["level"] for r in fresh.select("level").distinct().collect()]  # at most one for each predicate
-        offered = nodes.where(is_open(thr) & F.col("level").isin(levels)).join(fresh.select("rhs", "x", F.lit(1).alias("_f")), ["rhs", "x"], "left")
+        offered = nodes.where(is_open(thr) & F.col("level").isin(sorted(levels))).join(fresh.select("rhs", "x", F.lit(1).alias("_f")), ["rhs", "x"], "left")
     grown = offered.join(F.broadcast(pool), "rhs").where(F.col("x").bitwiseAND(F.col("bit")) == 0)
     up = grown.select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level"), F.greatest("m", "conf").alias("m"), "_f")
     sets = up.groupBy("rhs", "x", "level").agg(F.max("m").alias("m"), F.count(F.lit(1)).alias("_n"), F.max("_f").alias("_f"))

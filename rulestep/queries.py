@@ -220,8 +220,8 @@ _batch("q13_batch_dialog", "dialog", cat.DIALOG_SQL, DIALOG, "0.001", 0.6)
 _batch("q14_batch_page", "page", cat.PAGE_SQL.replace("\\\"", '"'), PAGE, "0.001", 0.9)
 
 
-_batch("q11_batch_line", "line", cat.LINE_SQL, cat.line_space(), "0.0001", 0.6, classes=True)
-_batch("q17_batch_part", "part", cat.PART_SQL, PART, "0.0001", 0.2, classes=True)
+_batch("q11_batch_line", "line", cat.LINE_SQL, cat.line_space(), "0.0001", 0.75, classes=True)
+_batch("q17_batch_part", "part", cat.PART_SQL, PART, "0.0001", 0.16, classes=True)
 _batch("q17_batch_click", "click", cat.CLICK_SQL, CLICK, "0.0001", 0.25, classes=True)
 
 TRADE = cat.trade_space()

@@ -85,7 +85,7 @@ def equality_space(attrs: list[str], targets: list[str], constants: list[tuple[s
 
 def line_space() -> PredicateSpace:
     """Nine predicates over all line items; targets region, segment and status."""
-    p = [eq(a) for a in ("region", "seg", "status", "priority", "returnflag", "late")]
+    p = [eq(a) for a in ("region", "seg", "status", "nation", "returnflag", "late")]
     p += [Predicate(v, "late", "=", const=1) for v in ("t", "s")] + [Predicate("t", "status", "<>", "s", "status")]
     rest = lambda *gone: tuple(i for i in range(9) if i not in gone)
     return PredicateSpace(tuple(p), {0: rest(0), 1: rest(1), 2: rest(2, 8)})
