@@ -15,7 +15,7 @@ import time
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
 
-from rulestep.model import PPM, Thresholds
+from rulestep.model import Thresholds
 from rulestep.functions.ops import sample_rows
 from rulestep.operators import baselines, compact, guide, metrics, summary
 from rulestep.operators.batch import LevelwiseMiner
@@ -215,13 +215,13 @@ def guidelines(b: Bench):
 
 
 def against_denial(b: Bench):
-    """Constraints read as rules: the share that the miner covers, and its rules beyond, in per cent of theirs."""
-    pool, goal = [0, 1, 2, 3, 4, 5, 6, 10, 11], 1
+    """Constraints for all but a few pairs, read as rules: the share that the miner covers, and its rules beyond, as a share of theirs."""
+    pool, goal, thr = [0, 1, 2, 3, 4, 5, 6, 10, 11], 1, b.thr(1e-4, 0.9)
     evidence_s, ev = _timed(lambda: EvidenceCounter.build(b.rel, b.space))
-    s, dcs = _timed(lambda: held(baselines.DenialBaseline(b.spark, b.space, ev.table, pool).run()))
+    s, dcs = _timed(lambda: held(baselines.DenialBaseline(b.spark, b.space, ev.table, pool, max_error_pairs=thr.sigma).run()))
     as_rules = [(goal, body) for body, p in baselines.dc_to_rules(b.space, [r["x"] for r in dcs.collect()]) if p == b.space.predicates[goal] and not body >> goal & 1]
     theirs = b.spark.createDataFrame(as_rules, "rhs int, x bigint")
-    rule_s, st = _timed(lambda: LevelwiseMiner(b.spark, b.space.only(goal), b.counter).run(Thresholds(1, PPM)))
+    rule_s, st = _timed(lambda: LevelwiseMiner(b.spark, b.space.only(goal), b.counter).run(thr))
     got = metrics.compare_rules(st.rules, theirs, len(b.space.predicates))
     return [{"constraints": dcs.count(), "evidence_s": evidence_s, "search_s": s, "rules": st.rules.count(), "batch_s": rule_s, **got, "extra_share": got["extra"] / max(1, got["theirs"])}]
 

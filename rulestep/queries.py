@@ -420,14 +420,15 @@ def assoc_rules(spark, sf_dir):
     return base.rules(k, 600_000)
 
 
-@register("q43_dc_coverage", _sql_nodes(cat.GEO_SQL, GEO.only(1)) + _sql_level(1, "1", 1000000) + f", none AS (SELECT x FROM (SELECT range::BIGINT AS x FROM range(0, 4096)) LEFT JOIN ev ON (mask & x) = x WHERE (x & ~{sum(1 << p for p in _DC_POOL)}) = 0 GROUP BY x HAVING coalesce(sum(pairs), 0) = 0), dc AS (SELECT x - 2048 AS x FROM none a WHERE x & 2048 <> 0 AND x & 2 = 0 AND NOT EXISTS (SELECT 1 FROM none b WHERE (b.x & a.x) = b.x AND b.x <> a.x)) SELECT (SELECT count(*) FROM dc)::BIGINT AS theirs, (SELECT count(*) FROM dc WHERE EXISTS (SELECT 1 FROM r1 WHERE (r1.x & dc.x) = r1.x))::BIGINT AS covered, (SELECT count(*) FROM r1 WHERE NOT EXISTS (SELECT 1 FROM dc WHERE (r1.x & dc.x) = r1.x))::BIGINT AS extra")
+@register("q43_dc_coverage", _sql_nodes(cat.GEO_SQL, GEO.only(1)) + _sql_level(1, _sql_sigma("customer", "0.0001"), 900000) + f", none AS (SELECT x FROM (SELECT range::BIGINT AS x FROM range(0, 4096)) LEFT JOIN ev ON (mask & x) = x WHERE (x & ~{sum(1 << p for p in _DC_POOL)}) = 0 GROUP BY x HAVING coalesce(sum(pairs), 0) <= {_sql_sigma('customer', '0.0001')}), dc AS (SELECT x - 2048 AS x FROM none a WHERE x & 2048 <> 0 AND x & 2 = 0 AND NOT EXISTS (SELECT 1 FROM none b WHERE (b.x & a.x) = b.x AND b.x <> a.x)) SELECT (SELECT count(*) FROM dc)::BIGINT AS theirs, (SELECT count(*) FROM dc WHERE EXISTS (SELECT 1 FROM r1 WHERE (r1.x & dc.x) = r1.x))::BIGINT AS covered, (SELECT count(*) FROM r1 WHERE NOT EXISTS (SELECT 1 FROM dc WHERE (r1.x & dc.x) = r1.x))::BIGINT AS extra")
 def dc_coverage(spark, sf_dir):
-    """Exact constraints that forbid different regions, read as rules: how many the miner covers, and what it finds beyond."""
-    dcs = baselines.DenialBaseline(spark, GEO, _geo_evidence(spark, sf_dir).table, _DC_POOL).run()
-    goal, space = GEO.predicates.index(GEO.predicates[1]), GEO.only(1)
+    """Constraints that forbid different regions for all but a few pairs, read as rules: how many the miner covers, and its rules beyond."""
+    thr = _geo_thr(spark, sf_dir, 0.0001, 0.9)
+    dcs = baselines.DenialBaseline(spark, GEO, _geo_evidence(spark, sf_dir).table, _DC_POOL, max_error_pairs=thr.sigma).run()
+    goal, space = 1, GEO.only(1)
     as_rules = [(goal, body) for body, p in baselines.dc_to_rules(GEO, [r["x"] for r in dcs.collect()]) if p == GEO.predicates[goal] and not body >> goal & 1]
     theirs = spark.createDataFrame(as_rules, "rhs int, x bigint")
-    ours = LevelwiseMiner(spark, space, _counter(spark, sf_dir, "geo", space)).run(Thresholds(1, 1_000_000)).rules
+    ours = LevelwiseMiner(spark, space, _counter(spark, sf_dir, "geo", space)).run(thr).rules
     got = metrics.compare_rules(ours, theirs, 12)
     return spark.createDataFrame([(got["theirs"], got["covered"], got["extra"])], "theirs bigint, covered bigint, extra bigint")
 
