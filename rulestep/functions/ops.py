@@ -58,9 +58,11 @@ def theta(left: DataFrame, right: DataFrame, cond: Column, *, most_rows: int = 1
 
 def range_join(left: DataFrame, right: DataFrame, col: str, lo: str, hi: str, bucket: int) -> DataFrame:
     """left.col between right.lo and right.hi (numbers), by buckets and an exact residual."""
-    l = left.withColumn("_b", F.floor(F.col(col) / bucket))  # noqa: E741
-    r = right.withColumn("_b", F.explode(F.sequence(F.floor(F.col(lo) / bucket), F.floor(F.col(hi) / bucket))))
-    return l.join(r, "_b").where((F.col(col) >= F.col(lo)) & (F.col(col) <= F.col(hi))).drop("_b")
+    b = _free("b", left, right)
+    l = left.withColumn(b, F.floor(F.col(col) / bucket))  # noqa: E741
+    # an empty range matches nothing; its buckets would be counted backwards
+    r = right.where(F.col(lo) <= F.col(hi)).withColumn(b, F.explode(F.sequence(F.floor(F.col(lo) / bucket), F.floor(F.col(hi) / bucket))))
+    return l.join(r, b).where((F.col(col) >= F.col(lo)) & (F.col(col) <= F.col(hi))).drop(b)
 
 
 def asof(left: DataFrame, right: DataFrame, by: str, ts: str, value: str) -> DataFrame:
@@ -86,10 +88,11 @@ def interval_join(left: DataFrame, right: DataFrame, by: str, ts: str, seconds:
     """Pairs with equal ``by`` and right's time within ``seconds`` after left's; both sides alias l and r."""
     at = lambda c: F.unix_micros(F.col(c).cast("timestamp"))
     step = lambda c: F.floor(at(c) / (seconds * 1_000_000))
-    l = left.withColumn("_b", step(ts)).alias("l")  # noqa: E741
-    r = right.withColumn("_b", F.explode(F.array(step(ts), step(ts) - 1))).alias("r")
+    b = _free("b", left, right)
+    l = left.withColumn(b, step(ts)).alias("l")  # noqa: E741
+    r = right.withColumn(b, F.explode(F.array(step(ts), step(ts) - 1))).alias("r")
     d = at(f"r.{ts}") - at(f"l.{ts}")
-    return l.join(r, (F.col(f"l.{by}") == F.col(f"r.{by}")) & (F.col("l._b") == F.col("r._b"))).where((d >= 0) & (d <= seconds * 1_000_000))
+    return l.join(r, (F.col(f"l.{by}") == F.col(f"r.{by}")) & (F.col(f"l.{b}") == F.col(f"r.{b}"))).where((d >= 0) & (d <= seconds * 1_000_000))
 
 
 def pairs(df: DataFrame, block: list[str], row_id: str, mode: str = "ordered") -> DataFrame:
@@ -163,7 +166,8 @@ def ecdf(df: DataFrame, by: list[str], col: str) -> DataFrame:
 def topk(df: DataFrame, order: list, k: int, per: list[str] | None = None) -> DataFrame:
     if not per:
         return df.orderBy(*order).limit(k)
-    return df.withColumn("_n", F.row_number().over(Window.partitionBy(*per).orderBy(*order))).where(F.col("_n") <= k).drop("_n")
+    n = _free("n", df)
+    return df.withColumn(n, F.row_number().over(Window.partitionBy(*per).orderBy(*order))).where(F.col(n) <= k).drop(n)
 
 
 # -- sets ---------------------------------------------------------------------

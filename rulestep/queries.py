@@ -327,8 +327,19 @@ def compact_chain(spark, sf_dir):
     return rule_table(st)
 
 
-@register("q30_anchors")
+# greedy selection one node after the other, as a fold over the sorted nodes of a target and level
+_ANCHORS = f""",
+ord AS (SELECT rhs, x, level, list_filter(range(0, 12), lambda i: (x >> i) & 1 = 1) AS l, supp * 1000000 // xsupp AS conf FROM o1 JOIN node USING (rhs, x)),
+put AS (SELECT *, CASE WHEN x = 0 THEN [0] ELSE list_transform(list_reverse(l)[1:3], lambda i: xor(x, 1::BIGINT << i)) END AS p FROM ord),
+fold AS (SELECT rhs, level, list_reduce(list([{{'x': x, 'l': l, 'p': p}}] ORDER BY l), lambda acc, y: CASE WHEN len(list_filter(acc, lambda a: len(list_filter(a.p, lambda q: (q & y[1].x) = q)) > 0)) > 0 THEN acc ELSE list_concat(acc, y) END) AS acc FROM put GROUP BY 1, 2),
+anchor AS (SELECT rhs, level, a.x AS a, a.l AS al, unnest(a.p) AS q FROM (SELECT rhs, level, unnest(acc) AS a FROM fold)),
+mine AS (SELECT o.rhs, o.level, o.conf, a.a AS x FROM ord o JOIN anchor a ON a.rhs = o.rhs AND a.level = o.level AND (a.q & o.x) = a.q QUALIFY row_number() OVER (PARTITION BY o.rhs, o.x ORDER BY a.al) = 1)
+SELECT rhs::INT AS rhs, level::INT AS level, {_PIDS} AS x, count(*)::BIGINT AS n, max(conf)::INT AS max_conf FROM mine GROUP BY rhs, level, x"""
+
+
+@register("q30_anchors", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 900000) + _ANCHORS)
 def anchors(spark, sf_dir):
+    """Anchors of the open nodes, how many nodes each stands for and the highest confidence among them."""
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9)
     return _anchors(st).select("rhs", "level", pid_list(F.col("x"), 12).alias("x"), "n", "max_conf")
 

@@ -398,6 +398,15 @@ def test_space_from_data(spark):
     assert 0 in cut.pools[1] and len(cut.pools[1]) < len(space.pools[1])
 
 
+def test_helpers_keep_columns_of_clashing_names_and_skip_empty_ranges(spark):
+    left = spark.createDataFrame([(5, 1, "a"), (25, 2, "b")], "v int, _b int, _n string")
+    right = spark.createDataFrame([(0, 7, 30), (30, 20, 31)], "lo int, hi int, __b int")
+    assert [r.asDict() for r in ops.range_join(left, right, "v", "lo", "hi", 10).collect()] == [{"v": 5, "_b": 1, "_n": "a", "lo": 0, "hi": 7, "__b": 30}]
+    assert [tuple(r) for r in ops.topk(left, ["v"], 1, ["_b"]).orderBy("v").collect()] == [(5, 1, "a"), (25, 2, "b")]
+    rows = spark.createDataFrame([(1, "2024-01-01 00:00:00", 3), (1, "2024-01-01 00:05:00", 4)], "u int, ts string, _b int")
+    assert [tuple(r) for r in ops.interval_join(rows, rows, "u", "ts", 600).select("l._b", "r._b").orderBy("l._b", "r._b").collect()] == [(3, 3), (3, 4), (4, 4)]
+
+
 def test_metamorphic(spark, small):
     """Repeating every row k times multiplies counts of all pairs by k squared; order and partitions change nothing."""
     rel = cat.view(spark, SMALL, "geo")
