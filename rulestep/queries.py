@@ -393,7 +393,20 @@ def cover_mirror(spark, sf_dir):
     return cover.cover(st.rules, GEO, level="mirror").select("rhs", pid_list(F.col("x"), 12).alias("x"), "supp", "xsupp")
 
 
-@register("q35_cover_closure")
+# of a segment on both sides and its equality, two give the third
+_CONSTANTS = ", ".join(f"{{'rhs': {r}, 'x': {sum(1 << i for i in three if i != r)}::BIGINT}}" for three in ((2, 5, 6), (2, 7, 8)) for r in three)
+_SWAP_Q = _SWAP.replace("x", "q.x")
+# longest rules go first if what is left implies them: a fold over the rules, and inside it twelve rounds of a closure
+_IRREDUNDANT = f""", k AS (SELECT *, CASE WHEN x & 1536 <> 0 THEN {_SAME.format('x')} ELSE least({_SAME.format('x')}, {_SAME.format(_SWAP)}) END AS k FROM r1),
+m AS (SELECT rhs, x FROM k QUALIFY row_number() OVER (PARTITION BY rhs, k ORDER BY x) = 1),
+l AS (SELECT list({{'rhs': rhs, 'x': x}} ORDER BY bit_count(x) DESC, rhs, x) AS l FROM m),
+kept AS (SELECT unnest(list_reduce(list_concat([l], list_transform(l, lambda r: [r])), lambda kept, e: CASE WHEN (list_reduce(list_concat([e[1].x], list_transform(range(0, 12), lambda i: 0::BIGINT)),
+  lambda acc, i: acc | coalesce(list_bit_or(list_transform(list_filter(list_concat(list_filter(kept, lambda q: q <> e[1]), [{_CONSTANTS}]), lambda q: ((q.x & acc) = q.x OR ((q.x & 1536) = 0 AND ({_SWAP_Q} & acc) = {_SWAP_Q}))), lambda q: 1::BIGINT << q.rhs)), 0)) >> e[1].rhs) & 1 = 1
+  THEN list_filter(kept, lambda q: q <> e[1]) ELSE kept END)) AS r FROM l)
+SELECT rhs::INT AS rhs, {_PIDS} AS x, supp, xsupp FROM r1 SEMI JOIN (SELECT r.rhs AS rhs, r.x AS x FROM kept) USING (rhs, x)"""
+
+
+@register("q35_cover_closure", _sql_nodes(cat.GEO_SQL, GEO) + _sql_level(1, _sql_sigma("customer", "0.001"), 900000) + _IRREDUNDANT)
 def cover_closure(spark, sf_dir):
     st = _mine(spark, sf_dir, "geo", GEO, 0.001, 0.9)
     return cover.cover(st.rules, GEO, level="closure").select("rhs", pid_list(F.col("x"), 12).alias("x"), "supp", "xsupp")
