@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from functools import reduce
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,38 +19,46 @@ def evaluate(counter, candidates: DataFrame) -> DataFrame:
     return held(lattice.rated(counter.count(candidates)).select(*NODE))
 
 
-def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, known: DataFrame | None, fresh_open: DataFrame | None, *, levels: set[int] = frozenset(), generation: str = "all") -> tuple[DataFrame | None, dict]:
-    """Evaluates all nodes that become reachable from ``fresh_open``; returns the new ones.
+def grow(spark: SparkSession, space: PredicateSpace, thr: Thresholds, counter, known: DataFrame | None = None, before: Thresholds | None = None, *, generation: str = "all") -> tuple[DataFrame | None, dict]:
+    """Evaluates all nodes that become reachable at ``thr``; returns the new ones.
 
-    ``known`` are evaluated nodes (with counts), ``fresh_open`` those that are
-    open now, on ``levels``.  ``generation='all'`` asks that every immediate subset is open,
-    ``'any'`` that one is (more nodes, same rules).  One job per round for all
-    targets together.
+    ``known`` are the nodes evaluated up to thresholds ``before``; those open now
+    and not then are where growth starts.  ``generation='all'`` asks that every
+    immediate subset is open, ``'any'`` that one is (from scratch only; more
+    nodes, same rules).  One job per round for all targets together; a round
+    that opens no node is the last.
     """
-    width, pool, added, rounds, evaluated = len(space.predicates), lattice.pool_frame(spark, space), None, 0, 0
+    width, added, rounds, evaluated = len(space.predicates), [], 0, 0
     if known is None:
-        added, evaluated = evaluate(counter, lattice.roots(spark, space)), len(space.targets)
-        fresh_open = added.where(lattice.is_open(thr))
-    while True:
+        added, evaluated = [evaluate(counter, lattice.roots(spark, space))], len(space.targets)
+    # at most one entry for each predicate
+    first = added[0].where(lattice.is_open(thr)) if known is None else known.where(lattice.is_open(thr) & ~lattice.is_open(before))
+    levels = sorted(r["level"] for r in first.select("level").distinct().collect())
+    while levels:
         rounds += 1
-        every = added if known is None else (known if added is None else known.unionByName(added))
         if generation == "any":
-            cand = lattice.children(fresh_open, pool).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
+            every = _union(added)
+            cand = lattice.children(added[-1].where(lattice.is_open(thr)), lattice.pool_frame(spark, space)).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
             # what holds a confident node is cut, and may be missing below a later candidate
             cand = lattice.without_superset_of(cand, every.where(F.col("conf") >= thr.delta_ppm), width)
             cand = lattice.subset_view(cand, every, lattice.is_open(thr), width).drop("_open")
         elif known is None:
-            cand = lattice.joint_children(fresh_open, None, pool, thr)  # a level is fresh as a whole
+            cand = lattice.joint_children(added[-1].withColumn("_f", F.lit(True)), space, thr)
         else:
-            cand = lattice.joint_children(every, fresh_open, pool, thr, levels).join(every.select("rhs", "x"), ["rhs", "x"], "left_anti")
-        level = evaluate(counter, cand)
-        n = level.count()
-        if not n:
-            return added, {"rounds": rounds, "evaluated": evaluated}
-        evaluated += n
-        levels = {x + 1 for x in levels}
-        added = level if added is None else added.unionByName(level)
-        fresh_open = level.where(lattice.is_open(thr))
+            fresh = ~lattice.is_open(before) if not added else F.lit(False)
+            parts = [known.withColumn("_f", fresh), *[a.withColumn("_f", F.lit(i == len(added))) for i, a in enumerate(added, 1)]]
+            cand = lattice.joint_children(_union(parts), space, thr, levels)
+        new = evaluate(counter, cand)
+        seen = new.agg(F.count(F.lit(1)).alias("n"), F.collect_set(F.when(lattice.is_open(thr), F.col("level"))).alias("levels")).first()
+        levels = sorted(seen["levels"])
+        evaluated += seen["n"]
+        if seen["n"]:
+            added.append(new)
+    return (_union(added) if added else None), {"rounds": rounds, "evaluated": evaluated}
+
+
+def _union(frames: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, frames)
 
 
 class LevelwiseMiner:
@@ -58,7 +68,7 @@ class LevelwiseMiner:
         self.spark, self.space, self.counter, self.generation = spark, space, counter, generation
 
     def run(self, thr: Thresholds) -> MinerState:
-        nodes, log = grow(self.spark, self.space, thr, self.counter, None, None, generation=self.generation)
+        nodes, log = grow(self.spark, self.space, thr, self.counter, generation=self.generation)
         return MinerState(self.space, thr, nodes, lattice.minimal_rules(nodes, thr), self.counter, log)
 
 

@@ -45,27 +45,22 @@ class _Step:
     def __init__(self, state: MinerState):
         self.state = state
 
-    def _finish(self, thr: Thresholds, nodes: DataFrame, log: dict) -> tuple[DataFrame, MinerState]:
-        rules = lattice.minimal_rules(nodes, thr)
-        if nodes is self.state.nodes:
-            # the same table before and after: what changes is a filter, nothing is joined
-            old, new = lattice.is_rule(self.state.thresholds), lattice.is_rule(thr)
-            delta = nodes.where(old != new).select(F.when(new, "+").otherwise("-").alias("op"), "rhs", "x", "supp", "xsupp")
-        else:
-            delta = difference(self.state.rules, rules)
-        return delta, replace(self.state, thresholds=thr, nodes=nodes, rules=rules, log=log)
-
-    def _grow_from(self, thr: Thresholds, seeds: DataFrame) -> tuple[DataFrame, dict]:
+    def _relabel(self, thr: Thresholds, added: DataFrame | None, log: dict) -> tuple[DataFrame, MinerState]:
+        """The state at ``thr`` with the nodes that growth has added; the change set is a filter of each, nothing is joined."""
         st = self.state
-        levels = {r["level"] for r in seeds.select("level").distinct().collect()}  # at most one for each predicate
-        if not levels:
-            return st.nodes, {"evaluated": 0, "rounds": 0}
-        added, log = grow(st.nodes.sparkSession, st.space, thr, st.counter, st.nodes, seeds, levels=levels)
-        if added is None:
-            return st.nodes, log
-        nodes = st.nodes.unionByName(added)
-        # a state of many small pieces is written anew
-        return held(nodes.coalesce(4)) if len(nodes.inputFiles()) > MOST_PIECES else nodes, log
+        was, now = lattice.is_rule(st.thresholds), lattice.is_rule(thr)
+        row = ["rhs", "x", "supp", "xsupp"]
+        delta, nodes = st.nodes.where(was != now).select(F.when(now, "+").otherwise("-").alias("op"), *row), st.nodes
+        if added is not None:
+            delta = delta.unionByName(added.where(now).select(F.lit("+").alias("op"), *row))
+            nodes = nodes.unionByName(added)
+            # a state of many small pieces is written anew
+            nodes = held(nodes.coalesce(4)) if len(nodes.inputFiles()) > MOST_PIECES else nodes
+        return delta, replace(st, thresholds=thr, nodes=nodes, rules=lattice.minimal_rules(nodes, thr), log=log)
+
+    def _grown(self, thr: Thresholds) -> tuple[DataFrame, MinerState]:
+        st = self.state
+        return self._relabel(thr, *grow(st.nodes.sparkSession, st.space, thr, st.counter, st.nodes, st.thresholds))
 
 
 class SupportStep(_Step):
@@ -76,9 +71,8 @@ class SupportStep(_Step):
         thr = Thresholds(sigma, st.thresholds.delta_ppm)
         if sigma >= st.thresholds.sigma:
             # minimality does not depend on support: rules below the new support go, nothing else changes
-            return self._finish(thr, st.nodes, {"evaluated": 0, "rounds": 0})
-        frontier = st.nodes.where((F.col("supp") < st.thresholds.sigma) & lattice.is_open(thr))
-        return self._finish(thr, *self._grow_from(thr, frontier))
+            return self._relabel(thr, None, {"evaluated": 0, "rounds": 0})
+        return self._grown(thr)
 
 
 class ConfidenceStep(_Step):
@@ -96,9 +90,8 @@ class JointStep(_Step):
         old = st.thresholds
         if thr.sigma >= old.sigma and thr.delta_ppm <= old.delta_ppm:
             # what is evaluated can only shrink: relabelling is enough
-            return self._finish(thr, st.nodes, {"evaluated": 0, "rounds": 0})
-        newly_open = st.nodes.where(lattice.is_open(thr) & ~lattice.is_open(old))
-        return self._finish(thr, *self._grow_from(thr, newly_open))
+            return self._relabel(thr, None, {"evaluated": 0, "rounds": 0})
+        return self._grown(thr)
 
 
 class NoSummaryStep(_Step):

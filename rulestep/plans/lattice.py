@@ -42,21 +42,28 @@ def children(open_new: DataFrame, pool: DataFrame) -> DataFrame:
     return grown.select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level")).distinct()
 
 
-def joint_children(nodes: DataFrame, fresh: DataFrame | None, pool: DataFrame, thr: Thresholds, levels: set[int] = frozenset()) -> DataFrame:
-    """(rhs, x, level, m) of the sets whose immediate subsets are all open, one of them fresh (None: all of ``nodes`` are).
+def joint_children(nodes: DataFrame, space: PredicateSpace, thr: Thresholds, levels: list[int] | None = None) -> DataFrame:
+    """(rhs, x, level, m) of the sets whose immediate subsets are all open, one of them fresh (``_f``), and that are not in ``nodes``.
 
-    Every open node of a level with fresh ones (``levels``) offers its supersets; a set is
-    whole when it was offered once for each of its predicates.  One
-    aggregation, no join.
+    Open nodes on ``levels`` offer their supersets, and nodes a level above name
+    themselves; a set is whole when it was offered once for each of its
+    predicates.  One aggregation over one scan, no join.  ``levels=None``: all
+    of ``nodes`` are of one level, so none of their supersets is among them.
     """
-    if fresh is None:
-        offered = nodes.where(is_open(thr)).withColumn("_f", F.lit(1))
+    width = len(space.predicates)
+    pool = F.element_at(F.create_map(*[F.lit(v) for t in space.targets for v in (t, space.pool_mask(t))]), F.col("rhs")).cast("bigint")
+    free = bits(pool.bitwiseAND(F.bitwise_not(F.col("x"))), width)
+    offers = F.transform(free, lambda b: F.struct(F.col("x").bitwiseOR(b).alias("x"), (F.col("level") + 1).alias("level"), F.greatest("m", "conf").alias("m"), F.col("_f").alias("_f"), F.lit(False).alias("_own")))
+    if levels is not None:
+        itself = F.array(F.struct("x", "level", "m", F.lit(False).alias("_f"), F.lit(True).alias("_own")))
+        none = F.slice(itself, 1, 0)
+        offers = F.concat(F.when(is_open(thr) & F.col("level").isin(levels), offers).otherwise(none), F.when(F.col("level").isin([v + 1 for v in levels]), itself).otherwise(none))
+        nodes = nodes.where(F.col("level").isin(sorted({*levels, *[v + 1 for v in levels]})))
     else:
-        offered = nodes.where(is_open(thr) & F.col("level").isin(sorted(levels))).join(fresh.select("rhs", "x", F.lit(1).alias("_f")), ["rhs", "x"], "left")
-    grown = offered.join(F.broadcast(pool), "rhs").where(F.col("x").bitwiseAND(F.col("bit")) == 0)
-    up = grown.select("rhs", F.col("x").bitwiseOR(F.col("bit")).alias("x"), (F.col("level") + 1).alias("level"), F.greatest("m", "conf").alias("m"), "_f")
-    sets = up.groupBy("rhs", "x", "level").agg(F.max("m").alias("m"), F.count(F.lit(1)).alias("_n"), F.max("_f").alias("_f"))
-    return sets.where((F.col("_n") == F.col("level")) & F.col("_f").isNotNull()).select("rhs", "x", "level", "m")
+        nodes = nodes.where(is_open(thr))
+    up = nodes.select("rhs", F.explode(offers).alias("_u")).select("rhs", "_u.*")
+    sets = up.groupBy("rhs", "x", "level").agg(F.max("m").alias("m"), F.count(F.lit(1)).alias("_n"), F.bool_or("_f").alias("_f"), F.bool_or("_own").alias("_own"))
+    return sets.where((F.col("_n") == F.col("level")) & F.col("_f") & ~F.col("_own")).select("rhs", "x", "level", "m")
 
 
 def subset_view(candidates: DataFrame, nodes: DataFrame, is_open: Column, width: int) -> DataFrame:
