@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from rulestep.model import Predicate, PredicateSpace
+from rulestep.plans import grouped
 
 
 @dataclass(frozen=True)
@@ -46,7 +47,7 @@ def valuations(catalog: dict[str, DataFrame], rule: WrittenRule, *, pairs: str =
         df = catalog[r].alias(v)
         for p in rule.when:
             if p.var == v and (p.is_const or p.var2 == v):
-                df = df.where(p.column(cols))
+                df = df.where(p.compare(cols))
         if needed is not None:
             same = [row_id[r]] if pairs != "all" and row_id and list(rule.atoms.values()).count(r) > 1 else []
             df = df.select(*dict.fromkeys(wanted(v, links) + same))
@@ -61,7 +62,7 @@ def valuations(catalog: dict[str, DataFrame], rule: WrittenRule, *, pairs: str =
             raise ValueError(f"no equality connects {v} with {', '.join(done)}: all their rows would be paired")
         on = F.lit(True)
         for p in open_[v]:
-            on = on & p.column(cols)
+            on = on & p.compare(cols)
             used.add(p)
         if pairs != "all" and row_id:
             for d in done:
@@ -78,8 +79,53 @@ def valuations(catalog: dict[str, DataFrame], rule: WrittenRule, *, pairs: str =
     return out
 
 
+def _bridge(rule: WrittenRule, keys: dict[str, str]) -> tuple[Predicate, set[str]] | None:
+    """The one equality between the two halves of a rule that compares the keys of two variables, one in each half, and
+    the first one's half; None for rules of another shape, or without further variables.  Of several the one in the
+    middle: a half is joined, and far from its variable it grows to pairs itself."""
+    y, links = rule.then, [p for p in rule.when if not p.is_const and p.var != p.var2]
+    if y.is_const or y.var == y.var2 or y.op not in ("=", "<>") or len(rule.atoms) == 2:
+        return None
+    if (y.attr, y.attr2) != (keys[rule.atoms[y.var]], keys[rule.atoms[y.var2]]):
+        return None
+    found = []
+    for p in links:
+        if p.op != "=":
+            continue
+        halves = []
+        for start in (y.var, y.var2):
+            half = {start}
+            while more := {v for q in links if q is not p and half & {q.var, q.var2} for v in (q.var, q.var2)} - half:
+                half |= more
+            halves.append(half)
+        if not halves[0] & halves[1] and halves[0] | halves[1] == set(rule.atoms):
+            found.append((p, halves[0]))
+    return max(found, key=lambda f: min(len(f[1]), len(rule.atoms) - len(f[1])), default=None)
+
+
+def _half(catalog: dict[str, DataFrame], rule: WrittenRule, bridge: Predicate, half: set[str], key: tuple[str, str]) -> DataFrame:
+    """(k, v), distinct: the keys of a variable with the values that their valuations bring to the bridge."""
+    end = (bridge.var, bridge.attr) if bridge.var in half else (bridge.var2, bridge.attr2)
+    atoms = {v: r for v, r in rule.atoms.items() if v in half}
+    when = tuple(p for p in rule.when if {p.var, p.var2 or p.var} <= half)
+    rows = valuations(catalog, WrittenRule(atoms, when, Predicate(*key, "=", *end)), needed={key[0]})
+    return rows.select(F.col(".".join(key)).alias("k"), F.col(".".join(end)).alias("v")).where("v IS NOT NULL").distinct()
+
+
 def quality(catalog: dict[str, DataFrame], rule: WrittenRule, keys: dict[str, str], *, pairs: str = "all") -> DataFrame:
-    """One row (supp, xsupp): distinct tuple combinations of the consequence's variables."""
+    """One row (supp, xsupp): distinct tuple combinations of the consequence's variables.
+
+    A rule that compares the keys of two variables, which one equality of
+    further variables connects, is counted from the sets of values that each
+    key brings to that equality, without pairs.
+    """
+    if pairs == "all" and (found := _bridge(rule, keys)):
+        bridge, half = found
+        y = rule.then
+        t, s = (_half(catalog, rule, bridge, h, key) for h, key in ((half, (y.var, y.attr)), (set(rule.atoms) - half, (y.var2, y.attr2))))
+        if t.schema["v"].dataType == s.schema["v"].dataType and t.schema["k"].dataType == s.schema["k"].dataType:
+            met = grouped.meeting_pairs(t, s)
+            return met.select((F.col("same") if y.op == "=" else F.col("known") - F.col("same")).alias("supp"), F.col("n").alias("xsupp"))
     vs = list(dict.fromkeys([rule.then.var] + ([rule.then.var2] if rule.then.var2 else [])))
     ok = rule.then.column(_columns(rule.atoms))
     rows = valuations(catalog, rule, pairs=pairs, row_id=keys, needed=set(vs))

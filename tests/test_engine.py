@@ -387,6 +387,29 @@ def test_written_rules(spark):
     assert [(r.id, r.old, r.new) for r in fix] == [(3, "w", "v")]
 
 
+@pytest.mark.parametrize("op", ["<>", "="])
+@pytest.mark.parametrize("most", [10, 2])
+def test_keys_that_meet_are_counted_without_pairs(spark, monkeypatch, op, most):
+    """Against brute force, with keys of many and of no values, repeated rows and null values; also when keys are joined."""
+    monkeypatch.setattr(grouped, "MOST_VALUES", most)
+    rnd = random.Random(4)
+    cust = [(i,) for i in range(30)]
+    orders = [(i, rnd.choice([None, *range(25)]), rnd.choice([None, *range(12)]), rnd.choice("UL")) for i in range(150)] + [(1000 + i, 26, i, "U") for i in range(12)]
+    rels = {"c": spark.createDataFrame(cust, "ck int"), "o": spark.createDataFrame(orders, "ok int, oc int, d int, p string")}
+    when = (Predicate("a", "oc", "=", "p", "ck"), Predicate("b", "oc", "=", "q", "ck"), Predicate("a", "d", "=", "b", "d"), Predicate("a", "p", "=", const="U"), Predicate("b", "p", "=", const="L"))
+    rule = apply.WrittenRule({"p": "c", "a": "o", "b": "o", "q": "c"}, when, Predicate("p", "ck", op, "q", "ck"))
+    met = {(a[1], b[1]) for a in orders for b in orders if a[3] == "U" and b[3] == "L" and a[2] is not None and a[2] == b[2] and a[1] is not None and b[1] is not None}
+    q = apply.quality(rels, rule, {"c": "ck", "o": "ok"})
+    assert (q.first().supp, q.first().xsupp) == (sum((a == b) == (op == "=") for a, b in met), len(met)) and 0 < q.first().supp < len(met)
+
+
+def test_equalities_of_a_written_rule_are_join_keys(spark):
+    r = spark.createDataFrame([(1, 1, 2), (2, 1, None), (3, None, 1)], "id int, g int, y int")
+    rule = apply.WrittenRule({"t": "r", "s": "r"}, (Predicate("t", "g", "=", "s", "g"),), Predicate("t", "y", "<=", "s", "y"))
+    assert "NestedLoop" not in apply.valuations({"r": r}, rule)._jdf.queryExecution().executedPlan().toString()
+    assert apply.quality({"r": r}, rule, {"r": "id"}).first() == (1, 4)
+
+
 def test_space_from_data(spark):
     rel = cat.view(spark, SMALL, "geo")
     space = cat.build_space(rel, ["region"], attrs=["nation", "region", "seg"], order_attrs=("bal",), const_top_k=1)
