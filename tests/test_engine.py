@@ -410,6 +410,18 @@ def test_equalities_of_a_written_rule_are_join_keys(spark):
     assert apply.quality({"r": r}, rule, {"r": "id"}).first() == (1, 4)
 
 
+def test_large_right_side_is_not_broadcast(spark, monkeypatch):
+    left, right = spark.createDataFrame([(1,), (2,), (None,)], "a int"), spark.createDataFrame([(2,), (2,), (3,)], "b int")
+    join = lambda how: ops.equi(left, right, F.col("a") == F.col("b"), how, "broadcast")
+    plan = lambda how: join(how)._jdf.queryExecution().executedPlan().toString()
+    kinds = ("inner", "left", "right", "full")
+    before = [sorted(map(str, join(h).collect())) for h in kinds]
+    assert "BroadcastHashJoin" in plan("inner")
+    monkeypatch.setattr(ops, "MOST_BROADCAST", 8)
+    assert "Broadcast" not in plan("inner") and "Broadcast" not in plan("left")
+    assert [sorted(map(str, join(h).collect())) for h in kinds] == before
+
+
 def test_space_from_data(spark):
     rel = cat.view(spark, SMALL, "geo")
     space = cat.build_space(rel, ["region"], attrs=["nation", "region", "seg"], order_attrs=("bal",), const_top_k=1)
