@@ -14,7 +14,7 @@ from rulestep.operators.steps import ConfidenceStep, JointStep, NoSummaryStep, S
 from rulestep.plans import grouped
 from rulestep.plans import lattice
 from rulestep.plans.evidence import EvidenceCounter, counter_for, evidence, from_counts
-from rulestep.queries import GEO, mini_example
+from rulestep.queries import GEO, mini_example, unordered_nodes
 from rulestep.sources import catalog as cat
 
 SMALL, MIDDLE = "/root/testdata/sf0.001", "/root/testdata/sf0.01"
@@ -56,12 +56,18 @@ def pairs_of(df):
     return {(r.rhs, r.x) for r in df.select("rhs", "x").collect()}
 
 
+def five_places(spark):
+    rel = [(1, "p", "X", 10, "U"), (2, "q", "X", 10, "U"), (3, "r", "X", 10, "U"), (4, "p", "Y", 20, "U"), (5, "w", "Y", 20, "V")]
+    rel = spark.createDataFrame(rel, "row_id int, city string, country string, area int, citizen string")
+    return unordered_nodes(spark, rel, cat.equality_space(["city", "country", "area", "citizen"], ["country"]), 1, (8, 12, 9))
+
+
 def test_worked_example(spark):
-    assert {(r.x, r.supp, r.xsupp) for r in mini_example(spark).collect()} == {("3", 3, 6), ("2,3", 3, 3), ("0,3", 0, 1)}
+    assert {(r.x, r.supp, r.xsupp) for r in five_places(spark).collect()} == {("3", 3, 6), ("2,3", 3, 3), ("0,3", 0, 1)}
 
 
 def test_confidence_is_not_monotone_but_support_is(spark):
-    rows = {r.x: r for r in mini_example(spark).collect()}
+    rows = {r.x: r for r in five_places(spark).collect()}
     assert rows["2,3"].supp * rows["3"].xsupp > rows["3"].supp * rows["2,3"].xsupp and rows["0,3"].supp < rows["3"].supp
 
 
@@ -72,6 +78,16 @@ def test_pair_semantics(spark):
     assert count("ordered") == {1: 2, 2: 4, 0: 6} and count("all") == {1: 5, 2: 4, 0: 7} and count("unordered") == {1: 1, 2: 2, 0: 3}
 
 
+def test_unordered_pairs_of_a_given_table(spark):
+    """More rows than may be compared row by row, read by Spark; as many as by brute force over the pairs."""
+    rows = [(r.seg, r.tier, r.nation, r.region) for r in cat.view(spark, "/root/testdata/sf0.01", "geo").collect()]
+    found = mini_example(spark, "/root/testdata/sf0.01")
+    assert len(rows) > 1000
+    for x, by in (("3", (0,)), ("2,3", (0, 1)), ("0,3", (0, 2))):
+        same = lambda cols: sum(all(a[c] == b[c] for c in cols) for i, a in enumerate(rows) for b in rows[:i])
+        assert found.where(F.col("x") == x).select("supp", "xsupp").first() == (same((*by, 3)), same(by))
+
+
 @pytest.mark.parametrize("sigma, delta, rules, nodes", [(2250, 0.75, {1: 6, 4: 8, 2: 2}, {1: 222, 4: 416, 2: 282}), (225, 0.95, {1: 6, 4: 9, 2: 2}, {1: 472, 4: 663, 2: 430})])
 def test_batch_figures(spark, middle, sigma, delta, rules, nodes):
     st = LevelwiseMiner(spark, GEO, middle).run(Thresholds(sigma, round(delta * PPM)))
