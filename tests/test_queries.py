@@ -59,7 +59,8 @@ def test_approximate_count_is_close(spark):
 def test_neighbours_by_hand(spark):
     from rulestep.operators import summary
 
-    got = {(r.rhs, r.x) for r in mining.neighbours(spark, SF).collect()}
+    made = spark.createDataFrame([(1, 2, 1 | 32, 2), (4, 3, 1 | 8 | 128, 3), (2, 0, 0, 3)], "rhs int, level int, x bigint, k int")
+    got = {(r.rhs, ",".join(map(str, summary._pids(r.x)))) for r in summary.neighbours(made, mining.GEO).collect()}
     space, want = mining.GEO, set()
     for rhs, x, k in ((1, 1 | 32, 2), (4, 1 | 8 | 128, 3)):
         for p in summary._predecessors(x, k):
@@ -68,6 +69,18 @@ def test_neighbours_by_hand(spark):
     assert got == {(r, ",".join(map(str, summary._pids(x)))) for r, x in want}
 
 
+def test_neighbours_of_a_given_table(spark, tmp_path):
+    """Other events, other anchors: the rows depend on what is read, and hold every open node."""
+    from pyspark.sql import functions as F
+
+    spark.read.parquet(f"{SF}/events.parquet").where("event_type = 'purchase'").withColumn("value", F.lit(1.0)).write.parquet(str(tmp_path / "events.parquet"))
+    rows = lambda d: {tuple(r) for r in mining.neighbours(spark, str(d)).select("rhs", "level", "x").collect()}
+    assert rows(SF) != rows(tmp_path)
+    st = mining._mine(spark, SF, "click", mining.CLICK, 0.0001, 0.95)
+    opened = st.nodes.where((F.col("supp") >= st.thresholds.sigma) & (F.col("conf") < 950_000) & (F.col("m") < 950_000)).select("rhs", "level", mining.pid_list(F.col("x"), 5))
+    assert {tuple(r) for r in opened.collect()} <= rows(SF)
+
+
 def test_filters_and_columns_reach_the_scan(spark):
     from rulestep.functions import ops
 
